@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-TABLES, PROBES, BLOCK, K, EVERY, SEED = 24, 12, 1024, 10, 100, 7
+TABLES, PROBES, BLOCK, K, EVERY, SEED = 20, 5, 1024, 10, 100, 7
 SCHEMA = "query_id long, vec_id long, distance double"
 
 
