@@ -16,17 +16,21 @@ def components(links: DataFrame) -> DataFrame:
     id's neighbours are only ever reduced to their minimum, which is added up before the shuffle.
     """
     edges = cut(links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
-    while True:
-        large = star(both_ways(edges), larger=True)
-        step = cut(star(large, larger=False).distinct())
-        moved = not step.exceptAll(edges).isEmpty() or step.count() != edges.count()
+    while not stars(edges):
+        step = cut(star(star(both_ways(edges), larger=True), larger=False).distinct())
         drop(edges)
         edges = step
-        if not moved:
-            break
     return edges.select(F.col("a").alias("id"), F.col("b").alias("component")).unionByName(edges.select(F.col("b").alias("id"), F.col("b").alias("component")).distinct())
 
 
+def stars(edges: DataFrame) -> bool:
+    """Whether each id hangs on one smaller id that hangs on none."""
+    hangs = edges.groupBy("a").agg(F.min("b").alias("b"), F.max("b").alias("high"))
+    if not hangs.where("b <> high").isEmpty():
+        return False
+    return edges.select(F.col("b").alias("a")).join(edges.select("a"), "a", "left_semi").isEmpty()
+
+
 def both_ways(edges: DataFrame) -> DataFrame:
     return edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
 

@@ -6,10 +6,11 @@ the attempt until a filled one is met (optimal densification). BANDS bands of bi
 
 Documents with the same set are one class from the start (its fingerprint is grouped, so a group of copies costs a
 row a task). Of each bucket of classes, candidate edges go from the least id to each other (a star), so pairs grow
-with bucket size, not its square. Each edge is confirmed on full sets in the JVM. Links give components; then any
-bucket that still holds more than one component is looked at again: further stars around its least id outside
-the largest part, while many are outside, then each pair left between components whose sketches agree in at
-least LEAST_ALIKE bins. So no link between bucket mates is lost to the star.
+with bucket size, not its square. Each edge is confirmed on full sets in the JVM. Links give components. What a star
+may have missed is a link between two of its points, or a point and another's component: classes of any bucket that
+still holds more than one component meet again if they share two such buckets (a pair at similarity 0.75 that
+shares one shares no other with a chance of 8 in 100,000) and stand in different components. Their sketches must agree
+in LEAST_ALIKE bins; then they are confirmed in the same way.
 
 Defined results: null text, or text without words, has an empty set and is linked with nothing; with fewer than
 five words the whole sequence is the one shingle; ties and repeated rows: rows of one doc_id are one node, linked
@@ -35,8 +36,6 @@ ROWS = BINS // BANDS
 SHARE = 75
 #: Of BINS; a pair at similarity 0.75 agrees in fewer with a chance below one in a million.
 LEAST_ALIKE = 70
-#: Outsiders of a bucket from which on it gets another star before its pairs are listed, and stars at most.
-MANY, STARS = 16, 3
 
 _SEPARATOR = np.zeros(256, bool)
 _SEPARATOR[[0x20, *range(0x09, 0x0E)]] = True
@@ -191,10 +190,27 @@ class Links:
         shared = full.select("a", "b", F.size(F.array_intersect("sa", "sb")).cast("long").alias("both"), (F.size("sa") + F.size("sb")).cast("long").alias("all"))
         new = cut(shared.where(F.lit(100) * F.col("both") >= F.lit(SHARE) * (F.col("all") - F.col("both"))).select("a", "b"))
         drop(sets, ids, likely if sketched else None)
+        self.fresh = new
         self.links = new if self.links is None else self.links.unionByName(new)
         self.seen = pairs if self.seen is None else self.seen.unionByName(pairs)
 
 
+def missed(mates: DataFrame, found: DataFrame) -> DataFrame | None:
+    """Pairs of classes that share two buckets of more than one component and are in different ones; None if there are none."""
+    placed = mates.select("bucket", "id").join(found, "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("part"))
+    mixed = placed.groupBy("bucket").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low <> high").select("bucket")
+    own = placed.join(mixed, "bucket", "left_semi").groupBy("id").agg(F.min("part").alias("part"), F.array_sort(F.collect_set("bucket")).alias("buckets"))
+    own = own.where(F.size("buckets") > 1)
+    twos = F.flatten(F.transform("buckets", lambda x: F.transform(F.filter("buckets", lambda y: y > x), lambda y: F.xxhash64(x, y))))
+    both = own.select("id", "part", F.explode(twos).alias("two"))
+    several = both.groupBy("two").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low <> high").select("two")
+    both = cut(both.join(several, "two", "left_semi"))
+    pairs = both.select("two", F.col("id").alias("a"), F.col("part").alias("p")).join(both.select("two", F.col("id").alias("b"), F.col("part").alias("q")), "two")
+    pairs = cut(pairs.where("a < b and p <> q").select("a", "b").distinct())
+    drop(both)
+    return None if pairs.isEmpty() else pairs
+
+
 def similar(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for each row of docs."""
     rows = docs.select(F.col("doc_id").cast("long"), "text")
@@ -212,28 +228,13 @@ def similar(docs: DataFrame) -> DataFrame:
     work = Links(rows, classes)
     work.confirm(mates.where("id <> centre").select(F.col("centre").alias("a"), F.col("id").alias("b")).distinct(), sketched=True)
     found = cut(components(work.links))
-    for k in range(STARS + 1):
-        placed = mates.join(found, "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("part"))
-        ends = placed.groupBy("bucket").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low <> high").select("bucket", "low")
-        mixed = cut(placed.join(ends, "bucket"))
-        outside = mixed.where("part <> low")
-        sizes = outside.groupBy("bucket").agg(F.count("*").alias("n_out"), F.min("id").alias("next"), F.min(F.struct(F.xxhash64("id"), "id"))["id"].alias("other"))
-        big = sizes.where(F.col("n_out") > MANY)
-        if k < STARS and not big.isEmpty():
-            star = mixed.join(big.withColumn("hub", F.when(F.lit(k % 2 == 0), F.col("next")).otherwise(F.col("other"))), "bucket")
-            pairs = star.where("id <> hub").select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b")).distinct()
-        else:
-            other = outside.select("bucket", F.col("id").alias("out_id"), F.col("part").alias("out_part"))
-            # Each pair between parts once: an outsider with all of the lowest part and with outsiders of lower id.
-            pairs = mixed.join(other, "bucket").where("part <> out_part and (part = low or id < out_id)").select(F.least("id", "out_id").alias("a"), F.greatest("id", "out_id").alias("b")).distinct()
-        before = work.links
-        work.confirm(pairs, sketched=True)
-        last = k == STARS or big.isEmpty()
-        fresh = cut(components(work.links)) if work.links is not before else found
-        drop(mixed, found if fresh is not found else None)
-        found = fresh
-        if last:
-            break
+    again = missed(mates, found)
+    if again is not None:
+        known_links = work.links
+        work.confirm(again, sketched=True)
+        tied = known_links.unionByName(work.fresh)
+        if not work.fresh.isEmpty():
+            found = cut(components(tied))
     # Ids with several sets tie the sets' classes together.
     if not member.groupBy("doc_id").agg(F.min("rep").alias("x"), F.max("rep").alias("y")).where("x <> y").isEmpty():
         tied = found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(member.select(F.col("doc_id").alias("a"), F.col("rep").alias("b")))
