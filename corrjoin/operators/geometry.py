@@ -68,11 +68,14 @@ def neighbours(cells: str | Column, h: int, most: int = 8) -> Column:
     c = F.col(cells) if isinstance(cells, str) else cells
     out = F.array(F.array().cast("array<int>"))
     for d in range(h):
-        entry = F.element_at(c, d + 1)
-        out = F.flatten(F.transform(out, lambda head, entry=entry: F.array(*[F.concat(head, F.array(entry + s)) for s in (-1, 0, 1)])))
+        out = F.flatten(F.transform(out, _longer(F.element_at(c, d + 1))))
     return out
 
 
+def _longer(entry: Column):
+    return lambda head: F.array(*[F.concat(head, F.array((entry + s).cast("int"))) for s in (-1, 0, 1)])
+
+
 def box(cells: list[list[int]]) -> int:
     """The longest side, in cells, of the smallest box around some cells."""
     return max(max(c) - min(c) + 1 for c in zip(*cells, strict=True))

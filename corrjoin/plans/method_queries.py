@@ -786,7 +786,7 @@ def stream_dedup(spark, sf):
     return out.agg(F.count("*").alias("n"))
 
 
-@query()
+@query("SELECT count(*) AS closed, round(sum(v), 3) AS total FROM (SELECT user_id, date_trunc('day', ts) AS d, sum(value) AS v FROM events GROUP BY ALL) WHERE d + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)")
 def stream_late(spark, sf):
     """Ten old tuples that come after the watermark has passed them: none of them changes a closed tick."""
     from ..sources.tables import table
