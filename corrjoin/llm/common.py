@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -11,6 +9,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.snapshot import cut, drop, shared_folder  # noqa: F401
+
 #: Characters that separate words everywhere in this subpackage (fixed by the contract).
 WORD = r"[^\x20\x09-\x0D]+"
 #: Bytes of text that a worker turns into numpy arrays at a time; a longer text is one slice of its own.
@@ -23,35 +23,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a local folder only where it is unset (tests)."""
-    there = spark.conf.get("spark.checkpoint.dir", None)
-    if not there:
-        there = "file://" + tempfile.mkdtemp(prefix="corrjoin-")
-        spark.conf.set("spark.checkpoint.dir", there)
-    return there.rstrip("/")
-
-
-def cut(df: DataFrame) -> DataFrame:
-    """Writes df once to the shared folder and reads it again: lineage ends there and a lost executor loses nothing."""
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/corrjoin-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    out = spark.read.schema(df.schema).parquet(path)
-    out._cut_path = path  # for drop()
-    return out
-
-
-def drop(*frames: DataFrame | None) -> None:
-    """Removes tables written by cut() that no later step reads."""
-    for df in frames:
-        path = getattr(df, "_cut_path", None)
-        if path:
-            jvm = df.sparkSession._jvm
-            at = jvm.org.apache.hadoop.fs.Path(path)
-            at.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(at, True)
-
-
 def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     """A broadcast hint if df, which must be cheap to count, has at most so many rows; else df as it is."""
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
@@ -84,8 +55,3 @@ def mix64(x: np.ndarray) -> np.ndarray:
         x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
         x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
         return x ^ (x >> np.uint64(31))
-
-
-def drop_columns(df: DataFrame, keep: list[str]) -> DataFrame:
-    """Only the columns named; extra columns with clashing names never reach an operator."""
-    return df.select(*[F.col(f"`{c}`") for c in keep])

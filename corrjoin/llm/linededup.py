@@ -35,6 +35,9 @@ from .common import WORD, cut, mix64
 
 MIN_WORDS = 50
 
+#: A column name that documents don't have.
+SPANS = "__spans"
+
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -134,7 +137,7 @@ def clean_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
     """Appends what deletion leaves of the text: clean, n_lines, removed (line numbers)."""
     for batch in batches:
         clean, counts, removed = [], [], []
-        for text, spans in zip(batch.column("text").to_pylist(), batch.column("spans").to_pylist(), strict=True):
+        for text, spans in zip(batch.column("text").to_pylist(), batch.column(SPANS).to_pylist(), strict=True):
             lines = text.split("\n") if text is not None else []
             gone = np.zeros(len(lines) + 1, np.int64)
             for s in spans or ():
@@ -144,14 +147,13 @@ def clean_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
             counts.append(len(lines))
             removed.append(np.flatnonzero(flags).astype(np.int32))
             clean.append(text if not spans else "\n".join(x for x, f in zip(lines, flags, strict=True) if not f))
-        kept = [c for c in batch.schema.names if c != "spans"]
+        kept = [c for c in batch.schema.names if c != SPANS]
         yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in kept], pa.array(clean, pa.string()), pa.array(counts, pa.int32()), pa.array(removed, pa.list_(pa.int32()))], names=[*kept, "clean_text", "n_lines", "removed"])
 
 
 def dedup(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
     """docs with clean_text, n_lines and removed (numbers, from 0, of the lines deleted)."""
-    spans = deletions(docs, least).withColumnRenamed("doc_id", "span_doc")
-    keyed = docs.withColumn("span_row", F.xxhash64("text"))
-    joined = keyed.join(spans, F.col("doc_id").cast("long").eqNullSafe(F.col("span_doc")) & (F.col("span_row") == F.col("row")), "left").drop("span_doc", "row", "span_row")
+    spans = deletions(docs, least).select(F.col("doc_id").alias("__doc"), F.col("row").alias("__row"), F.col("spans").alias(SPANS))
+    joined = docs.join(spans, docs["doc_id"].cast("long").eqNullSafe(F.col("__doc")) & (F.xxhash64(docs["text"]) == F.col("__row")), "left").drop("__doc", "__row")
     schema = StructType([*docs.schema.fields, StructField("clean_text", StringType()), StructField("n_lines", IntegerType()), StructField("removed", ArrayType(IntegerType()))])
     return joined.mapInArrow(clean_batches, schema)

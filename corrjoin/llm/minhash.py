@@ -5,12 +5,13 @@ least hash of each of BINS ranges; an empty bin takes the value of a filled one,
 the attempt until a filled one is met (optimal densification). BANDS bands of bins give bucket keys.
 
 Documents with the same set are one class from the start (its fingerprint is grouped, so a group of copies costs a
-row a task). Of each bucket of classes, candidate edges go from the least id to each other (a star), so pairs grow
-with bucket size, not its square. Each edge is confirmed on full sets in the JVM. Links give components. What a star
-may have missed is a link between two of its points, or a point and another's component: classes of any bucket that
-still holds more than one component meet again if they share two such buckets (a pair at similarity 0.75 that
-shares one shares no other with a chance of 8 in 100,000) and stand in different components. Their sketches must agree
-in LEAST_ALIKE bins; then they are confirmed in the same way.
+row a task). The least id of a bucket of classes is its centre. Each class is first compared with the centre that
+most of its buckets have and with its least centre only: two candidate edges a class, however large buckets are.
+Edges whose sketches agree in LEAST_ALIKE bins are confirmed on full sets in the JVM; links give components. What
+these stars may have missed is a link between classes of one bucket in different components. Those meet once each, in
+the first bucket that they share, and bring along what settles nearly all of them inside that join: sets of up to
+SHORT shingles themselves, or the least hash of each of SHORT ranges, which must agree but for chance. So a large
+group of documents that are alike, but not alike enough, leaves no pairs behind; the rest is confirmed as before.
 
 Defined results: null text, or text without words, has an empty set and is linked with nothing; with fewer than
 five words the whole sequence is the one shingle; ties and repeated rows: rows of one doc_id are one node, linked
@@ -24,7 +25,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import BROADCAST_ROWS, cut, drop, mix64, slices, utf8
@@ -36,6 +37,9 @@ ROWS = BINS // BANDS
 SHARE = 75
 #: Of BINS; a pair at similarity 0.75 agrees in fewer with a chance below one in a million.
 LEAST_ALIKE = 70
+#: Shingles that go along into the join of components, and how many standard deviations below 0.75 the agreement of
+#: longer sets' least hashes may be (a linked pair is further below with a chance of about one in a million).
+SHORT, CHANCE = 512, 4.75
 
 _SEPARATOR = np.zeros(256, bool)
 _SEPARATOR[[0x20, *range(0x09, 0x0E)]] = True
@@ -45,6 +49,9 @@ _BYTES = mix64(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15
 _ODD = 0xD6E8FEB86659FD93
 _JUMPS = (mix64(np.arange(1, 4096 * BINS + 1, dtype=np.uint64)) % np.uint64(BINS)).astype(np.int64).reshape(4096, BINS)
 
+#: A bin's number stands above 16 bits of its value, so equal bins of two sketches are their intersection.
+_PLACES = (np.arange(BINS) << 16).astype(np.int32)
+
 _odd_powers = np.ones(1, np.uint64)
 
 
@@ -123,7 +130,7 @@ def bands(sig: np.ndarray) -> np.ndarray:
         return key
 
 
-SKETCHES = "doc_id long, n_shingles long, set_a long, set_b long, bands array<long>, alike binary"
+SKETCHES = "doc_id long, n_shingles long, set_a long, set_b long, bands array<long>, alike array<int>"
 
 
 def sketch_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -138,8 +145,8 @@ def sketch_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
                     b.append(int(mix64(s ^ np.uint64(0x5851F42D4C957F2D)).sum().view(np.int64)) if len(s) else 0)
                     sig = signature(s) if len(s) else None
                     keys.append(bands(sig).view(np.int64) if len(s) else None)
-                    alike.append((sig & np.uint64(0xFFFF)).astype("<u2").tobytes() if len(s) else None)
-            arrays = [batch.column("doc_id").slice(low, high - low), pa.array(sizes, pa.int64()), pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(alike, pa.binary())]
+                    alike.append((_PLACES | (sig & np.uint64(0xFFFF)).astype(np.int32)) if len(s) else None)
+            arrays = [batch.column("doc_id").slice(low, high - low), pa.array(sizes, pa.int64()), pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(alike, pa.list_(pa.int32()))]
             yield pa.RecordBatch.from_arrays(arrays, names=[x.split()[0] for x in SKETCHES.split(", ")])
 
 
@@ -152,12 +159,16 @@ def set_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(low, high - low), pa.array(sets, pa.list_(pa.int64()))], names=["id", "shingles"])
 
 
-def alike_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Keeps pairs whose sketches agree in LEAST_ALIKE bins."""
-    for batch in batches:
-        x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(-1, BINS) for c in ("alike_a", "alike_b"))
-        keep = (x == y).sum(axis=1) >= LEAST_ALIKE
-        yield batch.select(["a", "b"]).filter(pa.array(keep))
+def short_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in set_batches(batches):
+        sizes, held = [], []
+        for s in batch.column("shingles"):
+            x = s.values.to_numpy().view(np.uint64)
+            sizes.append(len(x))
+            if len(x) > SHORT:
+                x = x[np.flatnonzero(np.diff((x >> np.uint64(55)).astype(np.int64), prepend=-1))]
+            held.append(x.view(np.int64))
+        yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(sizes, pa.int64()), pa.array(held, pa.list_(pa.int64()))], names=["id", "n", "held"])
 
 
 def by_id(df: DataFrame, ids: DataFrame, n_ids: int) -> DataFrame:
@@ -165,50 +176,59 @@ def by_id(df: DataFrame, ids: DataFrame, n_ids: int) -> DataFrame:
     return df.join(F.broadcast(ids) if n_ids <= BROADCAST_ROWS else ids, df["doc_id"] == ids["id"], "left_semi")
 
 
-class Links:
-    """Candidate pairs on their way to confirmed links between class representatives."""
-
-    def __init__(self, docs: DataFrame, classes: DataFrame) -> None:
-        self.docs, self.classes = docs, classes
-        self.links: DataFrame | None = None
-        self.seen: DataFrame | None = None
-
-    def confirm(self, pairs: DataFrame, sketched: bool) -> None:
-        """pairs(a, b), distinct; sketched: drop those whose sketches are too unlike first."""
-        if self.seen is not None:
-            pairs = pairs.join(self.seen, ["a", "b"], "left_anti")
-        pairs = cut(pairs)
-        likely = pairs
-        if sketched:
-            sketches = self.classes.select("rep", "alike")
-            wide = pairs.join(sketches.select(F.col("rep").alias("a"), F.col("alike").alias("alike_a")), "a").join(sketches.select(F.col("rep").alias("b"), F.col("alike").alias("alike_b")), "b")
-            likely = cut(wide.select("a", "b", "alike_a", "alike_b").mapInArrow(alike_batches, "a long, b long"))
-        ids = cut(likely.select(F.explode(F.array("a", "b")).alias("id")).distinct())
-        sets = cut(by_id(self.docs, ids, ids.count()).mapInArrow(set_batches, "id long, shingles array<long>").join(self.classes.select(F.col("rep").alias("id"), "n"), "id").where(F.size("shingles") == F.col("n")).drop("n"))
-        left = likely.join(sets.select(F.col("id").alias("b"), F.col("shingles").alias("sb")), "b")
-        full = left.join(sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa")), "a")
-        shared = full.select("a", "b", F.size(F.array_intersect("sa", "sb")).cast("long").alias("both"), (F.size("sa") + F.size("sb")).cast("long").alias("all"))
-        new = cut(shared.where(F.lit(100) * F.col("both") >= F.lit(SHARE) * (F.col("all") - F.col("both"))).select("a", "b"))
-        drop(sets, ids, likely if sketched else None)
-        self.fresh = new
-        self.links = new if self.links is None else self.links.unionByName(new)
-        self.seen = pairs if self.seen is None else self.seen.unionByName(pairs)
-
-
-def missed(mates: DataFrame, found: DataFrame) -> DataFrame | None:
-    """Pairs of classes that share two buckets of more than one component and are in different ones; None if there are none."""
+def alike(x: str, y: str) -> Column:
+    return F.size(F.array_intersect(x, y)) >= LEAST_ALIKE
+
+
+def confirm(pairs: DataFrame, docs: DataFrame, classes: DataFrame) -> DataFrame:
+    """Of distinct pairs(a, b) of representatives those that are linked, by their full sets."""
+    ids = cut(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct())
+    sets = by_id(docs, ids, ids.count()).mapInArrow(set_batches, "id long, shingles array<long>")
+    # Of rows of one id the text is the one that the class is of.
+    sets = cut(sets.join(classes.select(F.col("rep").alias("id"), "n"), "id").where(F.size("shingles") == F.col("n")).drop("n"))
+    left = pairs.join(sets.select(F.col("id").alias("b"), F.col("shingles").alias("sb")), "b")
+    full = left.join(sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa")), "a")
+    shared = full.select("a", "b", F.size(F.array_intersect("sa", "sb")).cast("long").alias("both"), (F.size("sa") + F.size("sb")).cast("long").alias("all"))
+    links = cut(shared.where(F.lit(100) * F.col("both") >= F.lit(SHARE) * (F.col("all") - F.col("both"))).select("a", "b"))
+    drop(sets, ids)
+    return links
+
+
+def first_edges(mates: DataFrame, classes: DataFrame) -> DataFrame:
+    """a, b: each class with its most frequent and its least centre, if their sketches agree."""
+    centres = mates.where("id <> centre").groupBy("id", "centre").agg(F.count("*").alias("n"))
+    chosen = centres.groupBy("id").agg(F.max(F.struct("n", (-F.col("centre")).alias("c")))["c"].alias("often"), F.min("centre").alias("least"))
+    pairs = chosen.select(F.explode(F.array_distinct(F.array(-F.col("often"), "least"))).alias("a"), F.col("id").alias("b"))
+    x = classes.select(F.col("rep").alias("a"), F.col("alike").alias("x"))
+    y = classes.select(F.col("rep").alias("b"), F.col("alike").alias("y"))
+    return pairs.join(y, "b").join(x, "a").where(alike("x", "y")).select("a", "b").distinct()
+
+
+def missed(mates: DataFrame, found: DataFrame, docs: DataFrame, classes: DataFrame) -> DataFrame | None:
+    """a, b, sure: pairs of classes of one bucket in different components that are linked (sure) or may be; None if
+    no bucket has two components."""
     placed = mates.select("bucket", "id").join(found, "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("part"))
     mixed = placed.groupBy("bucket").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low <> high").select("bucket")
-    own = placed.join(mixed, "bucket", "left_semi").groupBy("id").agg(F.min("part").alias("part"), F.array_sort(F.collect_set("bucket")).alias("buckets"))
-    own = own.where(F.size("buckets") > 1)
-    twos = F.flatten(F.transform("buckets", lambda x: F.transform(F.filter("buckets", lambda y: y > x), lambda y: F.xxhash64(x, y))))
-    both = own.select("id", "part", F.explode(twos).alias("two"))
-    several = both.groupBy("two").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low <> high").select("two")
-    both = cut(both.join(several, "two", "left_semi"))
-    pairs = both.select("two", F.col("id").alias("a"), F.col("part").alias("p")).join(both.select("two", F.col("id").alias("b"), F.col("part").alias("q")), "two")
-    pairs = cut(pairs.where("a < b and p <> q").select("a", "b").distinct())
-    drop(both)
-    return None if pairs.isEmpty() else pairs
+    own = cut(placed.join(mixed, "bucket", "left_semi").groupBy("id").agg(F.min("part").alias("part"), F.collect_set("bucket").alias("buckets")))
+    n_ids = own.count()
+    if not n_ids:
+        return None
+    sketches = classes.select(F.col("rep").alias("id"), F.col("n").alias("n_own"), "alike")
+    short = by_id(docs, own.select("id"), n_ids).mapInArrow(short_batches, "id long, n long, held array<long>")
+    rows = cut(own.join(sketches, "id").join(short, "id").where("n = n_own").drop("n_own"))
+    spread = rows.withColumn("bucket", F.explode("buckets"))
+    x = spread.select(*[F.col(c).alias(f"{c}_a") for c in spread.columns])
+    y = spread.select(*[F.col(c).alias(f"{c}_b") for c in spread.columns])
+    once = F.array_min(F.array_intersect("buckets_a", "buckets_b")) == F.col("bucket_a")
+    size = (F.col("n_a") * 100 >= F.col("n_b") * SHARE) & (F.col("n_b") * 100 >= F.col("n_a") * SHARE)
+    both = F.size(F.array_intersect("held_a", "held_b")).cast("long")
+    filled = F.greatest(F.size("held_a"), F.size("held_b"))
+    short_a, short_b = F.col("n_a") <= SHORT, F.col("n_b") <= SHORT
+    fits = F.when(short_a & short_b, both * 100 >= (F.col("n_a") + F.col("n_b") - both) * SHARE).when(short_a | short_b, F.lit(True)).otherwise(both >= filled * 0.75 - CHANCE * F.sqrt(filled * 0.1875))
+    met = x.join(y, (F.col("bucket_a") == F.col("bucket_b")) & (F.col("id_a") < F.col("id_b")) & (F.col("part_a") != F.col("part_b")) & size & once & alike("alike_a", "alike_b") & fits)
+    pairs = cut(met.select(F.col("id_a").alias("a"), F.col("id_b").alias("b"), (short_a & short_b).alias("sure")))
+    drop(own, rows)
+    return pairs
 
 
 def similar(docs: DataFrame) -> DataFrame:
@@ -225,16 +245,15 @@ def similar(docs: DataFrame) -> DataFrame:
     keyed = classes.select(F.col("rep").alias("id"), F.explode("bands").alias("bucket"))
     multiple = keyed.groupBy("bucket").agg(F.min("id").alias("centre"), F.max("id").alias("last")).where("centre <> last").select("bucket", "centre")
     mates = cut(keyed.join(multiple, "bucket").select("bucket", "centre", "id").distinct())
-    work = Links(rows, classes)
-    work.confirm(mates.where("id <> centre").select(F.col("centre").alias("a"), F.col("id").alias("b")).distinct(), sketched=True)
-    found = cut(components(work.links))
-    again = missed(mates, found)
+    links = confirm(cut(first_edges(mates, classes)), rows, classes)
+    found = cut(components(links))
+    again = missed(mates, found, rows, classes)
     if again is not None:
-        known_links = work.links
-        work.confirm(again, sketched=True)
-        tied = known_links.unionByName(work.fresh)
-        if not work.fresh.isEmpty():
-            found = cut(components(tied))
+        more, open_pairs = again.where("sure").select("a", "b"), again.where("not sure").select("a", "b")
+        if not open_pairs.isEmpty():
+            more = more.unionByName(confirm(open_pairs, rows, classes))
+        if not more.isEmpty():
+            found = cut(components(links.unionByName(more)))
     # Ids with several sets tie the sets' classes together.
     if not member.groupBy("doc_id").agg(F.min("rep").alias("x"), F.max("rep").alias("y")).where("x <> y").isEmpty():
         tied = found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(member.select(F.col("doc_id").alias("a"), F.col("rep").alias("b")))

@@ -42,7 +42,7 @@ def source_rates(docs: DataFrame, size: Column, cycle: tuple[int, ...] = CYCLE,
     not exceed. That is where giving the excess back by weight again and again ends. Windows run over the
     per-source sums only.
     """
-    sums = docs.groupBy("source").agg(F.sum(size).cast("long").alias("source_size"))
+    sums = docs.select("source", size.alias("mix_size")).groupBy("source").agg(F.sum("mix_size").cast("long").alias("source_size"))
     order = Window.orderBy(F.col("source").asc_nulls_last())
     place = (F.row_number().over(order) - 1) % len(cycle)
     weighed = sums.withColumn("weight", F.element_at(F.array(*[F.lit(float(w)) for w in cycle]), (place + 1).cast("int")))
@@ -56,17 +56,17 @@ def source_rates(docs: DataFrame, size: Column, cycle: tuple[int, ...] = CYCLE,
 
 
 def with_copies(docs: DataFrame, size: Column, seed: int = SEED, cycle: tuple[int, ...] = CYCLE, most: int = MOST) -> DataFrame:
-    """docs with mix_size, source_size, target and copies. The rates are sent to every task while they are few, else joined by source."""
+    """docs with mix_size, mix_source_size, mix_target and mix_copies. The rates are sent to every task while they are few, else joined by source."""
     sized = docs.withColumn("mix_size", size)
-    rates = cut(source_rates(docs, size, cycle, most)).withColumnRenamed("source", "mix_source")
+    rates = cut(source_rates(docs, size, cycle, most)).select(F.col("source").alias("mix_source"), F.col("source_size").alias("mix_source_size"), F.col("target").alias("mix_target"), F.col("rate").alias("mix_rate"))
     joined = sized.join(small(rates, 100_000), F.col("source").eqNullSafe(F.col("mix_source")), "left")
-    floor = F.floor("rate")
-    extra = F.when(draw(F.col("doc_id"), seed) < F.col("rate") - floor, 1).otherwise(0)
-    return joined.withColumn("copies", F.least(floor + extra, F.lit(most)).cast("int")).drop("mix_source", "weight", "rate")
+    floor = F.floor("mix_rate")
+    extra = F.when(draw(F.col("doc_id"), seed) < F.col("mix_rate") - floor, 1).otherwise(0)
+    return joined.withColumn("mix_copies", F.least(floor + extra, F.lit(most)).cast("int")).drop("mix_source", "mix_rate")
 
 
 def mix(docs: DataFrame, seed: int = SEED, cycle: tuple[int, ...] = CYCLE, most: int = MOST) -> DataFrame:
     """The mixed corpus: each row of docs as often as the mix takes it, with its own columns."""
     columns = docs.columns
-    counted = with_copies(docs, words(F.col("text")), seed, cycle, most).where("copies > 0")
-    return counted.select(*[F.col(f"`{c}`") for c in columns], F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("mix_copy")).drop("mix_copy")
+    counted = with_copies(docs, words(F.col("text")), seed, cycle, most).where("mix_copies > 0")
+    return counted.select(*[F.col(f"`{c}`") for c in columns], F.explode(F.sequence(F.lit(1), F.col("mix_copies"))).alias("mix_copy")).drop("mix_copy")

@@ -27,7 +27,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, drop
+from .common import cut
 
 #: Characters of a chunk without its overlap, and of the first overlap.
 CHUNK, OVERLAP, WIDEN = 65_536, 256, 16
@@ -110,11 +110,10 @@ def splice(encoder: Encoder, text: str, ids: list[int], start: int, low: int, en
 
 
 def chunks(docs: DataFrame, chunk: int, overlap: int) -> DataFrame:
-    """doc_key, text, part, lead, piece: each row of docs as chunks with `overlap` characters of either neighbour."""
+    """docs with parts, part and piece in place of text: chunks, each with the first `overlap` characters of the next."""
     n = F.greatest(F.ceil(F.char_length("text") / F.lit(chunk)), F.lit(1)).cast("int")
     parted = docs.withColumn("parts", n).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    lead = F.when(F.col("part") > 0, F.lit(0)).otherwise(F.lit(0))
-    return parted.withColumn("lead", lead).withColumn("piece", F.when(F.col("parts") == 1, F.col("text")).otherwise(F.expr(f"substring(text, part * {chunk} + 1, {chunk + overlap})"))).drop("text")
+    return parted.withColumn("piece", F.when(F.col("parts") == 1, F.col("text")).otherwise(F.expr(f"substring(text, part * {chunk} + 1, {chunk + overlap})"))).drop("text")
 
 
 def count_chunks(chunk: int, overlap: int):
