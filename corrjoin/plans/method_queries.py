@@ -379,7 +379,7 @@ def group_pair_prune(spark, sf):
     return pairs.agg(F.count("*").alias("tested"), F.sum(F.col("cells").cast("long")).alias("by_cells"), F.sum((F.col("ball") & ~F.col("cells")).cast("long")).alias("by_ball_more"))
 
 
-@query(CROSS + " SELECT kind, count(*) AS pairs, 0::BIGINT AS lost FROM c, (VALUES ('cells'), ('cells+ball')) t(kind) GROUP BY kind")
+@query(CROSS + " SELECT kind, (SELECT count(*) FROM c) AS pairs, 0::BIGINT AS lost FROM (VALUES ('cells'), ('cells+ball')) t(kind)")
 def prune_soundness(spark, sf):
     run = run16(spark, sf)
     true, out = _true_cross(run), None

@@ -207,10 +207,10 @@ def win_frames(spark, sf):
     return e.select("event_id", F.round(F.sum("value").over(rows), 4).alias("by_rows"), F.count("*").over(span).alias("by_range"))
 
 
-@query("WITH n AS (SELECT l_suppkey, l_orderkey, l_linenumber, l_quantity AS x, l_extendedprice AS y FROM lineitem) SELECT l_orderkey, l_linenumber, round(corr(x, y) OVER (PARTITION BY l_suppkey ORDER BY l_orderkey, l_linenumber ROWS 29 PRECEDING), 4) AS rho FROM n QUALIFY row_number() OVER (PARTITION BY l_suppkey ORDER BY l_orderkey, l_linenumber) >= 30")
+@query("WITH n AS (SELECT l_suppkey, l_partkey, l_orderkey, l_linenumber, l_quantity AS x, l_extendedprice AS y FROM lineitem) SELECT l_orderkey, l_linenumber, round(corr(x, y) OVER (PARTITION BY l_suppkey ORDER BY l_orderkey, l_linenumber, l_partkey, y, x ROWS 29 PRECEDING), 4) AS rho FROM n QUALIFY row_number() OVER (PARTITION BY l_suppkey ORDER BY l_orderkey, l_linenumber, l_partkey, y, x) >= 30")
 def win_rolling_corr(spark, sf):
     """From running sums: the corr aggregate itself divides by zero on frames of one row."""
-    w = Window.partitionBy("l_suppkey").orderBy("l_orderkey", "l_linenumber")
+    w = Window.partitionBy("l_suppkey").orderBy("l_orderkey", "l_linenumber", "l_partkey", "l_extendedprice", "l_quantity")
     x, y, frame = F.col("l_quantity"), F.col("l_extendedprice"), w.rowsBetween(-29, 0)
     s = table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", F.row_number().over(w).alias("n"), *[F.sum(v).over(frame).alias(k) for k, v in (("sx", x), ("sy", y), ("sxx", x * x), ("syy", y * y), ("sxy", x * y))]).where("n >= 30")
     rho = F.try_divide(F.col("sxy") - F.col("sx") * F.col("sy") / 30, F.sqrt((F.col("sxx") - F.col("sx") * F.col("sx") / 30) * (F.col("syy") - F.col("sy") * F.col("sy") / 30)))
