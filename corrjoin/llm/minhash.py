@@ -167,8 +167,8 @@ def short_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
             sizes.append(len(x))
             if len(x) > SHORT:
                 x = x[np.flatnonzero(np.diff((x >> np.uint64(55)).astype(np.int64), prepend=-1))]
-            held.append(x.view(np.int64))
-        yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(sizes, pa.int64()), pa.array(held, pa.list_(pa.int64()))], names=["id", "n", "held"])
+            held.append(x.astype(np.uint32).view(np.int32))
+        yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(sizes, pa.int64()), pa.array(held, pa.list_(pa.int32()))], names=["id", "n", "held"])
 
 
 def by_id(df: DataFrame, ids: DataFrame, n_ids: int) -> DataFrame:
@@ -205,30 +205,34 @@ def first_edges(mates: DataFrame, classes: DataFrame) -> DataFrame:
 
 
 def missed(mates: DataFrame, found: DataFrame, docs: DataFrame, classes: DataFrame) -> DataFrame | None:
-    """a, b, sure: pairs of classes of one bucket in different components that are linked (sure) or may be; None if
-    no bucket has two components."""
+    """a, b: pairs of classes of one bucket in different components that may be linked; None if there are none.
+
+    Numbers are cut to 32 bits here, as rows stand in every bucket of their class: buckets may fall together, which only
+    makes more pairs meet, and shingles too, for which counts get a slack of two."""
     placed = mates.select("bucket", "id").join(found, "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("part"))
     mixed = placed.groupBy("bucket").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low <> high").select("bucket")
-    own = cut(placed.join(mixed, "bucket", "left_semi").groupBy("id").agg(F.min("part").alias("part"), F.collect_set("bucket").alias("buckets")))
+    own = cut(placed.join(mixed, "bucket", "left_semi").groupBy("id").agg(F.min("part").alias("part"), F.collect_set(F.hash("bucket")).alias("buckets")))
     n_ids = own.count()
     if not n_ids:
         return None
-    sketches = classes.select(F.col("rep").alias("id"), F.col("n").alias("n_own"), "alike")
-    short = by_id(docs, own.select("id"), n_ids).mapInArrow(short_batches, "id long, n long, held array<long>")
-    rows = cut(own.join(sketches, "id").join(short, "id").where("n = n_own").drop("n_own"))
+    short = by_id(docs, own.select("id"), n_ids).mapInArrow(short_batches, "id long, n long, held array<int>")
+    sizes = classes.select(F.col("rep").alias("id"), F.col("n").alias("n_own"))
+    rows = cut(own.join(sizes, "id").join(short, "id").where("n = n_own").drop("n_own"))
     spread = rows.withColumn("bucket", F.explode("buckets"))
     x = spread.select(*[F.col(c).alias(f"{c}_a") for c in spread.columns])
     y = spread.select(*[F.col(c).alias(f"{c}_b") for c in spread.columns])
-    once = F.array_min(F.array_intersect("buckets_a", "buckets_b")) == F.col("bucket_a")
     size = (F.col("n_a") * 100 >= F.col("n_b") * SHARE) & (F.col("n_b") * 100 >= F.col("n_a") * SHARE)
-    both = F.size(F.array_intersect("held_a", "held_b")).cast("long")
-    filled = F.greatest(F.size("held_a"), F.size("held_b"))
+    once = F.array_min(F.array_intersect("buckets_a", "buckets_b")) == F.col("bucket_a")
+    both = F.size(F.array_intersect("held_a", "held_b")).cast("long") + 2
     short_a, short_b = F.col("n_a") <= SHORT, F.col("n_b") <= SHORT
-    fits = F.when(short_a & short_b, both * 100 >= (F.col("n_a") + F.col("n_b") - both) * SHARE).when(short_a | short_b, F.lit(True)).otherwise(both >= filled * 0.75 - CHANCE * F.sqrt(filled * 0.1875))
-    met = x.join(y, (F.col("bucket_a") == F.col("bucket_b")) & (F.col("id_a") < F.col("id_b")) & (F.col("part_a") != F.col("part_b")) & size & once & alike("alike_a", "alike_b") & fits)
-    pairs = cut(met.select(F.col("id_a").alias("a"), F.col("id_b").alias("b"), (short_a & short_b).alias("sure")))
+    filled = F.greatest(F.size("held_a"), F.size("held_b"))
+    # The intersection stands once: a join's condition shares no subexpressions.
+    least = F.when(short_a & short_b, (F.col("n_a") + F.col("n_b")) * SHARE / (100.0 + SHARE)).when(short_a | short_b, F.lit(0.0)).otherwise(filled * 0.75 - CHANCE * F.sqrt(filled * 0.1875))
+    fits = both >= least
+    met = x.join(y, (F.col("bucket_a") == F.col("bucket_b")) & (F.col("id_a") < F.col("id_b")) & (F.col("part_a") != F.col("part_b")) & size & once & fits)
+    pairs = cut(met.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")))
     drop(own, rows)
-    return pairs
+    return None if pairs.isEmpty() else pairs
 
 
 def similar(docs: DataFrame) -> DataFrame:
@@ -249,9 +253,7 @@ def similar(docs: DataFrame) -> DataFrame:
     found = cut(components(links))
     again = missed(mates, found, rows, classes)
     if again is not None:
-        more, open_pairs = again.where("sure").select("a", "b"), again.where("not sure").select("a", "b")
-        if not open_pairs.isEmpty():
-            more = more.unionByName(confirm(open_pairs, rows, classes))
+        more = confirm(again, rows, classes)
         if not more.isEmpty():
             found = cut(components(links.unionByName(more)))
     # Ids with several sets tie the sets' classes together.
