@@ -798,3 +798,20 @@ def stream_late(spark, sf):
         part.coalesce(1).write.mode("append").parquet(path)
     stream = spark.readStream.schema(continuous.TUPLES).option("maxFilesPerTrigger", 1).parquet(path)
     return continuous.run_to_table(continuous.closed_ticks(stream, "1 hour"), "append").agg(F.count("*").alias("closed"), F.round(F.sum("value"), 3).alias("total"))
+
+
+@query("SELECT c.event_id AS click, p.event_id AS purchase FROM events c JOIN events p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 1 HOUR")
+def stream_join(spark, sf):
+    """Two streams over the same events, joined within an hour."""
+    return continuous.run_to_table(continuous.clicks_before_purchases(continuous.events_stream(spark, sf), continuous.events_stream(spark, sf)), "append")
+
+
+@query(f"""WITH {USER_DAY}, e AS (SELECT id, tick, row_number() OVER (PARTITION BY id ORDER BY tick) AS n FROM g), o AS (SELECT id, v, row_number() OVER (PARTITION BY id ORDER BY tick) AS n FROM g)
+SELECT strftime(e.tick, '%Y-%m-%d') AS day, e.id AS series_id, round(sum(o.v), 4) AS total FROM e JOIN o ON e.id = o.id AND o.n BETWEEN e.n - {H - 1} AND e.n WHERE e.n >= {H} GROUP BY ALL""")
+def stream_stateful_windows(spark, sf):
+    """Windows kept as state, h numbers a series, over a stream of dense ticks."""
+    dense = series.densify(workloads.user_day(spark, sf)).select("tick", "series_id", "value")
+    path = continuous.folder(spark, "ticks")
+    dense.write.parquet(path)
+    kept = continuous.run_to_table(continuous.stateful_windows(spark.readStream.schema(dense.schema).parquet(path), H), "append")
+    return kept.select(day().alias("day"), "series_id", F.round(F.aggregate("w", F.lit(0.0), lambda a, x: a + x), 4).alias("total"))

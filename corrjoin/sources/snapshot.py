@@ -8,12 +8,17 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
+#: Folders of sessions without a shared one, by application.
+_local: dict[str, str] = {}
+
+
 def shared_folder(spark: SparkSession) -> str:
     """spark.checkpoint.dir of the session; a local folder only where it is unset (tests)."""
     there = spark.conf.get("spark.checkpoint.dir", None)
     if not there:
-        there = "file://" + tempfile.mkdtemp(prefix="corrjoin-")
-        spark.conf.set("spark.checkpoint.dir", there)
+        app = spark.sparkContext.applicationId
+        there = _local.setdefault(app, "") or "file://" + tempfile.mkdtemp(prefix="corrjoin-")
+        _local[app] = there
     return there.rstrip("/")
 
 

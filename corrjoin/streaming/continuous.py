@@ -93,6 +93,15 @@ def once_each(stream: DataFrame, late: str = "1 day") -> DataFrame:
     return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def clicks_before_purchases(stream: DataFrame, again: DataFrame, within: str = "1 hour", late: str = "1 day") -> DataFrame:
+    """Clicks and purchases of one user with a purchase at most so long after its click: an interval join of two streams.
+
+    Both sides have watermarks, so state is kept only as long as a partner may still come."""
+    clicks = stream.where("event_type = 'click'").select(F.col("user_id").alias("click_user"), F.col("ts").alias("click_ts"), F.col("event_id").alias("click")).withWatermark("click_ts", late)
+    buys = again.where("event_type = 'purchase'").select("user_id", "ts", F.col("event_id").alias("purchase")).withWatermark("ts", late)
+    return clicks.join(buys, F.expr(f"user_id = click_user AND ts >= click_ts AND ts <= click_ts + interval {within}")).select("click", "purchase")
+
+
 class WindowKeeper:
     """State of one series in applyInPandasWithState: the last h values, newest first."""
 
