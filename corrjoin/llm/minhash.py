@@ -240,12 +240,14 @@ def similar(docs: DataFrame) -> DataFrame:
     rows = docs.select(F.col("doc_id").cast("long"), "text")
     sketched = cut(rows.mapInArrow(sketch_batches, SKETCHES))
     known = sketched.where("n_shingles > 0 and doc_id is not null")
-    # Classes of equal sets; the least id stands for the class.
-    least = known.groupBy("set_a", "set_b", "n_shingles").agg(F.min("doc_id").alias("rep"))
-    whole = known.join(least, ["set_a", "set_b", "n_shingles"])
-    member = cut(whole.select("doc_id", "rep").distinct())
-    # A representative id may stand for several sets (rows of one id with different texts).
-    classes = cut(whole.where("doc_id = rep").groupBy("rep", "set_a", "set_b", "n_shingles").agg(F.first("bands").alias("bands"), F.first("alike").alias("alike")).select("rep", F.col("n_shingles").alias("n"), "bands", "alike"))
+    # Classes of equal sets; the least id stands for the class. A large class is met by narrow rows, in a join of two
+    # plain exchanges, which adaptive execution splits; sketches are looked up by id.
+    key = ["set_a", "set_b", "n_shingles"]
+    least = cut(known.groupBy(*key).agg(F.min("doc_id").alias("rep")))
+    member = cut(known.select("doc_id", *key).join(least, key).select("doc_id", "rep").distinct())
+    own = known.join(least.select(F.col("rep").alias("doc_id"), *key), ["doc_id", *key])
+    # Rows of one id may be several sets, and repeated.
+    classes = cut(own.groupBy("doc_id", *key).agg(F.first("bands").alias("bands"), F.first("alike").alias("alike")).select(F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "bands", "alike"))
     keyed = classes.select(F.col("rep").alias("id"), F.explode("bands").alias("bucket"))
     multiple = keyed.groupBy("bucket").agg(F.min("id").alias("centre"), F.max("id").alias("last")).where("centre <> last").select("bucket", "centre")
     mates = cut(keyed.join(multiple, "bucket").select("bucket", "centre", "id").distinct())
