@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
-from .common import WORD, cut, mix64
+from .common import WORD, cut, mix64, small
 
 MIN_WORDS = 50
 
@@ -123,8 +123,8 @@ def deletions(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
     lines = line_table(docs)
     # A repeated row is no copy of itself: of each line in each document's place one is counted.
     places = lines.groupBy("line").agg(F.min(F.struct("doc_id", "row", "pos")).alias("x"), F.max(F.struct("doc_id", "row", "pos")).alias("y"))
-    repeated = places.where("x <> y").select("line")
-    own = lines.join(repeated, "line", "left_semi")
+    repeated = cut(places.where("x <> y").select("line"))
+    own = lines.join(small(repeated), "line", "left_semi")
     grouped = own.groupBy("doc_id", "row").agg(F.array_sort(F.collect_set(F.struct("pos", "line", "words"))).alias("lines"))
     named = cut(grouped.mapInArrow(name_batches(least), NAMED))
     order = F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "row", "start")
