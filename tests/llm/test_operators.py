@@ -522,6 +522,33 @@ def test_line_dedup_on_random_sequences(spark, least):
         assert got[i][1] == "\n".join(x for p, x in enumerate(t.split("\n")) if p not in set(want[i]))
 
 
+def test_ranks_count_the_smaller_pairs(spark):
+    rng = np.random.default_rng(5)
+    pairs = sorted({(int(a), int(b)) for a, b in rng.integers(-4, 5, (60, 2))})
+    counts = [int(n) for n in rng.integers(1, 9, len(pairs))]
+    rows = spark.createDataFrame([(a, b, n) for (a, b), n in zip(pairs, counts)], "a long, b long, n long").repartition(5)
+    got = {(r.a, r.b): r["rank"] for r in linededup.ranked(rows).collect()}
+    assert got == {p: sum(counts[:k]) for k, p in enumerate(pairs)}
+    assert linededup.ranked(rows.limit(0)).count() == 0
+
+
+def test_intervals_are_suffixes_with_a_common_prefix(spark):
+    rng = np.random.default_rng(6)
+    texts = ["\n".join(rng.choice(["a", "b c", ""], rng.integers(1, 40))) for _ in range(40)]
+    lines = [t.split("\n") for t in texts]
+    by_name, by_run = defaultdict(set), defaultdict(set)
+    for r in linededup.intervals(linededup.line_table(docs_of(spark, texts)), 6).collect():
+        run = tuple(lines[r.doc_id][r.pos : r.pos + r.length])
+        by_name[r.a, r.b, r.length].add(run)
+        by_run[run].add((r.doc_id, r.pos))
+    assert all(len(runs) == 1 for runs in by_name.values())
+    for run, places in by_run.items():
+        everywhere = {(i, p) for i, own in enumerate(lines) for p in range(len(own) - len(run) + 1) if tuple(own[p : p + len(run)]) == run}
+        # A suffix that is alone with its run may go unnamed, copies may not.
+        assert places == everywhere
+    assert max(len(run) for run in by_run) >= 8
+
+
 def test_line_dedup_on_odd_input(spark, odd, none):
     out = linededup.dedup(odd)
     assert out.columns == [*odd.columns, "clean_text", "n_lines", "removed"]
