@@ -31,12 +31,13 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
-from .common import WORD, cut, small
+from .common import WORD, cut, slices, small, utf8
 
 MIN_WORDS = 50
 
@@ -92,7 +93,7 @@ def round_of(pos: np.ndarray, rank: np.ndarray, shortest: np.ndarray, longest: n
 
 
 def round_batches(depth: int, least: int):
-    """For mapInArrow over doc_id, row, lines (ascending pos, rank, and words in the first round, then lengths)."""
+    """For mapInArrow over doc_id, row, lines (pos, rank, and words in the first round, then lengths)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -102,7 +103,8 @@ def round_batches(depth: int, least: int):
             fields = {f.name: flat.field(k).to_numpy(zero_copy_only=False) for k, f in enumerate(flat.type)}
             held: list[tuple] = []
             for i, (low, high) in enumerate(zip(ends[:-1], ends[1:], strict=True)):
-                own = {k: v[low:high] for k, v in fields.items()}
+                order = np.argsort(fields["pos"][low:high])
+                own = {k: v[low:high][order] for k, v in fields.items()}
                 if "words" in own:
                     cuts = np.unique(stretch_ends(own["pos"]))
                     found = [lengths(own["words"][x:y], least) for x, y in zip([0, *cuts[:-1]], cuts, strict=True)]
@@ -155,7 +157,7 @@ def intervals(lines: DataFrame, least: int) -> DataFrame:
     places = lines.groupBy("line").agg(F.min(place).alias("x"), F.max(place).alias("y"), F.count("*").alias("n"))
     first = ranked(places.where("x <> y").select(F.col("line").alias("a"), F.lit(0).cast("long").alias("b"), "n"))
     own = lines.join(small(first.select(F.col("a").alias("line"), "rank")), "line")
-    state = own.groupBy("doc_id", "row").agg(F.array_sort(F.collect_set(F.struct("pos", "rank", "words"))).alias("lines"))
+    state = own.groupBy("doc_id", "row").agg(F.collect_set(F.struct("pos", "rank", "words")).alias("lines"))
     rounds, depth = [], 1
     while True:
         found = cut(state.mapInArrow(round_batches(depth, least), ROUND))
@@ -165,7 +167,7 @@ def intervals(lines: DataFrame, least: int) -> DataFrame:
             break
         several = ranked(pairs.groupBy("a", "b").agg(F.count("*").alias("n")).where("n > 1"))
         kept = pairs.join(small(several), ["a", "b"])
-        state = kept.groupBy("doc_id", "row").agg(F.array_sort(F.collect_list(F.struct("pos", "rank", "shortest", "longest"))).alias("lines"))
+        state = kept.groupBy("doc_id", "row").agg(F.collect_list(F.struct("pos", "rank", "shortest", "longest")).alias("lines"))
         depth *= 2
     return reduce(DataFrame.unionByName, rounds)
 
@@ -180,21 +182,28 @@ def deletions(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
 
 
 def clean_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Appends what deletion leaves of the text: clean, n_lines, removed (line numbers)."""
-    for batch in batches:
-        clean, counts, removed = [], [], []
-        for text, spans in zip(batch.column("text").to_pylist(), batch.column(SPANS).to_pylist(), strict=True):
-            lines = text.split("\n") if text is not None else []
-            gone = np.zeros(len(lines) + 1, np.int64)
-            for s in spans or ():
-                gone[s["start"]] += 1
-                gone[s["start"] + s["length"]] -= 1
-            flags = np.cumsum(gone)[:-1] > 0
-            counts.append(len(lines))
-            removed.append(np.flatnonzero(flags).astype(np.int32))
-            clean.append(text if not spans else "\n".join(x for x, f in zip(lines, flags, strict=True) if not f))
-        kept = [c for c in batch.schema.names if c != SPANS]
-        yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in kept], pa.array(clean, pa.string()), pa.array(counts, pa.int32()), pa.array(removed, pa.list_(pa.int32()))], names=[*kept, "clean_text", "n_lines", "removed"])
+    """Appends what deletion leaves of the text: clean_text, n_lines, removed (line numbers). Only texts that lose lines are taken apart."""
+    for whole in batches:
+        for low, high in slices(utf8(whole.column("text"))[0]):
+            batch = whole.slice(low, high - low)
+            text, spans = batch.column("text"), batch.column(SPANS)
+            clean, removed = text, [[]] * len(text)
+            losing = spans.is_valid().to_numpy(zero_copy_only=False)
+            left = []
+            for i in np.flatnonzero(losing):
+                lines = text[i].as_py().split("\n")
+                gone = np.zeros(len(lines) + 1, np.int64)
+                for s in spans[i].as_py():
+                    gone[s["start"]] += 1
+                    gone[s["start"] + s["length"]] -= 1
+                flags = np.cumsum(gone)[:-1] > 0
+                removed[i] = np.flatnonzero(flags).astype(np.int32)
+                left.append("\n".join(x for x, f in zip(lines, flags, strict=True) if not f))
+            if left:
+                clean = pc.replace_with_mask(text, pa.array(losing), pa.array(left, text.type))
+            n_lines = pc.fill_null(pc.add(pc.count_substring(text, "\n"), 1), 0).cast(pa.int32())
+            kept = [c for c in batch.schema.names if c != SPANS]
+            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in kept], clean.cast(pa.string()), n_lines, pa.array(removed, pa.list_(pa.int32()))], names=[*kept, "clean_text", "n_lines", "removed"])
 
 
 def dedup(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
