@@ -1,4 +1,7 @@
-"""Quality classifier: an interpolated modified Kneser-Ney model of character n-grams, trained on trusted text.
+"""Quality classifier: interpolated modified Kneser-Ney models of word and of character n-grams, trained on trusted text.
+
+The word model (wordlm) is of order 3 and judges the order of words; its table grows with the corpus. The character
+model judges how words are spelled; its table saturates. What follows is of the character model.
 
 Trusted text: documents whose label says quality 1 and toxic 0. Counts of all n-grams up to ORDER characters of
 all of it are added up in each task, then by key. Lower orders use continuation counts; each order has the three
@@ -11,8 +14,8 @@ by that character into shards of at most SHARD_ROWS entries where it can be; eac
 merged with the sorted distinct n-grams of a batch of texts, and dropped. Sums over shards give a document's
 log probability and perplexity (per character).
 
-A document is kept unless its perplexity is above MARGIN times the QUANTILE of trusted documents' perplexities
-of its language (of all trusted documents, if its language has fewer than LEAST of them).
+A document is kept unless its perplexity, per character or per word, is above MARGIN times the QUANTILE of trusted
+documents' perplexities of its language (of all trusted documents, if its language has fewer than LEAST of them).
 
 Defined results: null or empty text has no perplexity and is kept; no trusted text: no perplexities, all kept;
 null lang is a language of its own; repeated rows are judged each; no documents give no rows. Code points
@@ -28,6 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from . import wordlm
 from .common import BROADCAST_ROWS, SLICE_BYTES, cut, small
 
 ORDER = 4
@@ -221,36 +225,47 @@ def shards(model: DataFrame, most: int = SHARD_ROWS) -> Iterator[tuple[object, b
 
 
 def score(docs: DataFrame, model: DataFrame) -> DataFrame:
-    """doc_id, lang, n_chars, log_p for each row of docs."""
-    rows = docs.select(F.col("doc_id").cast("long"), F.col("lang").cast("string"), "text")
-    parts = [rows.mapInArrow(score_batches(shared), "doc_id long, lang string, n_chars long, log_p double") for shared in shards(model)]
+    """doc_id, lang, key, n_chars, log_p for each row of docs."""
+    rows = docs.select(F.col("doc_id").cast("long"), F.col("lang").cast("string"), wordlm.key().alias("key"), "text")
+    parts = [rows.mapInArrow(score_batches(shared), "doc_id long, lang string, key long, n_chars long, log_p double") for shared in shards(model)]
     if len(parts) == 1:
         return parts[0]
     out = parts[0].withColumn("times", F.lit(1))
     for part in parts[1:]:
         out = out.unionByName(part.withColumn("times", F.lit(0)))
-    summed = out.groupBy("doc_id", "lang", "n_chars").agg(F.sum("log_p").alias("log_p"), F.sum("times").alias("times"))
-    return summed.select("doc_id", "lang", "n_chars", (F.col("log_p") / F.col("times")).alias("log_p"), F.explode(F.sequence(F.lit(1), F.col("times").cast("int"))).alias("copy")).drop("copy")
+    summed = out.groupBy("doc_id", "lang", "key", "n_chars").agg(F.sum("log_p").alias("log_p"), F.sum("times").alias("times"))
+    return summed.select("doc_id", "lang", "key", "n_chars", (F.col("log_p") / F.col("times")).alias("log_p"), F.explode(F.sequence(F.lit(1), F.col("times").cast("int"))).alias("copy")).drop("copy")
 
 
 def trusted_ids(labels: DataFrame) -> DataFrame:
     return labels.where("quality = 1 and coalesce(toxic, 0) = 0").select("doc_id").distinct()
 
 
+def thresholds(scored: DataFrame, ids: DataFrame, of: str, quantile: float, margin: float) -> DataFrame:
+    """scored with {of}_limit: margin times the quantile of `of` among trusted rows of the row's language."""
+    judged = scored.where(F.col(of).isNotNull()).join(ids, "doc_id", "left_semi")
+    limits = judged.groupBy("lang").agg(F.percentile_approx(of, quantile, 10_000).alias("own"), F.count("*").alias("n"))
+    overall = judged.agg(F.percentile_approx(of, quantile, 10_000).alias("all")).first()["all"]
+    limits = limits.select(F.col("lang").alias("limit_lang"), F.when(F.col("n") >= LEAST, F.col("own")).alias("own"))
+    joined = scored.join(small(limits), F.col("lang").eqNullSafe(F.col("limit_lang")), "left")
+    return joined.withColumn(f"{of}_limit", F.coalesce("own", F.lit(overall)) * margin).drop("limit_lang", "own")
+
+
 def classify(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, margin: float = MARGIN) -> DataFrame:
-    """doc_id, lang, n_chars, perplexity, threshold, kept for each row of docs."""
+    """doc_id, lang, n_chars, perplexity, threshold, word_perplexity, word_threshold, kept for each row of docs."""
     ids = cut(trusted_ids(labels))
     few = ids.count() <= BROADCAST_ROWS
     ids = F.broadcast(ids) if few else ids
     rows = docs.select("doc_id", "lang", "text")
-    model = with_probabilities(rows.join(ids, "doc_id", "left_semi"))
+    trusted = rows.join(ids, "doc_id", "left_semi")
+    model = with_probabilities(trusted)
     if model is None:
-        return rows.select("doc_id", "lang", F.coalesce(F.char_length("text"), F.lit(0)).cast("long").alias("n_chars"), F.lit(None).cast("double").alias("perplexity"), F.lit(None).cast("double").alias("threshold"), F.lit(True).alias("kept"))
-    scored = cut(score(rows, model)).withColumn("perplexity", F.when(F.col("n_chars") > 0, F.exp(-F.col("log_p") / F.col("n_chars")))).drop("log_p")
-    judged = scored.where("n_chars > 0").join(ids, "doc_id", "left_semi")
-    limits = judged.groupBy("lang").agg(F.percentile_approx("perplexity", quantile, 10_000).alias("own"), F.count("*").alias("n"))
-    overall = judged.agg(F.percentile_approx("perplexity", quantile, 10_000).alias("all")).first()["all"]
-    limits = limits.select(F.col("lang").alias("limit_lang"), F.when(F.col("n") >= LEAST, F.col("own")).alias("own"))
-    joined = scored.join(small(limits), F.col("lang").eqNullSafe(F.col("limit_lang")), "left")
-    threshold = F.coalesce("own", F.lit(overall)) * margin
-    return joined.select("doc_id", "lang", "n_chars", "perplexity", threshold.alias("threshold"), F.coalesce(F.col("perplexity") <= threshold, F.lit(True)).alias("kept"))
+        none = [F.lit(None).cast("double").alias(c) for c in ("perplexity", "threshold", "word_perplexity", "word_threshold")]
+        return rows.select("doc_id", "lang", F.coalesce(F.char_length("text"), F.lit(0)).cast("long").alias("n_chars"), *none, F.lit(True).alias("kept"))
+    chars = cut(score(rows, model)).withColumn("perplexity", F.when(F.col("n_chars") > 0, F.exp(-F.col("log_p") / F.col("n_chars")))).drop("log_p")
+    by_word = wordlm.WordModel(trusted).score(rows).select("key", F.exp(-F.col("word_log_p") / F.col("n_words")).alias("word_perplexity"))
+    scored = cut(chars.join(by_word, "key", "left").drop("key"))
+    for of in ("perplexity", "word_perplexity"):
+        scored = thresholds(scored, ids, of, quantile, margin)
+    good = [F.coalesce(F.col(of) <= F.col(f"{of}_limit"), F.lit(True)) for of in ("perplexity", "word_perplexity")]
+    return scored.select("doc_id", "lang", "n_chars", "perplexity", F.col("perplexity_limit").alias("threshold"), "word_perplexity", F.col("word_perplexity_limit").alias("word_threshold"), (good[0] & good[1]).alias("kept"))

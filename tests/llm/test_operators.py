@@ -470,6 +470,40 @@ def test_quality_keeps_clean_and_drops_junk(spark):
     assert share[0] <= 0.3
 
 
+def word_run(rng, n=40):
+    """A run of a fixed cycle of words that begin and end alike, so that four characters tell nothing of their order."""
+    at = rng.integers(30)
+    return [f"pre{chr(97 + (at + k) % 30 % 6)}{chr(97 + (at + k) % 30 // 6)}end" for k in range(n)]
+
+
+def test_quality_sees_the_order_of_words(spark):
+    rng = np.random.default_rng(12)
+    good = [" ".join(word_run(rng)) for _ in range(60)]
+    docs = docs_of(spark, [*good, " ".join(rng.permutation(word_run(rng)))])
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(60)], "doc_id long, quality int, toxic int")
+    kept = {r.doc_id: r.kept for r in quality.classify(docs, labels).collect()}
+    assert not kept[60]
+    assert all(kept[i] for i in range(60))
+
+
+def test_word_probabilities_sum_to_one(spark, monkeypatch):
+    """Of all words after seen and unseen contexts, with entries that are sent and entries that join by shuffle."""
+    from corrjoin.llm import wordlm
+
+    rng = np.random.default_rng(13)
+    texts = [" ".join(rng.choice(list("abcd"), 30)) for _ in range(20)]
+    trusted = docs_of(spark, texts)
+    for often in (200_000, 5):
+        monkeypatch.setattr(wordlm, "OFTEN", often)
+        monkeypatch.setattr(wordlm, "fold", lambda: F.lit(0))
+        model = wordlm.WordModel(trusted)
+        for head in ("a b", "x a", "x y"):
+            tails = [*"abcd", "unseen"]
+            whole = {r.key: r.word_log_p for r in model.score(docs_of(spark, [f"{head} {t}" for t in tails])).collect()}
+            (part,) = [r.word_log_p for r in model.score(docs_of(spark, [head])).collect()]
+            assert sum(math.exp(v - part) for v in whole.values()) == pytest.approx(1.0, abs=1e-9)
+
+
 def test_quality_on_odd_input(spark, odd, none):
     labels = spark.createDataFrame([(3, 1, 0), (4, 1, 0), (9, 0, 1), (3, 1, None)], "doc_id long, quality int, toxic int")
     got = quality.classify(odd, labels).collect()
