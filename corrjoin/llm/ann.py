@@ -14,8 +14,10 @@ With vectors that have no near neighbours (as random ones), many buckets must be
 TABLES and PROBES reach 0.9 on 64 random dimensions and make about half of all rows candidates; `recall`
 measures them against brute force.
 
-Defined results: vectors that are null, zero, of another length than most queries' or holding null or non-finite
-components take no part; a query with no candidates has no rows; ties go to the smaller id; repeated rows count
+A query that finds fewer than K rows, and fewer than there are, is searched again with every row as candidate.
+
+Defined results: vectors that are null, zero, of another length than the query's or holding null or non-finite
+components take no part; a query has K rows, or all other rows where they are fewer; ties go to the smaller id; repeated rows count
 as rows of their own (only rows of the query's own id are left out); null ids take no part.
 """
 
@@ -28,6 +30,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import cut
+
 TABLES, PROBES, BLOCK, K, EVERY, SEED = 20, 5, 1024, 10, 100, 7
 SCHEMA = "query_id long, vec_id long, distance double"
 
@@ -148,20 +152,58 @@ def query_blocks(queries: DataFrame, block: int = BLOCK) -> Iterator[tuple[np.nd
             yield np.array([i for i, _ in own], np.int64), np.stack([v for _, v in own])
 
 
+def lists(rows: DataFrame, blocks: Iterator[tuple[np.ndarray, np.ndarray]], k: int, tables: int, probes: int, exact: bool, seed: int) -> DataFrame | None:
+    """Each task's k nearest candidates of each query; None without queries."""
+    spark, out = rows.sparkSession, None
+    for ids, x in blocks:
+        flips = signs(x.shape[1], tables, seed)
+        bits = None if exact else probed((x / np.linalg.norm(x, axis=1, keepdims=True)).astype(np.float32), flips, probes)
+        found = rows.mapInArrow(nearest(spark.sparkContext.broadcast((ids, x, flips, bits)), k, exact), SCHEMA)
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
+def best(found: DataFrame, k: int) -> DataFrame:
+    order = Window.partitionBy("query_id").orderBy("distance", "vec_id")
+    return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+
+
+def count_valid(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """dim, n of the rows that take part."""
+    seen: dict[int, int] = {}
+    for batch in batches:
+        for dim in batch.column("embedding").value_lengths().drop_null().unique().to_pylist():
+            if dim:
+                seen[dim] = seen.get(dim, 0) + len(matrix(batch, dim)[0])
+    yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.int64()), pa.array(list(seen.values()), pa.int64())], names=["dim", "n"])
+
+
+def short(found: DataFrame, rows: DataFrame, queries: DataFrame, k: int) -> DataFrame:
+    """Queries with fewer rows in found than k and than rows that take part besides one of their own."""
+    sizes = rows.mapInArrow(count_valid, "dim long, n long").groupBy("dim").agg(F.sum("n").alias("n"))
+    have = found.groupBy("query_id").agg(F.count("*").alias("have")).select(F.col("query_id").alias("vec_id"), "have")
+    joined = queries.select("vec_id", F.size("embedding").cast("long").alias("dim")).join(F.broadcast(sizes), "dim").join(have, "vec_id", "left")
+    few = joined.where(F.coalesce("have", F.lit(0)) < F.least(F.lit(k), F.col("n") - 1)).select("vec_id").distinct()
+    return queries.join(few, "vec_id", "left_semi")
+
+
 def search(rows: DataFrame, queries: DataFrame, k: int = K, tables: int = TABLES, probes: int = PROBES, block: int = BLOCK, exact: bool = False, seed: int = SEED) -> DataFrame:
     """query_id, rank, vec_id, score: the k nearest candidates of each query. exact=True makes every row a candidate."""
     spark = rows.sparkSession
-    out = None
     rows = rows.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>"))
-    for ids, x in query_blocks(queries, block):
-        flips = signs(x.shape[1], tables, seed)
-        bits = probed((x / np.linalg.norm(x, axis=1, keepdims=True)).astype(np.float32), flips, probes)
-        found = rows.mapInArrow(nearest(spark.sparkContext.broadcast((ids, x, flips, bits)), k, exact), SCHEMA)
-        out = found if out is None else out.unionByName(found)
+    queries = queries.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>"))
+    out = lists(rows, query_blocks(queries, block), k, tables, probes, exact, seed)
     if out is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    order = Window.partitionBy("query_id").orderBy("distance", "vec_id")
-    return out.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int"), "vec_id", F.col("distance").alias("score"))
+    out = best(out, k)
+    if not exact:
+        out = cut(out)
+        again = cut(short(out, rows, queries, k))
+        more = lists(rows, query_blocks(again, block), k, tables, probes, True, seed)
+        if more is not None:
+            fewer = again.select(F.col("vec_id").alias("query_id")).distinct()
+            out = out.join(fewer, "query_id", "left_anti").unionByName(best(more, k))
+    return out.select("query_id", F.col("rank").cast("int"), "vec_id", F.col("distance").alias("score"))
 
 
 def query_rows(rows: DataFrame, every: int = EVERY) -> DataFrame:

@@ -425,6 +425,21 @@ def test_neighbours_on_odd_input(spark):
     assert ann.search(df.limit(0), df.limit(0)).count() == 0
 
 
+def test_neighbours_are_ten_or_all(spark):
+    """Few rows, far copies and odd rows on the hashed path: every query that takes part has min(10, others) rows, the nearest."""
+    rng = np.random.default_rng(14)
+    far = rng.standard_normal(64).tolist()
+    few = [(i * 50, rng.standard_normal(64).tolist()) for i in range(8)] + [(900, [float("nan")] * 64), (901, None), (1000, [0.0] * 64)]
+    hot = [(i * 100, rng.standard_normal(64).tolist()) for i in range(20)] + [(10_001 + 2 * i, far) for i in range(30)]
+    for rows in (few, hot):
+        df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+        got = ann.search(df, ann.query_rows(df))
+        counts = {r.query_id: r["count"] for r in got.groupBy("query_id").count().collect()}
+        assert counts == ({i: 7 for i in (0, 100, 200, 300)} if rows is few else {i * 100: 10 for i in range(20)})
+    both = [{(r.query_id, r["rank"]): r.vec_id for r in ann.search(df, ann.query_rows(df), exact=e).collect()} for df in [spark.createDataFrame(few, "vec_id long, embedding array<double>")] for e in (False, True)]
+    assert both[0] == both[1]
+
+
 def test_rotation_keeps_lengths():
     x = np.random.default_rng(9).standard_normal((5, 48)).astype(np.float32)
     assert np.linalg.norm(ann.rotate(x, ann.signs(48, 1)[0]), axis=1) == pytest.approx(np.linalg.norm(x, axis=1), rel=1e-4)
