@@ -83,6 +83,48 @@ def all_pairs_incremental(long: DataFrame, h: int, eps: float) -> DataFrame:
     return full.withColumn("rho", (F.col("sxy") - F.col("sx") * F.col("sy") / h) / F.sqrt(var_x * var_y)).where(F.col("rho") >= eps).select("tick", "i", "j", "rho")
 
 
+def incremental_blocks(long: DataFrame, h: int, eps: float, block: int = 256, rebuild: int = 1000) -> DataFrame:
+    """All ticks of all pairs: running sums of products for blocks of pairs, one entering and one leaving a tick.
+
+    Each task holds two blocks of about `block` dense series; a series goes to one task for each block there is."""
+    packed = long.groupBy("series_id").agg(F.array_sort(F.collect_list(F.struct("tick", "value"))).alias("held"))
+    many = max(1, math.ceil(long.select("series_id").distinct().count() / block))
+    own = packed.select("series_id", F.col("held.tick").alias("ticks"), F.col("held.value").alias("v"), F.pmod(F.xxhash64("series_id"), F.lit(many)).cast("int").alias("own"))
+    sent = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(many - 1)))).withColumn("x", F.least("own", "other")).withColumn("y", F.greatest("own", "other")).drop("other")
+
+    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        x, y = key
+        rows = rows.sort_values("series_id")
+        sides = [rows[rows["own"] == k] for k in (x, y)]
+        ids = [side["series_id"].to_numpy() for side in sides]
+        out = []
+        if len(ids[0]) and len(ids[1]):
+            a, b = (np.stack(side["v"].to_numpy()).astype(float) for side in sides)
+            ticks = sides[0]["ticks"].iloc[0]
+            sums = np.zeros((len(a), len(b)))
+            for t in range(a.shape[1]):
+                wa, wb = a[:, max(0, t - h + 1) : t + 1], b[:, max(0, t - h + 1) : t + 1]
+                if t % rebuild == 0:
+                    sums = wa @ wb.T
+                else:
+                    sums += np.outer(a[:, t], b[:, t])
+                    if t >= h:
+                        sums -= np.outer(a[:, t - h], b[:, t - h])
+                if t < h - 1:
+                    continue
+                var_a, var_b = (((w - w.mean(axis=1, keepdims=True)) ** 2).sum(axis=1) for w in (wa, wb))
+                good = np.outer(var_a > 1e-9, var_b > 1e-9)
+                rho = (sums - np.outer(wa.sum(axis=1), wb.sum(axis=1)) / h) / np.sqrt(np.where(good, np.outer(var_a, var_b), 1.0))
+                hit = good & (rho >= eps)
+                i, j = np.nonzero(np.triu(hit, 1) if x == y else hit)
+                low, high = np.minimum(ids[0][i], ids[1][j]), np.maximum(ids[0][i], ids[1][j])
+                out.append(pd.DataFrame({"tick": [ticks[t]] * len(i), "i": low, "j": high, "rho": rho[i, j]}))
+        return pd.concat(out) if out else pd.DataFrame({"tick": [], "i": [], "j": [], "rho": []})
+
+    kind = dict(long.dtypes)["tick"]
+    return sent.groupBy("x", "y").applyInPandas(run, f"tick {kind}, i long, j long, rho double")
+
+
 class IncrementalPairs:
     """Sums of every pair's products over the last h ticks; rebuilt every so many ticks against drift."""
 

@@ -577,6 +577,13 @@ def all_pairs_incremental(spark, sf):
     return baselines.all_pairs_incremental(dense, H, EPS).select(day().alias("day"), "i", "j", r("rho", 5).alias("rho"))
 
 
+@query()
+def all_pairs_incremental_all(spark, sf):
+    """Every tick of every series, by blocks of pairs."""
+    dense = series.densify(workloads.user_day(spark, sf))
+    return baselines.incremental_blocks(dense, H, EPS).select(day().alias("day"), "i", "j", r("rho", 5).alias("rho"))
+
+
 @query(pairs_sql())
 def spectral_pairs(spark, sf):
     return ijr(baselines.spectral(unit7(spark, sf), EPS, H))
