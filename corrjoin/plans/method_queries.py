@@ -708,6 +708,22 @@ def comm_sensitivity_h(spark, sf):
     return _sensitivity(spark, sf, [{"h": h} for h in workloads.SWEEP_H])
 
 
+@query()
+def pivot_affine_all_ticks(spark, sf):
+    """The main method at every tick of every series."""
+    unit = series.unit(series.sliding(series.densify(workloads.user_day(spark, sf)), H))
+    return threshold_pairs(unit, EPS, H, n_tasks=TASKS, parallelism=PARALLEL).select(day().alias("day"), "i", "j", r("rho", 5).alias("rho"))
+
+
+@query()
+def pivot_affine_suppliers(spark, sf):
+    """A negative control: suppliers' months over the whole time are almost uncorrelated."""
+    dense = series.densify(workloads.supplier_month(spark, sf), "month")
+    h = dense.select("tick").distinct().count()
+    found = threshold_pairs(series.unit(series.sliding(dense, h, "latest")), 0.5, h, n_tasks=TASKS, parallelism=PARALLEL, transform="dct")
+    return found.agg(F.count("*").alias("n_pairs"))
+
+
 EXACT = ("pivot_affine", "pivot_affine_dct", "all_pairs_replicate", "all_pairs_block", "spectral")
 
 
@@ -769,6 +785,18 @@ def stream_pairs_replay(spark, sf):
     return spark.read.schema("i long, j long, rho double, tick timestamp").parquet(out).select(day().alias("day"), "i", "j", r("rho", 5).alias("rho"))
 
 
+@query()
+def stream_pairs_replay_all(spark, sf):
+    """The continuous query over all users' events, replayed in six parts; the last tick stays open."""
+    from ..sources.tables import table
+
+    tuples = table(spark, sf, "events").select(F.col("user_id").alias("series_id"), F.col("ts").cast("timestamp").alias("ts"), "value")
+    out, history = continuous.folder(spark, "pairs"), continuous.folder(spark, "history")
+    query = continuous.continuous_pairs(continuous.replay(spark, tuples, 6), 4, 0.95, out, history, n_tasks=TASKS, parallelism=PARALLEL)
+    query.awaitTermination()
+    return spark.read.schema("i long, j long, rho double, tick timestamp").parquet(out).select(day().alias("day"), "i", "j", r("rho", 5).alias("rho"))
+
+
 @query("SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY ALL")
 def stream_tumbling(spark, sf):
     out = continuous.run_to_table(continuous.tumbling(continuous.events_stream(spark, sf)), "complete")

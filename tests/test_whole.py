@@ -37,3 +37,19 @@ def test_incremental_over_all_series(spark):
     assert max(j for _, _, j in got) >= 60
     assert got.keys() == want.keys()
     assert all(got[k] == pytest.approx(want[k], abs=2e-5) for k in want)
+
+
+def test_all_ticks_and_replay_over_all_users(spark):
+    dense = series.densify(workloads.user_day(spark, SF))
+    got, want = got_pairs(method_queries.QUERIES["pivot_affine_all_ticks"](spark, SF)), day_pairs(dense, method_queries.H, method_queries.EPS)
+    assert got.keys() == want.keys()
+    got = got_pairs(method_queries.QUERIES["stream_pairs_replay_all"](spark, SF))
+    last = max(day for day, _, _ in day_pairs(dense, 4, -1.1))
+    want = {k: v for k, v in day_pairs(dense, 4, 0.95).items() if k[0] != last}
+    assert max(j for _, _, j in got) >= 40
+    assert got.keys() == want.keys()
+    assert all(got[k] == pytest.approx(want[k], abs=2e-5) for k in want)
+
+
+def test_suppliers_are_a_negative_control(spark):
+    assert method_queries.QUERIES["pivot_affine_suppliers"](spark, SF).first().n_pairs == 0
