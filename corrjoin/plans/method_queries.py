@@ -534,11 +534,26 @@ def real_three_measures(spark, sf):
 k AS (SELECT DISTINCT l_partkey AS id FROM lineitem WHERE l_partkey <= 400), v AS (SELECT l_partkey AS id, date_trunc('quarter', l_shipdate) AS tick, sum(l_quantity) AS v FROM lineitem WHERE l_partkey <= 400 GROUP BY ALL),
 g AS (SELECT k.id, t.tick, coalesce(v.v, 0.0) AS v FROM k CROSS JOIN t LEFT JOIN v ON v.id = k.id AND v.tick = t.tick)"""))
 def part_quarter_pairs(spark, sf):
-    long = workloads.part_quarter(spark, sf)
+    long = workloads.part_quarter(spark, sf, 400)
     dense = series.densify(long.withColumn("tick", F.date_trunc("quarter", "tick")), "quarter")
     return ijr(PivotAffine(series.unit(series.sliding(dense, 28, "latest")), Plan(h=28, eps=0.5, n_tasks=4, parallelism=8, transform="dct")).pairs())
 
 
+@query()
+def part_quarter_pairs_all(spark, sf):
+    """Pairs of all parts, in blocks."""
+    long = workloads.part_quarter(spark, sf)
+    dense = series.densify(long.withColumn("tick", F.date_trunc("quarter", "tick")), "quarter")
+    return ijr(baselines.all_pairs(series.unit(series.sliding(dense, 28, "latest")), 0.5))
+
+
+@query()
+def planted_pairs_all(spark, sf):
+    """The planted workload from n / alpha users, about as many series as there are users."""
+    unit = series.unit(series.sliding(workloads.planted(spark, sf, workloads.planted_seeds(spark, sf)), 14, "latest"))
+    return ijr(PivotAffine(unit, Plan(h=14, eps=0.9, n_tasks=4, parallelism=16, transform="dct")).pairs())
+
+
 @query(f"WITH {USER_DAY} SELECT a.id AS i, b.id AS j, 2::BIGINT AS copies FROM (SELECT id FROM k WHERE id < 3) a JOIN (SELECT id FROM k WHERE id < 3) b ON a.id < b.id")
 def toy_three_streams(spark, sf):
     """Pair keys of three series and the window copies sent to each."""

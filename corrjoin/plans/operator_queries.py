@@ -335,6 +335,17 @@ def udaf_rolling_corr(spark, sf):
     return ijr(a.join(b, "p").where("i < j").groupBy("i", "j").agg(F.call_udf("rolling_corr", "x", "y").alias("rho")))
 
 
+@query()
+def udaf_rolling_corr_all(spark, sf):
+    """All pairs of series, by the aggregate."""
+    udfs.register(spark)
+    from ..operators import series
+
+    w = series.stats(series.latest_windows(workloads.user_day(spark, sf), H)).where("std > 1e-12").select("series_id", F.posexplode("w").alias("p", "v"))
+    a, b = w.select(F.col("series_id").alias("i"), "p", F.col("v").alias("x")), w.select(F.col("series_id").alias("j"), "p", F.col("v").alias("y"))
+    return ijr(a.join(b, "p").where("i < j").groupBy("i", "j").agg(F.call_udf("rolling_corr", "x", "y").alias("rho")))
+
+
 @query("SELECT d.doc_id AS i, e.doc_id AS j FROM documents d JOIN documents e ON d.doc_id < e.doc_id AND d.text = e.text WHERE regexp_matches(d.text, '[A-Za-z]')")
 def letters_exact_copies(spark, sf):
     """Documents as vectors of letter counts: exact copies are among the pairs at cosine 1, found by the hash of the vector."""

@@ -38,8 +38,9 @@ def supplier_month(spark: SparkSession, sf: str) -> DataFrame:
     return series.extract(table(spark, sf, "lineitem"), "l_suppkey", "l_shipdate", "l_extendedprice", "month", "sum")
 
 
-def part_quarter(spark: SparkSession, sf: str, most: int = 400) -> DataFrame:
-    return series.extract(table(spark, sf, "lineitem").where(F.col("l_partkey") <= most), "l_partkey", "l_shipdate", "l_quantity", "quarter", "sum")
+def part_quarter(spark: SparkSession, sf: str, most: int | None = None) -> DataFrame:
+    rows = table(spark, sf, "lineitem")
+    return series.extract(rows if most is None else rows.where(F.col("l_partkey") <= most), "l_partkey", "l_shipdate", "l_quantity", "quarter", "sum")
 
 
 def nation_month(spark: SparkSession, sf: str) -> DataFrame:
@@ -64,6 +65,11 @@ def uniform(key: Column) -> Column:
     return F.conv(F.substring(F.md5(key.cast("binary")), 1, 8), 16, 10).cast("double") / F.lit(4294967296.0)
 
 
+def planted_seeds(spark: SparkSession, sf: str, alpha: int = 20) -> int:
+    """So many users that there are about as many series as users: n / alpha."""
+    return max(1, -(-table(spark, sf, "events").select("user_id").distinct().count() // alpha))
+
+
 def planted(spark: SparkSession, sf: str, seeds: int = 20, alpha: int = 20, amp: float = 50.0) -> DataFrame:
     """Random walks from the data and noisy copies of them: seeds are running totals of mean-centred daily values of
     the first users; each gives alpha series, noise times amp plus the walk times a factor of the series' own."""

@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 
 from corrjoin.operators import series
-from corrjoin.plans import method_queries, workloads
+from corrjoin.plans import method_queries, operator_queries, workloads
 
 SF = "/root/testdata/sf0.01"
 
@@ -53,3 +53,31 @@ def test_all_ticks_and_replay_over_all_users(spark):
 
 def test_suppliers_are_a_negative_control(spark):
     assert method_queries.QUERIES["pivot_affine_suppliers"](spark, SF).first().n_pairs == 0
+
+
+def unit_pairs(unit, eps):
+    rows = unit.select("series_id", "z").orderBy("series_id").collect()
+    ids, z = [r.series_id for r in rows], np.array([r.z for r in rows])
+    return {(ids[i], ids[j]) for i, j in np.argwhere(np.triu(z @ z.T >= eps, 1))}
+
+
+def test_parts_and_planted_series_follow_the_data(spark):
+    from pyspark.sql import functions as F
+
+    dense = series.densify(workloads.part_quarter(spark, SF).withColumn("tick", F.date_trunc("quarter", "tick")), "quarter")
+    got = {(r.i, r.j) for r in method_queries.QUERIES["part_quarter_pairs_all"](spark, SF).collect()}
+    assert max(j for _, j in got) > 400
+    assert got == unit_pairs(series.unit(series.sliding(dense, 28, "latest")), 0.5)
+    seeds = workloads.planted_seeds(spark, SF)
+    assert seeds == 8  # of 150 users, 20 series each
+    unit = series.unit(series.sliding(workloads.planted(spark, SF, seeds), 14, "latest"))
+    got = {(r.i, r.j) for r in method_queries.QUERIES["planted_pairs_all"](spark, SF).collect()}
+    assert got == unit_pairs(unit, 0.9)
+
+
+def test_rolling_corr_of_all_series(spark):
+    sf = "/root/testdata/sf0.001"
+    got = operator_queries.QUERIES["udaf_rolling_corr_all"](spark, sf).collect()
+    n = workloads.latest_unit(workloads.user_day(spark, sf), 7).count()
+    assert len(got) == n * (n - 1) // 2
+    assert max(r.j for r in got) >= 10
