@@ -554,6 +554,31 @@ def planted_pairs_all(spark, sf):
     return ijr(PivotAffine(unit, Plan(h=14, eps=0.9, n_tasks=4, parallelism=16, transform="dct")).pairs())
 
 
+def _long_windows(long: DataFrame, h: int, tick: str) -> DataFrame:
+    unit = series.unit(series.sliding(series.densify(long, tick), h, "latest"))
+    return ijr(PivotAffine(unit, Plan(h=h, eps=EPS, n_tasks=TASKS, parallelism=PARALLEL, transform="dct")).pairs())
+
+
+@query()
+def hourly_pairs_100(spark, sf):
+    return _long_windows(workloads.user_hour(spark, sf), 100, "hour")
+
+
+@query()
+def hourly_pairs_200(spark, sf):
+    return _long_windows(workloads.user_hour(spark, sf), 200, "hour")
+
+
+@query()
+def error_hour_pairs(spark, sf):
+    return _long_windows(workloads.error_hour(spark, sf), 100, "hour")
+
+
+@query()
+def nation_month_pairs(spark, sf):
+    return _long_windows(workloads.nation_month(spark, sf), 12, "month")
+
+
 @query(f"WITH {USER_DAY} SELECT a.id AS i, b.id AS j, 2::BIGINT AS copies FROM (SELECT id FROM k WHERE id < 3) a JOIN (SELECT id FROM k WHERE id < 3) b ON a.id < b.id")
 def toy_three_streams(spark, sf):
     """Pair keys of three series and the window copies sent to each."""
@@ -688,10 +713,10 @@ def pruning_power(spark, sf):
 def pruning_grid(spark, sf):
     """Pruning power of the main method and lsh over thresholds and window lengths."""
     out = []
-    for h in (4, 7, 14):
+    for h in workloads.GRID_H:
         unit = unit7(spark, sf, h)
         n = unit.count()
-        for eps in (0.7, 0.85, 0.95):
+        for eps in workloads.GRID_EPS:
             run = PivotAffine(unit, Plan(h=h, eps=eps, n_tasks=TASKS, parallelism=PARALLEL, prune="cells+ball"))
             out.append((h, eps, *metrics.pruning(metrics.counters(run)).values(), metrics.lsh_pruning(unit, eps, h, n)))
             run.clear()
@@ -710,12 +735,12 @@ def _sensitivity(spark: SparkSession, sf: str, points: list[dict]) -> DataFrame:
 
 @query()
 def comm_sensitivity_eps(spark, sf):
-    return _sensitivity(spark, sf, [{"eps": e} for e in (0.7, 0.85, 0.95)])
+    return _sensitivity(spark, sf, [{"eps": e} for e in workloads.GRID_EPS])
 
 
 @query()
 def comm_sensitivity_parallelism(spark, sf):
-    return _sensitivity(spark, sf, [{"parallelism": p} for p in (4, 16, 64)])
+    return _sensitivity(spark, sf, [{"parallelism": p} for p in workloads.SWEEP_P])
 
 
 @query()

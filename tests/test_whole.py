@@ -81,3 +81,39 @@ def test_rolling_corr_of_all_series(spark):
     n = workloads.latest_unit(workloads.user_day(spark, sf), 7).count()
     assert len(got) == n * (n - 1) // 2
     assert max(r.j for r in got) >= 10
+
+
+def test_grids_are_whole(spark, monkeypatch):
+    """Every threshold, length and parallelism of the experiments is run; the runs themselves are stood in for."""
+    cells, points = [], []
+
+    class Run:
+        def __init__(self, unit, plan):
+            cells.append((plan.h, plan.eps))
+
+        def clear(self):
+            pass
+
+    class Few:
+        def count(self):
+            return 2
+
+    monkeypatch.setattr(method_queries, "unit7", lambda *a: Few())
+    monkeypatch.setattr(method_queries, "PivotAffine", Run)
+    monkeypatch.setattr(method_queries.metrics, "counters", lambda run: {})
+    monkeypatch.setattr(method_queries.metrics, "pruning", lambda c: {"strict": 0.0, "bounds_count": 0.0, "shuffle_only": 0.0})
+    monkeypatch.setattr(method_queries.metrics, "lsh_pruning", lambda *a: 0.0)
+    monkeypatch.setattr(method_queries.metrics, "communication", lambda unit, plan, n: points.append((plan.eps, plan.parallelism)) or {"all_pairs": 1})
+    assert method_queries.pruning_grid(spark, "").count() == 30
+    assert len(set(cells)) == 30
+    method_queries.comm_sensitivity_eps(spark, "")
+    method_queries.comm_sensitivity_parallelism(spark, "")
+    assert {e for e, _ in points} == set(workloads.GRID_EPS)
+    assert {p for _, p in points} == set(workloads.SWEEP_P)
+
+
+@pytest.mark.parametrize("name, long, h, tick", [("hourly_pairs_100", workloads.user_hour, 100, "hour"), ("hourly_pairs_200", workloads.user_hour, 200, "hour"), ("error_hour_pairs", workloads.error_hour, 100, "hour"), ("nation_month_pairs", workloads.nation_month, 12, "month")])
+def test_long_windows(spark, name, long, h, tick):
+    sf = "/root/testdata/sf0.001"
+    unit = series.unit(series.sliding(series.densify(long(spark, sf), tick), h, "latest"))
+    assert {(r.i, r.j) for r in method_queries.QUERIES[name](spark, sf).collect()} == unit_pairs(unit, method_queries.EPS)
