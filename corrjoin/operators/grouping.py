@@ -11,7 +11,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import measures
@@ -141,13 +141,29 @@ def records(assigned: DataFrame, radius: float, degree: str = "remaining", candi
     return assigned.select("tick", "task", "series_id", "z").groupBy("tick", "task").applyInPandas(group_records(radius, degree, candidates, transform, by_distance), schema)
 
 
+def even_tasks(unit: DataFrame, most: int) -> DataFrame:
+    """unit with a task: at each tick even ranges of at most `most` windows, in the order of their leading sums."""
+    half = F.greatest(F.floor(F.size("z") / 2), F.lit(1)).cast("int")
+    lead = F.aggregate(F.slice("z", 1, half), F.lit(0.0), lambda a, x: a + x)
+    wide = unit.withColumn("lead", lead).withColumn("coarse", F.floor(F.col("lead") * 64).cast("int"))
+    # A window's place: how many are in coarser ranges before its own, and its place in that; no task sorts all.
+    sizes = wide.groupBy("tick", "coarse").count()
+    before = sizes.withColumn("before", F.sum("count").over(Window.partitionBy("tick").orderBy("coarse")) - F.col("count")).drop("count")
+    own = F.row_number().over(Window.partitionBy("tick", "coarse").orderBy("lead", "series_id")) - 1
+    total = sizes.groupBy("tick").agg(F.sum("count").alias("total"))
+    placed = wide.withColumn("own", own).join(before, ["tick", "coarse"]).join(total, "tick")
+    tasks = F.ceil(F.col("total") / most)
+    return placed.withColumn("task", F.floor((F.col("before") + F.col("own")) * tasks / F.col("total")).cast("int")).select(*unit.columns, "task")
+
+
 def exact_and_greedy(assigned: DataFrame, radius: float, limit: int = EXACT_LIMIT) -> DataFrame:
-    """tick, task, windows, fewest, greedy, greedy_all of the tasks small enough for exhaustive selection."""
+    """tick, task, windows, fewest, greedy, greedy_all of all tasks; fewest is null where a task is too large for exhaustive selection."""
 
     def run(windows: pd.DataFrame) -> pd.DataFrame:
-        windows = windows.sort_values("series_id").head(limit) if len(windows) > limit else windows.sort_values("series_id")
+        windows = windows.sort_values("series_id")
         near = adjacency(np.stack(windows["z"].to_numpy()), radius)
-        return pd.DataFrame({"tick": [windows["tick"].iloc[0]], "task": [int(windows["task"].iloc[0])], "windows": [len(windows)], "fewest": [fewest_pivots(near, limit)], "greedy": [len(greedy(near))], "greedy_all": [len(greedy(near, candidates="all"))]})
+        fewest = pd.array([fewest_pivots(near, limit) if len(windows) <= limit else None], dtype="Int32")
+        return pd.DataFrame({"tick": [windows["tick"].iloc[0]], "task": [int(windows["task"].iloc[0])], "windows": [len(windows)], "fewest": fewest, "greedy": [len(greedy(near))], "greedy_all": [len(greedy(near, candidates="all"))]})
 
     return assigned.select("tick", "task", "series_id", "z").groupBy("tick", "task").applyInPandas(run, f"tick {dict(assigned.dtypes)['tick']}, task int, windows int, fewest int, greedy int, greedy_all int")
 

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import math
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -219,9 +218,7 @@ def local_pairs(spark, sf):
 @query()
 def exact_vs_greedy(spark, sf):
     """Fewest pivots and what both greedy selections choose, over many small tasks."""
-    unit = unit7(spark, sf)
-    tasks = max(1, math.ceil(unit.count() / 12))
-    return grouping.exact_and_greedy(grouping.assign_tasks(unit, tasks, "projection"), measures.delta(0.7)).drop("tick")
+    return grouping.exact_and_greedy(grouping.even_tasks(unit7(spark, sf), 12), measures.delta(0.7)).drop("tick")
 
 
 @query()

@@ -117,3 +117,18 @@ def test_long_windows(spark, name, long, h, tick):
     sf = "/root/testdata/sf0.001"
     unit = series.unit(series.sliding(series.densify(long(spark, sf), tick), h, "latest"))
     assert {(r.i, r.j) for r in method_queries.QUERIES[name](spark, sf).collect()} == unit_pairs(unit, method_queries.EPS)
+
+
+def test_exact_vs_greedy_counts_every_window(spark):
+    """At 150 users, and where most windows are copies of one."""
+    from corrjoin.operators import grouping
+
+    unit = method_queries.unit7(spark, SF)
+    rows = method_queries.QUERIES["exact_vs_greedy"](spark, SF).collect()
+    assert sum(r.windows for r in rows) == unit.count()
+    assert all(r.windows <= 12 and r.fewest <= r.greedy_all and r.fewest <= r.greedy for r in rows)
+    same = spark.createDataFrame([(i, [0.6, 0.0, -0.8] if i % 10 else [0.8, -0.6, 0.0]) for i in range(100)], "series_id long, z array<double>").selectExpr("timestamp '2024-01-01' AS tick", "*")
+    tasks = grouping.even_tasks(same, 12)
+    assert sorted(r["count"] for r in tasks.groupBy("task").count().collect()) == [11] * 8 + [12]
+    large = grouping.exact_and_greedy(grouping.assign_tasks(same, 1), 0.5).first()
+    assert (large.windows, large.fewest) == (100, None)
