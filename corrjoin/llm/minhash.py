@@ -7,11 +7,17 @@ the attempt until a filled one is met (optimal densification). BANDS bands of bi
 Documents with the same set are one class from the start (its fingerprint is grouped, so a group of copies costs a
 row a task). The least id of a bucket of classes is its centre. Each class is first compared with the centre that
 most of its buckets have and with its least centre only: two candidate edges a class, however large buckets are.
-Edges whose sketches agree in LEAST_ALIKE bins are confirmed on full sets in the JVM; links give components. What
-these stars may have missed is a link between classes of one bucket in different components. Those meet once each, in
-the first bucket that they share, and bring along what settles nearly all of them inside that join: sets of up to
-SHORT shingles themselves, or the least hash of each of SHORT ranges, which must agree but for chance. So a large
-group of documents that are alike, but not alike enough, leaves no pairs behind; the rest is confirmed as before.
+Edges whose sketches agree in LEAST_ALIKE bins are confirmed on full sets; links give components.
+
+What these stars may have missed is a link between classes of one bucket in different components. Pairs of a bucket
+are not listed for that: a group of documents that are alike, but not alike enough, would leave all of its pairs.
+Instead the classes in such buckets are met by their rare shingles. With shingles in order of the number of these
+classes that hold them, rarest first, two linked sets share one among the first n / 7 + 1 of the smaller set and the
+first n / 4 + 1 of the larger, for otherwise too few are left to share; shingles that one class alone holds take the
+first places and meet nothing. So documents of one template, whose own words are the rare ones, do not meet at all.
+What meets, in different components and with enough left to share, is confirmed on full sets as before.
+
+Full sets are compared in ranges of the hash of some RANGE shingles, so a row is short however long a document is.
 
 Defined results: null text, or text without words, has an empty set and is linked with nothing; with fewer than
 five words the whole sequence is the one shingle; ties and repeated rows: rows of one doc_id are one node, linked
@@ -37,9 +43,10 @@ ROWS = BINS // BANDS
 SHARE = 75
 #: Of BINS; a pair at similarity 0.75 agrees in fewer with a chance below one in a million.
 LEAST_ALIKE = 70
-#: Shingles that go along into the join of components, and how many standard deviations below 0.75 the agreement of
-#: longer sets' least hashes may be (a linked pair is further below with a chance of about one in a million).
-SHORT, CHANCE = 512, 4.75
+#: Shingles of a set, about, that a row holds where full sets are compared.
+RANGE = 512
+#: Bytes of one long text whose words are hashed at a time.
+WINDOW = 4_000_000
 
 _SEPARATOR = np.zeros(256, bool)
 _SEPARATOR[[0x20, *range(0x09, 0x0E)]] = True
@@ -65,6 +72,22 @@ def odd_powers(n: int) -> np.ndarray:
 
 def word_hashes(at: np.ndarray, data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hash of each word of some texts, and where each text's words begin (one more than texts)."""
+    if len(at) != 2 or at[1] - at[0] <= WINDOW:
+        return hashes_of_words(at, data)
+    # A long text of its own: in windows that end before a separator.
+    parts, low = [], int(at[0])
+    while low < at[1]:
+        high = min(low + WINDOW, int(at[1]))
+        while high < at[1] and not (ends := np.flatnonzero(_SEPARATOR[data[max(low + 1, high - WINDOW) : high + 1]])).size:
+            high = min(high + WINDOW, int(at[1]))
+        if high < at[1]:
+            high = max(low + 1, high - WINDOW) + int(ends[-1])
+        parts.append(hashes_of_words(np.array([low, high]), data)[0])
+        low = high
+    return np.concatenate(parts), np.array([0, sum(map(len, parts))], np.int64)
+
+
+def hashes_of_words(at: np.ndarray, data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     text = _LOWER[data[at[0] : at[-1]]]
     at = at - at[0]
     gap = _SEPARATOR[text]
@@ -102,6 +125,11 @@ def shingle_sets(at: np.ndarray, data: np.ndarray) -> Iterator[np.ndarray]:
                 yield np.zeros(0, np.uint64)
 
 
+def mark(shingles: np.ndarray) -> int:
+    """A hash of a whole set."""
+    return int(mix64(shingles).sum().view(np.int64)) if len(shingles) else 0
+
+
 def signature(shingles: np.ndarray) -> np.ndarray:
     """One value a bin of a non-empty sorted set."""
     which = (shingles >> np.uint64(57)).astype(np.int64)
@@ -141,7 +169,7 @@ def sketch_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
             with np.errstate(over="ignore"):
                 for s in shingle_sets(at[low : high + 1], data):
                     sizes.append(len(s))
-                    a.append(int(mix64(s).sum().view(np.int64)) if len(s) else 0)
+                    a.append(mark(s))
                     b.append(int(mix64(s ^ np.uint64(0x5851F42D4C957F2D)).sum().view(np.int64)) if len(s) else 0)
                     sig = signature(s) if len(s) else None
                     keys.append(bands(sig).view(np.int64) if len(s) else None)
@@ -150,25 +178,43 @@ def sketch_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
             yield pa.RecordBatch.from_arrays(arrays, names=[x.split()[0] for x in SKETCHES.split(", ")])
 
 
+def range_bits(n: int) -> int:
+    """Bits of the range of a shingle in a set of n: ranges hold RANGE shingles at most, about."""
+    return max(0, -(-n // RANGE) - 1).bit_length()
+
+
 def set_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """id, mark, n, bits, part, shingles: full sets in ranges, as fine as the set's own size and that of a larger mate ask for."""
     for batch in batches:
         at, data = utf8(batch.column("text"))
+        ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
         for low, high in slices(at, 500_000):
+            rows: list[tuple] = []
             with np.errstate(over="ignore"):
-                sets = [s.view(np.int64) for s in shingle_sets(at[low : high + 1], data)]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(low, high - low), pa.array(sets, pa.list_(pa.int64()))], names=["id", "shingles"])
-
-
-def short_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in set_batches(batches):
-        sizes, held = [], []
-        for s in batch.column("shingles"):
-            x = s.values.to_numpy().view(np.uint64)
-            sizes.append(len(x))
-            if len(x) > SHORT:
-                x = x[np.flatnonzero(np.diff((x >> np.uint64(55)).astype(np.int64), prepend=-1))]
-            held.append(x.astype(np.uint32).view(np.int32))
-        yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(sizes, pa.int64()), pa.array(held, pa.list_(pa.int32()))], names=["id", "n", "held"])
+                for i, s in enumerate(shingle_sets(at[low : high + 1], data), low):
+                    own = mark(s)
+                    for bits in {range_bits(len(s)), range_bits(len(s) * 100 // SHARE)} if len(s) else ():
+                        which = (s >> np.uint64(64 - bits)).astype(np.int64) if bits else np.zeros(len(s), np.int64)
+                        first = np.flatnonzero(np.diff(which, prepend=-1))
+                        rows += [(ids[i], own, len(s), bits, int(which[x]), s[x:y].view(np.int64)) for x, y in zip(first, np.append(first[1:], len(s)), strict=True)]
+            if rows:
+                columns = list(zip(*rows, strict=True))
+                kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64())]
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["id", "mark", "n", "bits", "part", "shingles"])
+
+
+def shingle_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """id, mark, n, shingle: a row a shingle."""
+    for batch in batches:
+        at, data = utf8(batch.column("text"))
+        ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
+        for low, high in slices(at, 500_000):
+            with np.errstate(over="ignore"):
+                sets = list(shingle_sets(at[low : high + 1], data))
+                marks = np.array([mark(s) for s in sets], np.int64)
+            n = np.array([len(s) for s in sets], np.int64)
+            if n.sum():
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(ids[low:high].astype(np.int64), n)), pa.array(np.repeat(marks, n)), pa.array(np.repeat(n, n)), pa.array(np.concatenate(sets).view(np.int64))], names=["id", "mark", "n", "shingle"])
 
 
 def by_id(df: DataFrame, ids: DataFrame, n_ids: int) -> DataFrame:
@@ -180,58 +226,73 @@ def alike(x: str, y: str) -> Column:
     return F.size(F.array_intersect(x, y)) >= LEAST_ALIKE
 
 
-def confirm(pairs: DataFrame, docs: DataFrame, classes: DataFrame) -> DataFrame:
-    """Of distinct pairs(a, b) of representatives those that are linked, by their full sets."""
+def bits_of(n: Column) -> Column:
+    """range_bits of a column."""
+    ranges = F.ceil(n / RANGE)
+    return F.when(ranges > 1, F.length(F.bin(ranges - 1))).otherwise(F.lit(0)).cast("int")
+
+
+def may_link(n: Column, m: Column) -> Column:
+    return (n * 100 >= m * SHARE) & (m * 100 >= n * SHARE)
+
+
+def side(df: DataFrame, name: str, keep: tuple[str, ...] = ()) -> DataFrame:
+    """df with id as `name` and its other columns, but for those of `keep`, as {column}_{name}."""
+    return df.select(*[F.col(c).alias(name if c == "id" else c if c in keep else f"{c}_{name}") for c in df.columns])
+
+
+#: A pair of classes: the representatives, their sets' hashes and sizes.
+PAIR = ["a", "mark_a", "n_a", "b", "mark_b", "n_b"]
+
+
+def confirm(pairs: DataFrame, docs: DataFrame) -> DataFrame:
+    """a, b of distinct PAIRs that are linked, by their full sets. Of rows of one id the text is the one that the class is of; repeated rows count once."""
+    pairs = cut(pairs)
     ids = cut(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct())
-    sets = by_id(docs, ids, ids.count()).mapInArrow(set_batches, "id long, shingles array<long>")
-    # Of rows of one id the text is the one that the class is of.
-    sets = cut(sets.join(classes.select(F.col("rep").alias("id"), "n"), "id").where(F.size("shingles") == F.col("n")).drop("n"))
-    left = pairs.join(sets.select(F.col("id").alias("b"), F.col("shingles").alias("sb")), "b")
-    full = left.join(sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa")), "a")
-    shared = full.select("a", "b", F.size(F.array_intersect("sa", "sb")).cast("long").alias("both"), (F.size("sa") + F.size("sb")).cast("long").alias("all"))
-    links = cut(shared.where(F.lit(100) * F.col("both") >= F.lit(SHARE) * (F.col("all") - F.col("both"))).select("a", "b"))
-    drop(sets, ids)
+    sets = cut(by_id(docs, ids, ids.count()).mapInArrow(set_batches, "id long, mark long, n long, bits int, part int, shingles array<long>"))
+    parts = pairs.withColumn("bits", bits_of(F.greatest("n_a", "n_b"))).withColumn("part", F.explode(F.expr("sequence(0, shiftleft(1, bits) - 1)")))
+    full, where = parts, ("bits", "part")
+    for name in ("b", "a"):
+        full = full.join(side(sets.drop("n"), name, where), [name, f"mark_{name}", *where])
+    both = full.select(*PAIR, "part", F.size(F.array_intersect("shingles_a", "shingles_b")).cast("long").alias("both"))
+    shared = both.groupBy(*PAIR, "part").agg(F.max("both").alias("both")).groupBy(*PAIR).agg(F.sum("both").alias("both"))
+    links = cut(shared.where(F.lit(100) * F.col("both") >= F.lit(SHARE) * (F.col("n_a") + F.col("n_b") - F.col("both"))).select("a", "b").distinct())
+    drop(sets, ids, pairs)
     return links
 
 
 def first_edges(mates: DataFrame, classes: DataFrame) -> DataFrame:
-    """a, b: each class with its most frequent and its least centre, if their sketches agree."""
+    """PAIRs of each class and its most frequent and its least centre, if their sketches agree."""
     centres = mates.where("id <> centre").groupBy("id", "centre").agg(F.count("*").alias("n"))
     chosen = centres.groupBy("id").agg(F.max(F.struct("n", (-F.col("centre")).alias("c")))["c"].alias("often"), F.min("centre").alias("least"))
     pairs = chosen.select(F.explode(F.array_distinct(F.array(-F.col("often"), "least"))).alias("a"), F.col("id").alias("b"))
-    x = classes.select(F.col("rep").alias("a"), F.col("alike").alias("x"))
-    y = classes.select(F.col("rep").alias("b"), F.col("alike").alias("y"))
-    return pairs.join(y, "b").join(x, "a").where(alike("x", "y")).select("a", "b").distinct()
+    own = classes.drop("bands")
+    met = pairs.join(side(own, "b"), "b").join(side(own, "a"), "a")
+    return met.where(may_link(F.col("n_a"), F.col("n_b")) & alike("alike_a", "alike_b")).select(*PAIR).distinct()
 
 
 def missed(mates: DataFrame, found: DataFrame, docs: DataFrame, classes: DataFrame) -> DataFrame | None:
-    """a, b: pairs of classes of one bucket in different components that may be linked; None if there are none.
-
-    Numbers are cut to 32 bits here, as rows stand in every bucket of their class: buckets may fall together, which only
-    makes more pairs meet, and shingles too, for which counts get a slack of two."""
-    placed = mates.select("bucket", "id").join(found, "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("part"))
-    mixed = placed.groupBy("bucket").agg(F.min("part").alias("low"), F.max("part").alias("high")).where("low <> high").select("bucket")
-    own = cut(placed.join(mixed, "bucket", "left_semi").groupBy("id").agg(F.min("part").alias("part"), F.collect_set(F.hash("bucket")).alias("buckets")))
+    """PAIRs of different components that may be linked, of all classes in buckets of several components; None if there are none."""
+    placed = mates.select("bucket", "id").join(found, "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("component"))
+    mixed = placed.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("bucket")
+    own = cut(placed.join(mixed, "bucket", "left_semi").groupBy("id").agg(F.min("component").alias("component")))
     n_ids = own.count()
     if not n_ids:
         return None
-    short = by_id(docs, own.select("id"), n_ids).mapInArrow(short_batches, "id long, n long, held array<int>")
-    sizes = classes.select(F.col("rep").alias("id"), F.col("n").alias("n_own"))
-    rows = cut(own.join(sizes, "id").join(short, "id").where("n = n_own").drop("n_own"))
-    spread = rows.withColumn("bucket", F.explode("buckets"))
-    x = spread.select(*[F.col(c).alias(f"{c}_a") for c in spread.columns])
-    y = spread.select(*[F.col(c).alias(f"{c}_b") for c in spread.columns])
-    size = (F.col("n_a") * 100 >= F.col("n_b") * SHARE) & (F.col("n_b") * 100 >= F.col("n_a") * SHARE)
-    once = F.array_min(F.array_intersect("buckets_a", "buckets_b")) == F.col("bucket_a")
-    both = F.size(F.array_intersect("held_a", "held_b")).cast("long") + 2
-    short_a, short_b = F.col("n_a") <= SHORT, F.col("n_b") <= SHORT
-    filled = F.greatest(F.size("held_a"), F.size("held_b"))
-    # The intersection stands once: a join's condition shares no subexpressions.
-    least = F.when(short_a & short_b, (F.col("n_a") + F.col("n_b")) * SHARE / (100.0 + SHARE)).when(short_a | short_b, F.lit(0.0)).otherwise(filled * 0.75 - CHANCE * F.sqrt(filled * 0.1875))
-    fits = both >= least
-    met = x.join(y, (F.col("bucket_a") == F.col("bucket_b")) & (F.col("id_a") < F.col("id_b")) & (F.col("part_a") != F.col("part_b")) & size & once & fits)
-    pairs = cut(met.select(F.col("id_a").alias("a"), F.col("id_b").alias("b")))
-    drop(own, rows)
+    shingles = cut(by_id(docs, own.select("id"), n_ids).mapInArrow(shingle_batches, "id long, mark long, n long, shingle long"))
+    several = shingles.groupBy("shingle").agg(F.count("*").alias("held")).where("held > 1")
+    # A document's list is no longer than its text. Shingles of one class alone stand before it.
+    lists = shingles.join(several, "shingle").groupBy("id", "mark", "n").agg(F.sort_array(F.collect_set(F.struct("held", "shingle"))).alias("common"))
+    lists = lists.join(classes.select("id", "mark"), ["id", "mark"], "left_semi").join(own, "id").withColumn("alone", F.col("n") - F.size("common"))
+    placed = lists.withColumn("reach", (F.floor(F.col("n") * (100 - SHARE) / 100) + 1 - F.col("alone")).cast("int")).where("reach > 0")
+    placed = placed.select("id", "mark", "n", "component", "alone", F.posexplode(F.slice("common", F.lit(1), F.col("reach"))).alias("k", "at"))
+    early = cut(placed.select("id", "mark", "n", "component", (F.col("alone") + F.col("k") + 1).alias("place"), F.col("at.shingle").alias("shingle")))
+    x = side(early.where(F.col("place") <= F.floor(F.col("n") * (100 - SHARE) / (100 + SHARE)) + 1), "a", ("shingle",))
+    met = x.join(side(early, "b", ("shingle",)), "shingle").where("component_a <> component_b and (n_a < n_b or n_a = n_b and a < b)")
+    left = F.least(F.col("n_a") - F.col("place_a"), F.col("n_b") - F.col("place_b")) + 1
+    enough = left * (100 + SHARE) >= (F.col("n_a") + F.col("n_b")) * SHARE
+    pairs = cut(met.where(may_link(F.col("n_a"), F.col("n_b")) & enough).select(*PAIR).distinct())
+    drop(own, shingles, early)
     return None if pairs.isEmpty() else pairs
 
 
@@ -247,17 +308,18 @@ def similar(docs: DataFrame) -> DataFrame:
     member = cut(known.select("doc_id", *key).join(least, key).select("doc_id", "rep").distinct())
     own = known.join(least.select(F.col("rep").alias("doc_id"), *key), ["doc_id", *key])
     # Rows of one id may be several sets, and repeated.
-    classes = cut(own.groupBy("doc_id", *key).agg(F.first("bands").alias("bands"), F.first("alike").alias("alike")).select(F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "bands", "alike"))
-    keyed = classes.select(F.col("rep").alias("id"), F.explode("bands").alias("bucket"))
+    classes = cut(own.groupBy("doc_id", *key).agg(F.first("bands").alias("bands"), F.first("alike").alias("alike")).select(F.col("doc_id").alias("id"), F.col("set_a").alias("mark"), F.col("n_shingles").alias("n"), "bands", "alike"))
+    keyed = classes.select("id", F.explode("bands").alias("bucket"))
     multiple = keyed.groupBy("bucket").agg(F.min("id").alias("centre"), F.max("id").alias("last")).where("centre <> last").select("bucket", "centre")
     mates = cut(keyed.join(multiple, "bucket").select("bucket", "centre", "id").distinct())
-    links = confirm(cut(first_edges(mates, classes)), rows, classes)
+    links = confirm(first_edges(mates, classes), rows)
     found = cut(components(links))
     again = missed(mates, found, rows, classes)
+    drop(links, mates, classes, least)
     if again is not None:
-        more = confirm(again, rows, classes)
+        more = confirm(again, rows)
         if not more.isEmpty():
-            found = cut(components(links.unionByName(more)))
+            found = cut(components(found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(more)))
     # Ids with several sets tie the sets' classes together.
     if not member.groupBy("doc_id").agg(F.min("rep").alias("x"), F.max("rep").alias("y")).where("x <> y").isEmpty():
         tied = found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(member.select(F.col("doc_id").alias("a"), F.col("rep").alias("b")))

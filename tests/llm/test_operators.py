@@ -111,6 +111,47 @@ def test_near_duplicates_on_odd_input(spark, odd, none):
     assert minhash.similar(none).count() == 0
 
 
+def test_near_duplicates_of_a_template(spark):
+    """Documents that share much, but not enough, meet in buckets and leave no pairs; links between them are found all the same."""
+    rng = np.random.default_rng(9)
+    shared = [f"t{i}" for i in range(150)]
+    texts = [" ".join([*shared, *[f"u{x}" for x in rng.integers(0, 1 << 40, 50)]]) for _ in range(150)]
+    texts += [texts[k].rsplit(" ", 3)[0] + " changed" for k in range(0, 150, 7)]
+    texts += [" ".join([*shared[: 30 + k], *[f"v{x}" for x in rng.integers(0, 40, 30)]]) for k in range(60)]
+    got = {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in minhash.similar(docs_of(spark, texts)).collect()}
+    assert got == brute_classes(list(enumerate(texts)))
+
+
+def test_near_duplicates_with_repeated_ids(spark):
+    """Repeated rows count once, and rows of one id with several texts are one node."""
+    words = [f"w{i}" for i in range(100)]
+    a, b, other = " ".join(words), " ".join([*words[:97], "x", "y", "z"]), " ".join(f"o{i}" for i in range(100))
+    half = " ".join([*words[:60], *[f"h{i}" for i in range(40)]])
+    rows = [(5, a), (5, a), (7, b), (7, other), (7, other), (9, other), (3, half), (3, half), (3, half)]
+    got = {(r.doc_id, r.component_id) for r in minhash.similar(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {(5, 5), (7, 5), (9, 5), (3, 3)}
+
+
+def test_long_texts_are_hashed_in_windows(monkeypatch):
+    import pyarrow as pa
+
+    from corrjoin.llm.common import utf8
+
+    rng = np.random.default_rng(10)
+    text = " ".join("w" * int(n) for n in rng.integers(1, 60, 400)) + "  " + "z" * 300 + "\tend "
+    (whole,) = minhash.shingle_sets(*utf8(pa.array([text])))
+    for window in (7, 64, 1000):
+        monkeypatch.setattr(minhash, "WINDOW", window)
+        (cut,) = minhash.shingle_sets(*utf8(pa.array([text])))
+        assert (cut == whole).all()
+
+
+def test_ranges_of_sets(spark):
+    sizes = [1, 2, 383, 384, 385, 511, 512, 513, 1024, 1025, 70_000]
+    got = [r.b for r in spark.createDataFrame([(n,) for n in sizes], "n long").select(minhash.bits_of(F.col("n")).alias("b")).collect()]
+    assert got == [minhash.range_bits(n) for n in sizes] == [0, 0, 0, 0, 0, 0, 0, 1, 1, 2, 8]
+
+
 def test_vectorised_shingles(spark):
     import pyarrow as pa
 
