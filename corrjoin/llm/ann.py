@@ -18,7 +18,8 @@ A query that finds fewer than K rows, and fewer than there are, is searched agai
 
 Defined results: vectors that are null, zero, of another length than the query's or holding null or non-finite
 components take no part; a query has K rows, or all other rows where they are fewer; ties go to the smaller id; repeated rows count
-as rows of their own (only rows of the query's own id are left out); null ids take no part.
+as candidates of their own (only rows of the query's own id are left out); query rows of one id are one query, by the
+least of their vectors that take part; null ids take no part.
 """
 
 from __future__ import annotations
@@ -187,11 +188,18 @@ def short(found: DataFrame, rows: DataFrame, queries: DataFrame, k: int) -> Data
     return queries.join(few, "vec_id", "left_semi")
 
 
+def one_an_id(queries: DataFrame) -> DataFrame:
+    """Of the query rows that take part one for each id."""
+    finite = F.forall("embedding", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf")))
+    good = queries.where(F.col("vec_id").isNotNull() & F.coalesce(finite & F.exists("embedding", lambda v: v != 0), F.lit(False)))
+    return good.groupBy("vec_id").agg(F.min("embedding").alias("embedding"))
+
+
 def search(rows: DataFrame, queries: DataFrame, k: int = K, tables: int = TABLES, probes: int = PROBES, block: int = BLOCK, exact: bool = False, seed: int = SEED) -> DataFrame:
     """query_id, rank, vec_id, score: the k nearest candidates of each query. exact=True makes every row a candidate."""
     spark = rows.sparkSession
     rows = rows.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>"))
-    queries = queries.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>"))
+    queries = one_an_id(queries.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>")))
     out = lists(rows, query_blocks(queries, block), k, tables, probes, exact, seed)
     if out is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")

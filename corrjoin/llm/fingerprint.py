@@ -188,8 +188,7 @@ def walk_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def in_ranges(docs: DataFrame, ranges: int) -> DataFrame:
     """range, at, own, doc_id, text: each row in its range, and the first rows of ranges once more in the range before.
 
-    Ranges are cut between distinct (id, text hash) values, so that rows of a repeated id may spread over ranges
-    unless they are the same text; of equal rows at a boundary one is enough to serve as the next.
+    Ranges are cut between ids, so rows of one id, and those without an id, stay in one range.
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     ids = docs.select(F.col("doc_id").cast("long").alias("doc_id"))

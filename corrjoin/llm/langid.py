@@ -6,10 +6,10 @@ to DIMENSIONS places for each n. Landmarks are training texts; the Nystrom map i
 text's kernel with them; ridge regression on that map separates each language from the rest. A text's scores are
 linear in its presence vector over its norm, so landmarks, map and weights fold into one matrix of
 DIMENSIONS x languages that is sent to the tasks (its size does not depend on the data beyond the number of
-languages, at most MOST_LANGUAGES) and batches of texts are scored by one sparse product.
+languages) and batches of texts are scored by one sparse product.
 
-Training uses a bounded sample: about PER_LANGUAGE texts of each language, drawn by a hash of the id; counts per
-language that set the rate come from all rows.
+Training uses a bounded sample: about PER_LANGUAGE texts of each language, drawn by a hash of the id, as far as they
+hold CHARACTERS characters together (whole texts, one at least); counts per language that set the rate come from all rows.
 
 Defined results: null text, or text without a letter: `und`, score 0; no labelled rows at all: `und` for all; one
 language: that language for every text with letters; repeated rows are scored each; no documents give no rows.
@@ -22,13 +22,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import map_in_arrow
+
 NGRAMS = (1, 2, 3, 4)
 DIMENSIONS = 1 << 14
-#: Bounds of the training sample: texts of a language (about), languages, landmarks, characters of all texts.
-PER_LANGUAGE, MOST_LANGUAGES, LANDMARKS = 300, 1000, 240
+#: Bounds of the training sample: texts of a language (about), their characters; landmarks of all languages (one of each at least).
+PER_LANGUAGE, CHARACTERS, LANDMARKS = 300, 4_000_000, 240
 RIDGE = 1e-2
 UNKNOWN = "und"
 
@@ -89,31 +91,37 @@ def train(texts: list[str], langs: list[str], landmarks: int = LANDMARKS, ridge:
     languages = sorted({y for _, y in found})
     if len(languages) == 1:
         return Model(languages, np.ones((DIMENSIONS, 1), np.float32))
-    x = np.zeros((len(found), DIMENSIONS), np.float32)
-    for i, (p, _) in enumerate(found):
-        x[i, p] = 1 / np.sqrt(len(p))
+    def dense(rows: list[int]) -> np.ndarray:
+        x = np.zeros((len(rows), DIMENSIONS), np.float32)
+        for k, i in enumerate(rows):
+            x[k, found[i][0]] = 1 / np.sqrt(len(found[i][0]))
+        return x
+
     by_language = [[i for i, (_, y) in enumerate(found) if y == lang] for lang in languages]
     each = max(1, landmarks // len(languages))
-    marks = x[sorted(i for own in by_language for i in own[:each])]
+    marks = dense(sorted(i for own in by_language for i in own[:each]))
     values, vectors = np.linalg.eigh((marks @ marks.T).astype(np.float64))
     good = values > 1e-6 * values[-1]
     root = vectors[:, good] / np.sqrt(values[good])  # K_mm^(-1/2), in the eigenvectors' basis
-    mapped = (x @ marks.T).astype(np.float64) @ root
+    kernels = [dense(list(range(k, min(k + 512, len(found))))) @ marks.T for k in range(0, len(found), 512)]
+    mapped = np.concatenate(kernels).astype(np.float64) @ root
     target = np.array([[1.0 if y == lang else -1.0 for lang in languages] for _, y in found])
     gram = mapped.T @ mapped + ridge * np.eye(mapped.shape[1])
     beta = np.linalg.solve(gram, mapped.T @ target)
     return Model(languages, np.ascontiguousarray((marks.T.astype(np.float64) @ (root @ beta)).astype(np.float32)))
 
 
-def sample(docs: DataFrame, per_language: int = PER_LANGUAGE) -> DataFrame:
+def sample(docs: DataFrame, per_language: int = PER_LANGUAGE, characters: int = CHARACTERS) -> DataFrame:
     """text, lang of about per_language training rows of each language, chosen by a hash of the id."""
     usable = docs.where(~held_out("doc_id") & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    rates = usable.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(MOST_LANGUAGES).collect()
+    rates = usable.groupBy("lang").agg(F.count("*").alias("n")).collect()  # a row a language
     if not rates:
         return usable.select("text", "lang").limit(0)
     rate = F.coalesce(F.element_at(F.create_map(*[F.lit(v) for r in rates for v in (r["lang"], min(1.0, per_language / r["n"]))]), F.col("lang")), F.lit(0.0))
     unit = F.pmod(F.xxhash64("doc_id", F.lit("sample")), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    return usable.where(unit < rate).select("text", "lang")
+    drawn = usable.where(unit < rate).select("text", "lang", unit.alias("at"), F.char_length("text").cast("long").alias("chars"))
+    before = F.sum("chars").over(Window.partitionBy("lang").orderBy("at", F.xxhash64("text")).rowsBetween(Window.unboundedPreceding, -1))
+    return drawn.withColumn("before", F.coalesce(before, F.lit(0))).where((F.col("before") == 0) | (F.col("before") + F.col("chars") <= characters)).select("text", "lang")
 
 
 def fit(docs: DataFrame, per_language: int = PER_LANGUAGE) -> Model | None:
@@ -149,17 +157,17 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
     return rows.mapInArrow(score_batches(shared), "doc_id long, held_out boolean, lang_pred string, score double")
 
 
-def label(docs: DataFrame, model: Model | None) -> DataFrame:
-    """docs with lang_pred and score beside its own columns."""
+def label(docs: DataFrame, model: Model | None, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """docs with the prediction and the score, under names that docs doesn't have, beside its own columns."""
     shared = docs.sparkSession.sparkContext.broadcast(model) if model else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         score = score_batches(shared)
         for batch in batches:
             (out,) = score(iter([batch.select(["text"])]))
-            yield pa.RecordBatch.from_arrays([*batch.columns, *out.columns], names=[*batch.schema.names, "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, *out.columns], names=[*batch.schema.names, *names])
 
     from pyspark.sql.types import DoubleType, StringType, StructType
 
-    schema = StructType([*docs.schema.fields]).add("lang_pred", StringType()).add("score", DoubleType())
-    return docs.mapInArrow(run, schema)
+    schema = StructType([*docs.schema.fields]).add(names[0], StringType()).add(names[1], DoubleType())
+    return map_in_arrow(docs, run, schema)

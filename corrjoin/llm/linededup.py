@@ -37,13 +37,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
-from .common import WORD, cut, slices, small, utf8
+from .common import WORD, cut, map_in_arrow, slices, small, unused, utf8
 
 MIN_WORDS = 50
 
-#: A column name that documents don't have.
-SPANS = "__spans"
-
 #: What a round emits: an interval's name (a, b, length) at a place, or with length 0 a pair to be ranked.
 ROUND = "doc_id long, row long, pos int, a long, b long, length int, shortest int, longest int"
 
@@ -181,12 +178,17 @@ def deletions(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
     return later.groupBy("doc_id", "row").agg(F.collect_set(F.struct(F.col("pos").alias("start"), "length")).alias("spans"))
 
 
-def clean_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Appends what deletion leaves of the text: clean_text, n_lines, removed (line numbers). Only texts that lose lines are taken apart."""
+def clean_batches(at: str, names: tuple[str, str, str]):
+    """Appends what deletion of the spans in column `at` leaves of the text, the number of lines, and the lines removed."""
+    return lambda batches: cleaned(batches, at, names)
+
+
+def cleaned(batches: Iterator[pa.RecordBatch], at: str, names: tuple[str, str, str]) -> Iterator[pa.RecordBatch]:
+    """Only texts that lose lines are taken apart."""
     for whole in batches:
         for low, high in slices(utf8(whole.column("text"))[0]):
             batch = whole.slice(low, high - low)
-            text, spans = batch.column("text"), batch.column(SPANS)
+            text, spans = batch.column("text"), batch.column(at)
             clean, removed = text, [[]] * len(text)
             losing = spans.is_valid().to_numpy(zero_copy_only=False)
             left = []
@@ -202,13 +204,14 @@ def clean_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
             if left:
                 clean = pc.replace_with_mask(text, pa.array(losing), pa.array(left, text.type))
             n_lines = pc.fill_null(pc.add(pc.count_substring(text, "\n"), 1), 0).cast(pa.int32())
-            kept = [c for c in batch.schema.names if c != SPANS]
-            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in kept], clean.cast(pa.string()), n_lines, pa.array(removed, pa.list_(pa.int32()))], names=[*kept, "clean_text", "n_lines", "removed"])
+            kept = [c for c in batch.schema.names if c != at]
+            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in kept], clean.cast(pa.string()), n_lines, pa.array(removed, pa.list_(pa.int32()))], names=[*kept, *names])
 
 
-def dedup(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
-    """docs with clean_text, n_lines and removed (numbers, from 0, of the lines deleted)."""
-    spans = deletions(docs, least).select(F.col("doc_id").alias("__doc"), F.col("row").alias("__row"), F.col("spans").alias(SPANS))
-    joined = docs.join(spans, docs["doc_id"].cast("long").eqNullSafe(F.col("__doc")) & (F.xxhash64(docs["text"]) == F.col("__row")), "left").drop("__doc", "__row")
-    schema = StructType([*docs.schema.fields, StructField("clean_text", StringType()), StructField("n_lines", IntegerType()), StructField("removed", ArrayType(IntegerType()))])
-    return joined.mapInArrow(clean_batches, schema)
+def dedup(docs: DataFrame, least: int = MIN_WORDS, names: tuple[str, str, str] = ("clean_text", "n_lines", "removed")) -> DataFrame:
+    """docs with what is left of the text, the number of its lines, and the numbers, from 0, of the lines deleted; under names that docs doesn't have."""
+    doc, row, at = unused([*docs.columns, *names], "doc", "row", "spans")
+    spans = deletions(docs.select("doc_id", "text"), least).select(F.col("doc_id").alias(doc), F.col("row").alias(row), F.col("spans").alias(at))
+    joined = docs.join(spans, docs["doc_id"].cast("long").eqNullSafe(F.col(doc)) & (F.xxhash64(docs["text"]) == F.col(row)), "left").drop(doc, row)
+    schema = StructType([*docs.schema.fields, StructField(names[0], StringType()), StructField(names[1], IntegerType()), StructField(names[2], ArrayType(IntegerType()))])
+    return map_in_arrow(joined, clean_batches(at, names), schema)

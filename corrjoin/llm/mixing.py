@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, cut, small
+from .common import WORD, cut, quoted, small, unused
 
 #: Weights by a source's place in code-point order, repeating (fixed by the contract).
 CYCLE = (1, 2, 3)
@@ -55,18 +55,25 @@ def source_rates(docs: DataFrame, size: Column, cycle: tuple[int, ...] = CYCLE,
     return levelled.select("source", "source_size", "weight", target.alias("target")).withColumn("rate", F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0)))
 
 
-def with_copies(docs: DataFrame, size: Column, seed: int = SEED, cycle: tuple[int, ...] = CYCLE, most: int = MOST) -> DataFrame:
-    """docs with mix_size, mix_source_size, mix_target and mix_copies. The rates are sent to every task while they are few, else joined by source."""
-    sized = docs.withColumn("mix_size", size)
-    rates = cut(source_rates(docs, size, cycle, most)).select(F.col("source").alias("mix_source"), F.col("source_size").alias("mix_source_size"), F.col("target").alias("mix_target"), F.col("rate").alias("mix_rate"))
-    joined = sized.join(small(rates, 100_000), F.col("source").eqNullSafe(F.col("mix_source")), "left")
-    floor = F.floor("mix_rate")
-    extra = F.when(draw(F.col("doc_id"), seed) < F.col("mix_rate") - floor, 1).otherwise(0)
-    return joined.withColumn("mix_copies", F.least(floor + extra, F.lit(most)).cast("int")).drop("mix_source", "mix_rate")
+#: Names of what with_copies adds: a document's size, its source's size and target, and how often the mix takes it.
+ADDED = ("mix_size", "mix_source_size", "mix_target", "mix_copies")
+
+
+def with_copies(docs: DataFrame, size: Column, seed: int = SEED, cycle: tuple[int, ...] = CYCLE, most: int = MOST, names: tuple[str, ...] = ADDED) -> DataFrame:
+    """docs with the ADDED columns, under names that docs doesn't have. The rates are sent to every task while they are few, else joined by source."""
+    own_size, source_size, target, copies = names
+    source, rate = unused([*docs.columns, *names], "mix_source", "mix_rate")
+    sized = docs.select(*[quoted(c) for c in docs.columns], size.alias(own_size))
+    rates = cut(source_rates(docs, size, cycle, most)).select(F.col("source").alias(source), F.col("source_size").alias(source_size), F.col("target").alias(target), F.col("rate").alias(rate))
+    joined = sized.join(small(rates, 100_000), F.col("source").eqNullSafe(F.col(source)), "left")
+    floor = F.floor(rate)
+    extra = F.when(draw(F.col("doc_id"), seed) < F.col(rate) - floor, 1).otherwise(0)
+    return joined.withColumn(copies, F.least(floor + extra, F.lit(most)).cast("int")).drop(source, rate)
 
 
 def mix(docs: DataFrame, seed: int = SEED, cycle: tuple[int, ...] = CYCLE, most: int = MOST) -> DataFrame:
     """The mixed corpus: each row of docs as often as the mix takes it, with its own columns."""
     columns = docs.columns
-    counted = with_copies(docs, words(F.col("text")), seed, cycle, most).where("mix_copies > 0")
-    return counted.select(*[F.col(f"`{c}`") for c in columns], F.explode(F.sequence(F.lit(1), F.col("mix_copies"))).alias("mix_copy")).drop("mix_copy")
+    *names, copy = unused(columns, *ADDED, "mix_copy")
+    counted = with_copies(docs, words(F.col("text")), seed, cycle, most, tuple(names)).where(F.col(names[-1]) > 0)
+    return counted.select(*[quoted(c) for c in columns], F.explode(F.sequence(F.lit(1), F.col(names[-1]))).alias(copy)).drop(copy)

@@ -111,9 +111,11 @@ def with_probabilities(trusted: DataFrame) -> DataFrame | None:
     if tables[ORDER].isEmpty():
         return None
     for n in range(ORDER - 1, 0, -1):
-        # In how many characters' company a shorter gram is seen; grams at a text's start keep their own counts.
+        # In how many characters' company a shorter gram is seen; grams that begin before the text, which have one company only, keep their own counts.
         longer = tables[n + 1]
-        tables[n] = longer.groupBy(low_bits(F.col("key"), n).alias("key")).agg(F.count("*").cast("long").alias("n"))
+        own = low_bits(F.col("key"), n)
+        begins = F.shiftrightunsigned(own, 16 * (n - 1)) == START if n > 1 else F.lit(False)
+        tables[n] = longer.groupBy(own.alias("key")).agg(F.sum(F.when(begins, F.col("n")).otherwise(F.lit(1))).cast("long").alias("n"))
     tables = {n: cut(t) if n < ORDER else t for n, t in tables.items()}
     out, lower = [], None
     for n in range(1, ORDER + 1):

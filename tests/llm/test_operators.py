@@ -4,7 +4,7 @@ import hashlib
 import math
 import re
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
@@ -481,6 +481,14 @@ def test_neighbours_are_ten_or_all(spark):
     assert both[0] == both[1]
 
 
+def test_query_rows_of_one_id_are_one_query(spark):
+    rows = [(0, [1.0, 0.0]), (0, [0.9, 0.1]), (0, None), (1, [1.0, 0.1]), (2, [0.0, 1.0]), (2, [0.0, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    for exact in (False, True):
+        got = [(r.query_id, r["rank"], r.vec_id, round(r.score, 6)) for r in ann.search(df, ann.query_rows(df), exact=exact).orderBy("rank").collect()]
+        assert got == [(0, 1, 1, round(math.hypot(0.1, 0.0), 6)), (0, 2, 2, round(math.hypot(0.9, 0.9), 6)), (0, 3, 2, round(math.hypot(0.9, 0.9), 6))]
+
+
 def test_rotation_keeps_lengths():
     x = np.random.default_rng(9).standard_normal((5, 48)).astype(np.float32)
     assert np.linalg.norm(ann.rotate(x, ann.signs(48, 1)[0]), axis=1) == pytest.approx(np.linalg.norm(x, axis=1), rel=1e-4)
@@ -493,6 +501,66 @@ def model_of(spark, texts):
     return quality.with_probabilities(docs_of(spark, texts))
 
 
+def kneser_ney(texts, order, start):
+    """Interpolated modified Kneser-Ney by dictionaries: the log probability of a sequence."""
+    counts = {order: Counter()}
+    for t in texts:
+        padded = [start] * (order - 1) + list(t)
+        counts[order].update(tuple(padded[k : k + order]) for k in range(len(t)))
+    for n in range(order - 1, 0, -1):
+        counts[n] = Counter()
+        for gram, k in counts[n + 1].items():
+            counts[n][gram[1:]] += k if n > 1 and gram[1] == start else 1
+    off, total, held = {}, Counter(), Counter()
+    for n, table in counts.items():
+        of = [sum(k == x for k in table.values()) for x in (1, 2, 3, 4)]
+        y = of[0] / (of[0] + 2 * of[1]) if all(of) else 0
+        d = [min(max(x - (x + 1) * y * of[x] / of[x - 1], 0.05), x - 0.05) for x in (1, 2, 3)] if all(of) else [0.5, 1.0, 1.5]
+        for gram, k in table.items():
+            off[gram] = d[min(k, 3) - 1]
+            total[n, gram[:-1]] += k
+            held[n, gram[:-1]] += off[gram]
+
+    def p(gram):
+        n, context = len(gram), gram[:-1]
+        lower = p(gram[1:]) if n > 1 else 1 / (len(counts[1]) + 1)
+        if not total[n, context]:
+            return lower
+        return (counts[n][gram] - off.get(gram, 0) + held[n, context] * lower) / total[n, context]
+
+    def log_p(t):
+        padded = [start] * (order - 1) + list(t)
+        return sum(math.log(p(tuple(padded[k : k + order]))) for k in range(len(t)))
+
+    return log_p
+
+
+def test_characters_match_brute_force(spark):
+    rng = np.random.default_rng(20)
+    texts = ["".join(rng.choice(list("abcd "), rng.integers(1, 60))) for _ in range(25)] + ["a"] * 9 + ["b", "abab"]
+    others = ["b", "a", "xyz", "ab cd", "".join(rng.choice(list("abcde "), 50)), *texts[:5]]
+    log_p = kneser_ney(texts, quality.ORDER, None)
+    got = {r.doc_id: r.log_p for r in quality.score(docs_of(spark, others), model_of(spark, texts)).collect()}
+    assert got == {i: pytest.approx(log_p(t), rel=1e-9) for i, t in enumerate(others)}
+
+
+def test_words_match_brute_force(spark, monkeypatch):
+    """With entries that are sent and entries that join by shuffle."""
+    from corrjoin.llm import wordlm
+
+    rng = np.random.default_rng(21)
+    texts = [" ".join(rng.choice(list("abcdefg"), rng.integers(1, 40))) for _ in range(25)] + ["a"] * 9 + ["b", "a b a b"]
+    others = ["b", "a", "x y z", "a b x c d", " ".join(rng.choice(list("abcdefgh"), 50)), *texts[:5]]
+    log_p = kneser_ney([t.split() for t in texts], 3, None)
+    monkeypatch.setattr(wordlm, "fold", lambda: F.lit(0))
+    for often in (200_000, 5):
+        monkeypatch.setattr(wordlm, "OFTEN", often)
+        docs = docs_of(spark, others)
+        scores = {r.key: r.word_log_p for r in wordlm.WordModel(docs_of(spark, texts)).score(docs).collect()}
+        got = {r.doc_id: scores[r.key] for r in docs.select("doc_id", wordlm.key().alias("key")).collect()}
+        assert got == {i: pytest.approx(log_p(t.split()), rel=1e-9) for i, t in enumerate(others)}
+
+
 def test_probabilities_sum_to_one(spark):
     rng = np.random.default_rng(10)
     texts = ["".join(rng.choice(list("abcd "), 80)) for _ in range(20)]

@@ -52,6 +52,22 @@ def test_repeated_rows_and_copies(spark, sf):
     assert empty.count() == 0
 
 
+def test_stages_pass_columns_of_any_name(spark, sf):
+    """Columns with the names that operators give their results come out of every stage as they went in."""
+    names = ["lang_pred", "score", "removed", "n_lines", "clean_text", "mix_size", "mix_copies", "mix_source", "mix_copy", "Mix_Rate", "row", "id", "mark", "spans", "held", "a.b", "c`d", "part", "bucket"]
+    line = " ".join(f"w{i}" for i in range(60))
+    rows = [(1, "first\n" + line, "en", "a", 3), (2, "second\n" + line, "de", "a", 3), (3, "a text of its own", None, None, None), (3, "a text of its own", None, None, None), (None, "without id", "en", "b", 1)]
+    docs = spark.createDataFrame([(*r, *[f"{n} {r[0]}" for n in names]) for r in rows], f"{DOCS}, " + ", ".join(f"`{n.replace('`', '``')}` string" for n in names))
+    step = docs
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        step = stage(spark, step, sf)
+        assert step.columns == docs.columns, name
+        for r in step.collect():
+            assert list(r)[5:] == [f"{n} {r.doc_id}" for n in names], name
+    assert {r.doc_id: r.text for r in step.collect() if r.doc_id in (1, 2)}.get(2, "second") == "second"
+    assert corpus_pipeline.pack_sequences(spark, docs, sf).count() > 0
+
+
 def test_ten_queries_are_registered():
     assert sorted(int(q.split("_")[0][2:]) for q in QUERIES) == list(range(1, 11))
     assert set(ORACLES) <= set(QUERIES)
