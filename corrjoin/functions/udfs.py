@@ -53,6 +53,24 @@ class OrthantReplicas:
                 yield (o,)
 
 
+class GreedyGroups:
+    """greedy_groups(TABLE (task, series_id, z) PARTITION BY task, radius): a row for each window with its pivot."""
+
+    def __init__(self) -> None:
+        self.task, self.rows, self.radius = None, [], 0.0
+
+    def eval(self, row, radius: float) -> None:
+        self.task, self.radius = row["task"], float(radius)
+        self.rows.append((row["series_id"], row["z"]))
+
+    def terminate(self) -> Iterator[tuple[int, int, int]]:
+        self.rows.sort(key=lambda r: r[0])
+        if self.rows:
+            for pivot, members in grouping.greedy(grouping.adjacency(np.array([z for _, z in self.rows], float), self.radius)):
+                for m in (pivot, *members):
+                    yield self.task, self.rows[pivot][0], self.rows[m][0]
+
+
 def register(spark: SparkSession) -> None:
     spark.udf.register("unit_window", F.pandas_udf(unit_window, "array<double>"))
     spark.udf.register("cell_vector", F.pandas_udf(cell_vector, "array<int>"))
@@ -60,4 +78,5 @@ def register(spark: SparkSession) -> None:
     spark.udf.register("rolling_corr", F.pandas_udf(rolling_corr, "double"))
     spark.udf.register("group_count", F.pandas_udf(group_count, "int"))
     spark.udtf.register("neighbour_cells", F.udtf(NeighbourCells, returnType="cell array<int>"))
+    spark.udtf.register("greedy_groups", F.udtf(GreedyGroups, returnType="task int, pivot long, member long"))
     spark.udtf.register("orthant_replicas", F.udtf(OrthantReplicas, returnType="orthant int"))

@@ -33,8 +33,9 @@ def prefixed(df: DataFrame, side: str, keep: tuple[str, ...] = ("tick", "orthant
 
 
 def group_pairs(replicated: DataFrame, skip_same_task: bool = True, owner: bool = True) -> DataFrame:
-    """Pairs of groups in one orthant; with owner, each pair only in the lowest orthant that both are in."""
-    pairs = prefixed(replicated, "a").join(prefixed(replicated, "b"), ["tick", "orthant"]).where("gid_a < gid_b")
+    """Pairs of groups in one orthant, by their cells alone; with owner, each pair only in the lowest orthant that both are in."""
+    narrow = replicated.select("tick", "orthant", "gid", "task", "own", "mask", "cell")
+    pairs = prefixed(narrow, "a").join(prefixed(narrow, "b"), ["tick", "orthant"]).where("gid_a < gid_b")
     if skip_same_task:
         pairs = pairs.where("task_a <> task_b")
     if owner:
@@ -47,21 +48,29 @@ def far_cells() -> Column:
     return F.exists(F.zip_with("cell_a", "cell_b", lambda x, y: F.abs(x - y) > 3), lambda far: far)
 
 
+def with_groups(pairs: DataFrame, groups: DataFrame) -> DataFrame:
+    """Pairs of groups with both pivots and members, by two equi-joins on (tick, gid); what a group alone tells is computed once for it."""
+    reach = F.coalesce(F.array_max(F.transform("members", lambda x: F.sqrt(F.greatest(F.lit(0.0), (x["slope"] - 1) * (x["slope"] - 1) + x["resid"] * x["resid"])))), F.lit(0.0))
+    own = groups.select("tick", "gid", "pivot_id", "pivot_z", "pivot_sum", "members", measures.dot("pivot_z", "pivot_z").alias("pivot_sq"), reach.alias("reach"))
+    bare = pairs.select("tick", "orthant", "gid_a", "gid_b", "cell_a", "cell_b")
+    return bare.join(prefixed(own, "a", ("tick",)), ["tick", "gid_a"]).join(prefixed(own, "b", ("tick",)), ["tick", "gid_b"])
+
+
 def far_balls(radius: float) -> Column:
     """The pivots are further apart than the radius and the reach of both groups."""
-    reach = lambda m: F.coalesce(F.array_max(F.transform(m, lambda x: F.sqrt(F.greatest(F.lit(0.0), (x["slope"] - 1) * (x["slope"] - 1) + x["resid"] * x["resid"])))), F.lit(0.0))
-    return measures.euclid("pivot_z_a", "pivot_z_b") > F.lit(radius + GUARD) + reach(F.col("members_a")) + reach(F.col("members_b"))
+    return measures.euclid("pivot_z_a", "pivot_z_b") > F.lit(radius + GUARD) + F.col("reach_a") + F.col("reach_b")
 
 
-def prune(pairs: DataFrame, radius: float, kind: str = "cells") -> DataFrame:
-    kept = pairs.where(~far_cells())
+def prune(pairs: DataFrame, groups: DataFrame, radius: float, kind: str = "cells") -> DataFrame:
+    """Pairs that the tests leave, with_groups: pivots and members are fetched for what the grid test leaves only."""
+    kept = with_groups(pairs.where(~far_cells()), groups)
     return kept.where(~far_balls(radius)) if kind == "cells+ball" else kept
 
 
 def expand(pairs: DataFrame, h: int, skip_same_task: bool = True) -> DataFrame:
     """tick, kind (mm, pm, pp), i, j, lo, hi for each pair of windows of each pair of groups."""
     own = lambda s: F.concat(F.array(F.struct(F.col(f"pivot_id_{s}").alias("id"), F.lit(1.0).alias("slope"), F.lit(0.0).alias("intercept"), F.lit(0.0).alias("resid"))), F.col(f"members_{s}"))
-    base = pairs.select("tick", "pivot_id_a", "pivot_id_b", "pivot_sum_a", "pivot_sum_b", measures.dot("pivot_z_a", "pivot_z_b").alias("pp"), measures.dot("pivot_z_a", "pivot_z_a").alias("aa"), measures.dot("pivot_z_b", "pivot_z_b").alias("bb"), own("a").alias("ma"), own("b").alias("mb"))
+    base = pairs.select("tick", "pivot_id_a", "pivot_id_b", "pivot_sum_a", "pivot_sum_b", measures.dot("pivot_z_a", "pivot_z_b").alias("pp"), F.col("pivot_sq_a").alias("aa"), F.col("pivot_sq_b").alias("bb"), own("a").alias("ma"), own("b").alias("mb"))
     wide = base.withColumn("x", F.explode("ma")).drop("ma").withColumn("y", F.explode("mb")).drop("mb")
     kind = F.when((F.col("x.id") == F.col("pivot_id_a")) & (F.col("y.id") == F.col("pivot_id_b")), "pp").when((F.col("x.id") == F.col("pivot_id_a")) | (F.col("y.id") == F.col("pivot_id_b")), "pm").otherwise("mm")
     lo, hi = bounds(F.col("x.slope"), F.col("x.intercept"), F.col("x.resid"), F.col("y.slope"), F.col("y.intercept"), F.col("y.resid"), F.col("pp"), F.col("aa"), F.col("bb"), F.col("pivot_sum_a"), F.col("pivot_sum_b"), h)

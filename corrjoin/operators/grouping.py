@@ -60,24 +60,19 @@ def greedy(near: np.ndarray, degree: str = "remaining", candidates: str = "uncov
 
     degree: neighbours still uncovered are counted, or those at the start. candidates: only uncovered vertices may
     become pivots, or all may (set-cover greedy, within ln m of the fewest)."""
-    n = len(near)
-    left, out = np.ones(n, bool), []
+    left, out = np.ones(len(near), bool), []
     initial = near.sum(axis=1)
+    remaining = initial.copy()
     while left.any():
         if candidates == "all":
-            count = (near & left).sum(axis=1) + left
-            pivot = int(count.argmax())
-            members = np.flatnonzero(near[pivot] & left)
-            out.append((pivot, [int(m) for m in members]))
-            left[members] = False
-            left[pivot] = False
-            continue
-        count = (near & left).sum(axis=1) if degree == "remaining" else initial
-        pivot = int(np.where(left, count, -1).argmax())
+            pivot = int((remaining + left).argmax())
+        else:
+            pivot = int(np.where(left, remaining if degree == "remaining" else initial, -1).argmax())
         members = np.flatnonzero(near[pivot] & left)
-        out.append((pivot, [int(m) for m in members if m != pivot]))
-        left[members] = False
-        left[pivot] = False
+        out.append((pivot, [int(m) for m in members]))
+        covered = np.append(members, pivot) if left[pivot] else members
+        left[covered] = False
+        remaining -= near[:, covered].sum(axis=1)  # each window is covered once: m steps of m in all
     return out
 
 
@@ -114,8 +109,9 @@ def reconstruct(pivot: Column, slope: Column, intercept: Column) -> Column:
     return F.transform(pivot, lambda x: slope * x + intercept)
 
 
-def group_records(radius: float, degree: str, candidates: str, transform: np.ndarray | None, by_distance: bool = False):
-    """For applyInPandas on (tick, task): groups and the pairs that the graph already holds."""
+def group_records(radius: float, degree: str, candidates: str, transform: np.ndarray | None, by_distance: bool = False, side: float | None = None):
+    """For applyInPandas on (tick, task): groups and the pairs that the graph already holds. side: of a cell, the radius if not given."""
+    side = side or radius
 
     def run(windows: pd.DataFrame) -> pd.DataFrame:
         windows = windows.sort_values("series_id")
@@ -127,7 +123,7 @@ def group_records(radius: float, degree: str, candidates: str, transform: np.nda
         rows = []
         for pivot, members in greedy(near, degree, candidates):
             fits = [dict(zip(("id", "slope", "intercept", "resid"), (int(ids[m]), *fit(z[m], z[pivot])), strict=True)) for m in members]
-            rows.append((tick, task, int(ids[pivot]), int(ids[pivot]), z[pivot].tolist(), y[pivot].tolist(), float(z[pivot].sum()), np.floor(y[pivot] / radius).astype(int).tolist(), fits, "group", None, None, None))
+            rows.append((tick, task, int(ids[pivot]), int(ids[pivot]), z[pivot].tolist(), y[pivot].tolist(), float(z[pivot].sum()), np.floor(y[pivot] / side).astype(int).tolist(), fits, "group", None, None, None))
         for a, b in np.argwhere(np.triu(near)):
             rows.append((tick, task, None, None, None, None, None, None, None, "pair", int(ids[a]), int(ids[b]), float(1 - ((z[a] - z[b]) ** 2).sum() / 2 if by_distance else z[a] @ z[b])))
         return pd.DataFrame(rows, columns=[x.split()[0] for x in ("tick", "task", "gid", "pivot_id", "pivot_z", "pivot_y", "pivot_sum", "cell", "members", "kind", "i", "j", "rho")])
@@ -135,10 +131,10 @@ def group_records(radius: float, degree: str, candidates: str, transform: np.nda
     return run
 
 
-def records(assigned: DataFrame, radius: float, degree: str = "remaining", candidates: str = "uncovered", transform: np.ndarray | None = None, by_distance: bool = False) -> DataFrame:
+def records(assigned: DataFrame, radius: float, degree: str = "remaining", candidates: str = "uncovered", transform: np.ndarray | None = None, by_distance: bool = False, side: float | None = None) -> DataFrame:
     """Groups (kind = group) and local pairs (kind = pair) of every (tick, task)."""
     schema = RECORDS.replace("tick timestamp_ntz", f"tick {dict(assigned.dtypes)['tick']}")
-    return assigned.select("tick", "task", "series_id", "z").groupBy("tick", "task").applyInPandas(group_records(radius, degree, candidates, transform, by_distance), schema)
+    return assigned.select("tick", "task", "series_id", "z").groupBy("tick", "task").applyInPandas(group_records(radius, degree, candidates, transform, by_distance, side), schema)
 
 
 def even_tasks(unit: DataFrame, most: int) -> DataFrame:

@@ -5,9 +5,16 @@ only rule pairs out. A random projection is neither: what it leaves must be veri
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DoubleType, StructField, StructType
+
+#: Numbers of a basis that are written into an expression at most.
+LITERALS = 1024
 
 
 def basis(kind: str, h: int, k: int | None = None, seed: int = 11) -> np.ndarray | None:
@@ -43,10 +50,24 @@ def basis(kind: str, h: int, k: int | None = None, seed: int = 11) -> np.ndarray
     return m[:, :k] if k else m
 
 
+def times(m: np.ndarray):
+    """For mapInArrow: batches with y = z @ m."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            z = batch.column("z").flatten().to_numpy().reshape(len(batch), len(m))
+            y = pa.ListArray.from_arrays(pa.array(np.arange(len(batch) + 1, dtype=np.int32) * m.shape[1]), pa.array((z @ m).reshape(-1)))
+            yield pa.RecordBatch.from_arrays([*batch.columns, y], names=[*batch.schema.names, "y"])
+
+    return run
+
+
 def apply(unit: DataFrame, kind: str, h: int, k: int | None = None) -> DataFrame:
-    """unit with y, the transform of z. The basis goes along as literals (h * k numbers, no data)."""
+    """unit with y, the transform of z. A small basis goes along as literals, in generated code; a large one as a matrix."""
     m = basis(kind, h, k)
     if m is None:
         return unit.withColumn("y", F.col("z"))
+    if m.size > LITERALS:
+        return unit.mapInArrow(times(m), StructType([*unit.schema.fields, StructField("y", ArrayType(DoubleType()))]))
     columns = F.array(*[F.array(*[F.lit(float(v)) for v in c]) for c in m.T])
     return unit.withColumn("y", F.transform(columns, lambda c: F.aggregate(F.zip_with("z", c, lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)))

@@ -3,15 +3,21 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators import compare, geometry, measures, transforms
 
 
+#: Windows in a block of the block plans: two blocks and the matrix of their products are what a task holds.
+BLOCK_WINDOWS = 2048
+
+
 def sides(unit: DataFrame) -> tuple[DataFrame, DataFrame]:
     return unit.select("tick", F.col("series_id").alias("i"), F.col("z").alias("zi")), unit.select("tick", F.col("series_id").alias("j"), F.col("z").alias("zj"))
 
@@ -65,8 +71,15 @@ def matching_in_block(eps: float):
     return run
 
 
-def all_pairs_block(unit: DataFrame, eps: float, blocks: int = 8) -> DataFrame:
-    """One matrix product a pair of blocks. Blocks are sized so that a pair of them fits a task."""
+def blocks_for(unit: DataFrame, windows: int = BLOCK_WINDOWS, least: int = 8) -> int:
+    """Blocks of about so many windows of the largest tick, so that a pair of them fits a task."""
+    most = unit.groupBy("tick").count().agg(F.max("count")).first()[0] or 0
+    return max(least, -(-most // windows))
+
+
+def all_pairs_block(unit: DataFrame, eps: float, blocks: int | None = None) -> DataFrame:
+    """One matrix product a pair of blocks."""
+    blocks = blocks or blocks_for(unit)
     return block_pairs(unit, blocks).groupBy("tick", "lo", "hi").applyInPandas(matching_in_block(eps), f"tick {dict(unit.dtypes)['tick']}, i long, j long, rho double")
 
 
@@ -167,8 +180,9 @@ def spectral_coefficients(h: int, unit: DataFrame, energy: float) -> int:
     return k
 
 
-def spectral_candidates(unit: DataFrame, eps: float, h: int, energy: float = 0.9, k: int | None = None, blocks: int = 8) -> DataFrame:
+def spectral_candidates(unit: DataFrame, eps: float, h: int, energy: float = 0.9, k: int | None = None, blocks: int | None = None) -> DataFrame:
     """tick, i, j whose truncated distance is within the radius: never fewer than the matches."""
+    blocks = blocks or blocks_for(unit)
     k = k or spectral_coefficients(h, unit, energy)
     reduced = transforms.apply(unit, "dft", h, k)
     a = block_pairs(reduced.select("tick", "series_id", F.col("y").alias("z")), blocks)
@@ -206,15 +220,31 @@ def lsh_plan(n: int, eps: float, fail: float = 0.05, far: float = math.sqrt(2))
 
 
 def lsh_buckets(unit: DataFrame, h: int, width: float, k: int, tables: int, seed: int = 42) -> DataFrame:
+    """tick, series_id, table, bucket: a hash is the floor of a random projection over the width; a bucket mixes k of them."""
     rng = np.random.default_rng(seed)
-    direction, shift = rng.standard_normal((tables, k, h)), rng.uniform(0, width, (tables, k))
-    keys = F.array(*[F.xxhash64(*[F.floor((measures.dot("z", F.array(*[F.lit(float(v)) for v in direction[t, j]])) + F.lit(float(shift[t, j]))) / width) for j in range(k)]) for t in range(tables)])
-    return unit.select("tick", "series_id", "z", F.posexplode(keys).alias("table", "bucket"))
+    direction, shift = rng.standard_normal((tables * k, h)), rng.uniform(0, width, tables * k)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for low in range(0, len(whole), 1024):
+                batch = whole.slice(low, 1024)
+                n = len(batch)
+                z = batch.column("z").flatten().to_numpy().reshape(n, h)
+                cells = np.floor((z @ direction.T + shift) / width).astype(np.int64).view(np.uint64).reshape(n, tables, k)
+                bucket = np.zeros((n, tables), np.uint64)
+                with np.errstate(over="ignore"):
+                    for j in range(k):
+                        bucket = (bucket ^ cells[:, :, j]) * np.uint64(0x9E3779B97F4A7C15)
+                        bucket ^= bucket >> np.uint64(29)
+                rows = np.repeat(np.arange(n), tables)
+                yield pa.RecordBatch.from_arrays([batch.column("tick").take(pa.array(rows)), batch.column("series_id").take(pa.array(rows)), pa.array(np.tile(np.arange(tables, dtype=np.int32), n)), pa.array(bucket.reshape(-1).view(np.int64))], names=["tick", "series_id", "table", "bucket"])
+
+    return unit.select("tick", F.col("series_id").cast("long"), "z").mapInArrow(run, f"tick {dict(unit.dtypes)['tick']}, series_id long, table int, bucket long")
 
 
 def lsh_candidates(unit: DataFrame, eps: float, h: int, n: int, fail: float = 0.05, seed: int = 42) -> DataFrame:
     width, k, tables = lsh_plan(n, eps, fail)
-    hashed = lsh_buckets(unit, h, width, k, tables, seed).select("tick", "table", "bucket", "series_id")
+    hashed = lsh_buckets(unit, h, width, k, tables, seed)
     a, b = hashed.withColumnRenamed("series_id", "i"), hashed.withColumnRenamed("series_id", "j")
     return a.join(b, ["tick", "table", "bucket"]).where("i < j").select("tick", "i", "j").distinct()
 

@@ -17,13 +17,18 @@ from ..operators import compare, grouping, measures, series, transforms
 from ..sources.snapshot import cut, drop
 
 
+#: Tasks of the shuffle side are as many as keep a task to so many windows of a tick, and no fewer than these.
+TASK_WINDOWS, LEAST_TASKS = 1024, 4
+
+
 @dataclass
 class Plan:
-    """Parameters of a run of the main method. n_tasks: shuffle side; parallelism: compare side."""
+    """Parameters of a run of the main method. n_tasks: shuffle side, None for as many as keep a task's windows few;
+    parallelism: compare side. slack: times the radius is a cell's side where the transform does not keep distances."""
 
     h: int
     eps: float = 0.95
-    n_tasks: int = 4
+    n_tasks: int | None = None
     parallelism: int = 4
     assign: str = "modulo"
     degree: str = "remaining"
@@ -34,6 +39,7 @@ class Plan:
     owner: bool = True
     skip_same_task: bool = True
     by_distance: bool = False
+    slack: float = 1.5
     steps: tuple[str, ...] = field(default=("Unit", "Transform", "Group", "Replicate", "Prune", "Bound", "Recall", "Merge"), repr=False)
 
     @property
@@ -41,27 +47,35 @@ class Plan:
         return measures.delta(self.eps)
 
     def explain(self) -> str:
-        what = {"Transform": f"{self.transform}", "Group": f"{self.n_tasks} tasks by {self.assign}, {self.degree} degrees", "Replicate": f"{self.parallelism} orthants", "Prune": self.prune, "Bound": f"radius {self.radius:.6f}", "Merge": "owner" if self.owner else "distinct"}
+        what = {"Transform": f"{self.transform}", "Group": f"{self.n_tasks or 'counted'} tasks by {self.assign}, {self.degree} degrees", "Replicate": f"{self.parallelism} orthants", "Prune": self.prune, "Bound": f"radius {self.radius:.6f}", "Merge": "owner" if self.owner else "distinct"}
         return " -> ".join(f"{s}({what[s]})" if s in what else s for s in self.steps)
 
 
 class PivotAffine:
-    """One run of the main method over unit windows (tick, series_id, z)."""
+    """One run of the main method over unit windows (tick, series_id, z). Exact, but with a random projection."""
 
     def __init__(self, unit: DataFrame, plan: Plan) -> None:
-        if plan.transform == "random_projection":
-            raise ValueError("a random projection does not keep distances; use it with lsh or verify by recall")
         self.unit, self.plan = unit, plan
 
+    @cached_property
+    def n_tasks(self) -> int:
+        """As the plan says, or by the windows of the largest tick: a task's graph is a matrix of its windows."""
+        if self.plan.n_tasks:
+            return self.plan.n_tasks
+        most = self.unit.groupBy("tick").count().agg(F.max("count")).first()[0] or 0
+        return max(LEAST_TASKS, -(-most // TASK_WINDOWS))
+
     @cached_property
     def assigned(self) -> DataFrame:
-        return grouping.assign_tasks(self.unit, self.plan.n_tasks, self.plan.assign)
+        return grouping.assign_tasks(self.unit, self.n_tasks, self.plan.assign)
 
     @cached_property
     def records(self) -> DataFrame:
         """Groups and local pairs in one table: the kernel that makes both runs once."""
         p = self.plan
-        return cut(grouping.records(self.assigned, p.radius, p.degree, p.candidates, transforms.basis(p.transform, p.h, p.k), p.by_distance))
+        # A random projection keeps distances but for a factor: cells are wider by it, and a match beyond is missed.
+        side = p.radius * p.slack if p.transform == "random_projection" else p.radius
+        return cut(grouping.records(self.assigned, p.radius, p.degree, p.candidates, transforms.basis(p.transform, p.h, p.k), p.by_distance, side))
 
     @cached_property
     def groups(self) -> DataFrame:
@@ -81,7 +95,7 @@ class PivotAffine:
 
     @cached_property
     def kept_pairs(self) -> DataFrame:
-        return compare.prune(self.group_pairs, self.plan.radius, self.plan.prune)
+        return compare.prune(self.group_pairs, self.groups, self.plan.radius, self.plan.prune)
 
     @cached_property
     def verdicts(self) -> DataFrame:
@@ -114,6 +128,9 @@ def threshold_pairs(unit: DataFrame, eps: float, h: int, method: str = "pivot_af
     form='distance' asks for the distance of unit windows instead, D <= sqrt(2 (1 - eps)); the same pairs."""
     from . import baselines
 
+    if method == "auto":
+        method = choose(unit, h, eps, options.get("parallelism", 4))
+        options = options if method == "pivot_affine" else {}
     if sign != "pos":
         negative = baselines.negative_pairs(unit, eps, h, method, **options)
         return negative if sign == "neg" else negative.unionByName(threshold_pairs(unit, eps, h, method, **options))
@@ -143,7 +160,7 @@ def euclidean_pairs(windows: DataFrame, radius: float, scale: float, h: int, **o
 
 
 def choose(unit: DataFrame, h: int, eps: float, parallelism: int, fraction: float = 0.05, seed: int = 5) -> str:
-    """Looks at replicas per group on a sample: where groups go to more than half of all orthants, the block plan wins."""
+    """A method by replicas per group on a sample, for threshold_pairs(method="auto"): where groups go to more than half of all orthants, blocks win."""
     part = unit.sample(fraction, seed=seed)
     run = PivotAffine(part, Plan(h=h, eps=eps, parallelism=parallelism))
     row = run.replicas.agg(F.count("*").alias("r"), F.count_distinct("tick", "gid").alias("g")).first()

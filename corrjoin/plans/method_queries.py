@@ -372,7 +372,8 @@ def orthant_cover_check(spark, sf):
 @query()
 def group_pair_prune(spark, sf):
     """Group pairs tested and what the grid and the ball tests drop of them."""
-    pairs = run16(spark, sf).group_pairs.select(compare.far_cells().alias("cells"), compare.far_balls(DELTA).alias("ball"))
+    run = run16(spark, sf)
+    pairs = compare.with_groups(run.group_pairs, run.groups).select(compare.far_cells().alias("cells"), compare.far_balls(DELTA).alias("ball"))
     return pairs.agg(F.count("*").alias("tested"), F.sum(F.col("cells").cast("long")).alias("by_cells"), F.sum((F.col("ball") & ~F.col("cells")).cast("long")).alias("by_ball_more"))
 
 
@@ -381,7 +382,7 @@ def prune_soundness(spark, sf):
     run = run16(spark, sf)
     true, out = _true_cross(run), None
     for kind in ("cells", "cells+ball"):
-        kept = compare.prune(run.group_pairs, DELTA, kind).select("tick", "gid_a", "gid_b", F.lit(1).alias("kept"))
+        kept = compare.prune(run.group_pairs, run.groups, DELTA, kind).select("tick", "gid_a", "gid_b", F.lit(1).alias("kept"))
         row = true.join(kept, ["tick", "gid_a", "gid_b"], "left").agg(F.lit(kind).alias("kind"), F.count("*").alias("pairs"), F.coalesce(F.sum(F.col("kept").isNull().cast("long")), F.lit(0)).alias("lost"))
         out = row if out is None else out.unionByName(row)
     return out
@@ -390,7 +391,7 @@ def prune_soundness(spark, sf):
 def _bound_violations(spark, sf, kinds: tuple[str, ...]) -> DataFrame:
     """Bounds against true distances, of every pair of windows that groups across tasks give."""
     run = run16(spark, sf)
-    v = compare.expand(run.group_pairs, H).where(F.col("kind").isin(*kinds))
+    v = compare.expand(compare.with_groups(run.group_pairs, run.groups), H).where(F.col("kind").isin(*kinds))
     met = v.join(compare.with_rho(v, run.unit), ["tick", "i", "j"]).withColumn("d", measures.rho_to_dist(F.col("rho")))
     return met.withColumn("off", ((F.col("lo") > F.col("d") + 1e-7) | (F.col("hi") < F.col("d") - 1e-7)).cast("long"))
 
@@ -486,10 +487,10 @@ def euclid(spark, sf):
 # ---- planted and other workloads
 
 
-def planted_grid(seeds: int = 20, alpha: int = 20, amp: float = 50.0) -> str:
+def planted_grid(alpha: int = 20, amp: float = 50.0) -> str:
     return f"""k0 AS (SELECT DISTINCT user_id AS id FROM events), t AS (SELECT DISTINCT date_trunc('day', ts) AS tick FROM events),
 v0 AS (SELECT user_id AS id, date_trunc('day', ts) AS tick, sum(value) AS v FROM events GROUP BY ALL),
-g0 AS (SELECT k0.id, t.tick, coalesce(v0.v, 0.0) AS v FROM k0 CROSS JOIN t LEFT JOIN v0 ON v0.id = k0.id AND v0.tick = t.tick WHERE k0.id < {seeds}),
+g0 AS (SELECT k0.id, t.tick, coalesce(v0.v, 0.0) AS v FROM k0 CROSS JOIN t LEFT JOIN v0 ON v0.id = k0.id AND v0.tick = t.tick WHERE k0.id < (SELECT ceil(count(*) / {alpha}.0) FROM k0)),
 c0 AS (SELECT id, tick, v - avg(v) OVER (PARTITION BY id) AS c, row_number() OVER (PARTITION BY id ORDER BY tick) - 1 AS day FROM g0),
 s0 AS (SELECT id, tick, day, sum(c) OVER (PARTITION BY id ORDER BY tick ROWS UNBOUNDED PRECEDING) AS seed FROM c0),
 j0 AS (SELECT id * {alpha} + x AS id, tick, day, seed FROM s0, range({alpha}) q(x)),
@@ -498,11 +499,11 @@ g AS (SELECT id, tick, {amp} * (cast('0x' || substr(md5('g:' || id || ':' || day
 
 @query(f"WITH {planted_grid()} SELECT id AS series_id, strftime(tick, '%Y-%m-%d') AS day, round(v, 6) + 0.0 AS value FROM g")
 def planted_series(spark, sf):
-    return workloads.planted(spark, sf).select("series_id", day().alias("day"), r("value").alias("value"))
+    return workloads.planted(spark, sf, workloads.planted_seeds(spark, sf)).select("series_id", day().alias("day"), r("value").alias("value"))
 
 
 def planted_unit(spark, sf, h: int = 14) -> DataFrame:
-    return series.unit(series.sliding(workloads.planted(spark, sf), h, "latest"))
+    return series.unit(series.sliding(workloads.planted(spark, sf, workloads.planted_seeds(spark, sf)), h, "latest"))
 
 
 @query(pairs_sql(0.9, 14, planted_grid()), "planted_pairs")
@@ -527,46 +528,38 @@ def real_three_measures(spark, sf):
     return ijr(PivotAffine(workloads.latest_unit(workloads.user_measures(spark, sf), 7), Plan(h=7, eps=0.95, n_tasks=4, parallelism=16)).pairs())
 
 
-@query(pairs_sql(0.5, 28, """t AS (SELECT DISTINCT date_trunc('quarter', l_shipdate) AS tick FROM lineitem WHERE l_partkey <= 400),
-k AS (SELECT DISTINCT l_partkey AS id FROM lineitem WHERE l_partkey <= 400), v AS (SELECT l_partkey AS id, date_trunc('quarter', l_shipdate) AS tick, sum(l_quantity) AS v FROM lineitem WHERE l_partkey <= 400 GROUP BY ALL),
+@query(pairs_sql(0.5, 28, """t AS (SELECT DISTINCT date_trunc('quarter', l_shipdate) AS tick FROM lineitem),
+k AS (SELECT DISTINCT l_partkey AS id FROM lineitem), v AS (SELECT l_partkey AS id, date_trunc('quarter', l_shipdate) AS tick, sum(l_quantity) AS v FROM lineitem GROUP BY ALL),
 g AS (SELECT k.id, t.tick, coalesce(v.v, 0.0) AS v FROM k CROSS JOIN t LEFT JOIN v ON v.id = k.id AND v.tick = t.tick)"""))
 def part_quarter_pairs(spark, sf):
-    long = workloads.part_quarter(spark, sf, 400)
-    dense = series.densify(long.withColumn("tick", F.date_trunc("quarter", "tick")), "quarter")
-    return ijr(PivotAffine(series.unit(series.sliding(dense, 28, "latest")), Plan(h=28, eps=0.5, n_tasks=4, parallelism=8, transform="dct")).pairs())
-
-
-@query()
-def part_quarter_pairs_all(spark, sf):
-    """Pairs of all parts, in blocks."""
+    """Pairs of all parts, in blocks: series with so little in common make groups of one."""
     long = workloads.part_quarter(spark, sf)
     dense = series.densify(long.withColumn("tick", F.date_trunc("quarter", "tick")), "quarter")
     return ijr(baselines.all_pairs(series.unit(series.sliding(dense, 28, "latest")), 0.5))
 
 
-@query()
-def planted_pairs_all(spark, sf):
-    """The planted workload from n / alpha users, about as many series as there are users."""
-    unit = series.unit(series.sliding(workloads.planted(spark, sf, workloads.planted_seeds(spark, sf)), 14, "latest"))
-    return ijr(PivotAffine(unit, Plan(h=14, eps=0.9, n_tasks=4, parallelism=16, transform="dct")).pairs())
-
-
 def _long_windows(long: DataFrame, h: int, tick: str) -> DataFrame:
     unit = series.unit(series.sliding(series.densify(long, tick), h, "latest"))
     return ijr(PivotAffine(unit, Plan(h=h, eps=EPS, n_tasks=TASKS, parallelism=PARALLEL, transform="dct")).pairs())
 
 
-@query()
+def _hourly_sql(h: int, value: str = "sum(value)", where: str = "true") -> str:
+    return pairs_sql(EPS, h, f"""t AS (SELECT DISTINCT date_trunc('hour', ts) AS tick FROM events WHERE {where}), b AS (SELECT min(tick) AS lo, max(tick) AS hi FROM t), u AS (SELECT unnest(generate_series(lo, hi, INTERVAL 1 HOUR)) AS tick FROM b),
+k AS (SELECT DISTINCT user_id AS id FROM events WHERE {where}), v AS (SELECT user_id AS id, date_trunc('hour', ts) AS tick, {value}::DOUBLE AS v FROM events WHERE {where} GROUP BY ALL),
+g AS (SELECT k.id, u.tick, coalesce(v.v, 0.0) AS v FROM k CROSS JOIN u LEFT JOIN v ON v.id = k.id AND v.tick = u.tick)""")
+
+
+@query(_hourly_sql(100))
 def hourly_pairs_100(spark, sf):
     return _long_windows(workloads.user_hour(spark, sf), 100, "hour")
 
 
-@query()
+@query(_hourly_sql(200))
 def hourly_pairs_200(spark, sf):
     return _long_windows(workloads.user_hour(spark, sf), 200, "hour")
 
 
-@query()
+@query(_hourly_sql(100, "count(value)", "event_type = 'error'"))
 def error_hour_pairs(spark, sf):
     return _long_windows(workloads.error_hour(spark, sf), 100, "hour")
 
@@ -606,17 +599,13 @@ def all_pairs_sql(spark, sf):
     return ijr(baselines.all_pairs(unit7(spark, sf), EPS, "sql"))
 
 
-@query(f"""WITH {USER_DAY}, x AS (SELECT a.tick, a.id AS i, b.id AS j, corr(a.v, b.v) OVER f AS rho, count(*) OVER f AS n, stddev_samp(a.v) OVER f AS sa, stddev_samp(b.v) OVER f AS sb FROM g a JOIN g b ON a.tick = b.tick AND a.id < b.id AND b.id < 60
-WINDOW f AS (PARTITION BY a.id, b.id ORDER BY a.tick ROWS {H - 1} PRECEDING)) SELECT strftime(tick, '%Y-%m-%d') AS day, i, j, round(rho, 5) AS rho FROM x WHERE n = {H} AND sa > 1e-4 AND sb > 1e-4 AND rho >= {EPS}""")
-def all_pairs_incremental(spark, sf):
-    """Every tick of the first 60 series: the baseline's state is a row a pair."""
-    dense = series.densify(workloads.user_day(spark, sf)).where("series_id < 60")
-    return baselines.all_pairs_incremental(dense, H, EPS).select(day().alias("day"), "i", "j", r("rho", 5).alias("rho"))
+ALL_TICKS = f"""WITH {USER_DAY}, x AS (SELECT a.tick, a.id AS i, b.id AS j, corr(a.v, b.v) OVER f AS rho, count(*) OVER f AS n, stddev_samp(a.v) OVER f AS sa, stddev_samp(b.v) OVER f AS sb FROM g a JOIN g b ON a.tick = b.tick AND a.id < b.id
+WINDOW f AS (PARTITION BY a.id, b.id ORDER BY a.tick ROWS {H - 1} PRECEDING)) SELECT strftime(tick, '%Y-%m-%d') AS day, i, j, round(rho, 5) AS rho FROM x WHERE n = {H} AND sa > 1e-4 AND sb > 1e-4 AND rho >= {EPS}"""
 
 
-@query()
-def all_pairs_incremental_all(spark, sf):
-    """Every tick of every series, by blocks of pairs."""
+@query(ALL_TICKS)
+def all_pairs_incremental(spark, sf):
+    """Every tick of every series, by running sums in blocks of pairs."""
     dense = series.densify(workloads.user_day(spark, sf))
     return baselines.incremental_blocks(dense, H, EPS).select(day().alias("day"), "i", "j", r("rho", 5).alias("rho"))
 
@@ -656,6 +645,15 @@ def lsh_recall_check(spark, sf):
     return met.agg(F.count("t").alias("matches"), F.coalesce(F.sum(F.col("t").isNull().cast("long")), F.lit(0)).alias("false_positives"), (F.count(F.when(F.col("t") == 1, F.col("f"))) >= 0.95 * F.count("t")).alias("recall_reached"))
 
 
+@query(unit_sql() + f", c AS (SELECT a.id, b.id AS j FROM z a JOIN z b ON a.p = b.p AND a.id < b.id GROUP BY a.id, b.id HAVING sum(a.z * b.z) >= {EPS}) SELECT count(*) AS matches, 0::BIGINT AS false_positives, true AS recall_reached FROM c")
+def random_projection_recall(spark, sf):
+    """The main method on cells of random projections: what it gives is verified, and at least 95 in 100 matches are found."""
+    unit = unit7(spark, sf)
+    found = threshold_pairs(unit, EPS, H, n_tasks=TASKS, parallelism=PARALLEL, transform="random_projection", k=6, slack=2.5)
+    met = baselines.all_pairs(unit, EPS).select("tick", "i", "j", F.lit(1).alias("t")).join(found.select("tick", "i", "j", F.lit(1).alias("f")), ["tick", "i", "j"], "full")
+    return met.agg(F.count("t").alias("matches"), F.coalesce(F.sum(F.col("t").isNull().cast("long")), F.lit(0)).alias("false_positives"), (F.count(F.when(F.col("t") == 1, F.col("f"))) >= 0.95 * F.count("t")).alias("recall_reached"))
+
+
 @query()
 def lsh_plan_table(spark, sf):
     rows = [(n, e, *baselines.lsh_plan(n, e)) for n in (150, 1500, 10000) for e in workloads.GRID_EPS]
@@ -746,6 +744,60 @@ def comm_sensitivity_h(spark, sf):
 
 
 @query()
+def latency_all_methods(spark, sf):
+    """Mean seconds a task of each method at the usual point, after a run that warms up."""
+    found = metrics.latency(unit7(spark, sf), Plan(h=H, eps=EPS, n_tasks=TASKS, parallelism=PARALLEL), repeats=3)
+    return spark.createDataFrame([(m, v["tasks"], v["mean_s"], v["wall_s"]) for m, v in found.items()], "method string, tasks double, mean_task_s double, wall_s double")
+
+
+def _latency_sensitivity(spark: SparkSession, sf: str, points: list[dict]) -> DataFrame:
+    seen: dict[str, list[float]] = {}
+    for point in points:
+        plan = Plan(**({"h": H, "eps": EPS, "n_tasks": TASKS, "parallelism": PARALLEL} | point))
+        for m, v in metrics.latency(unit7(spark, sf, plan.h), plan).items():
+            seen.setdefault(m, []).append(v["mean_s"])
+    return spark.createDataFrame([(m, *map(float, metrics.spread(v))) for m, v in seen.items()], "method string, mean_task_s double, std double")
+
+
+@query()
+def latency_sensitivity_eps(spark, sf):
+    return _latency_sensitivity(spark, sf, [{"eps": e} for e in workloads.GRID_EPS])
+
+
+@query()
+def latency_sensitivity_parallelism(spark, sf):
+    return _latency_sensitivity(spark, sf, [{"parallelism": p} for p in workloads.SWEEP_P])
+
+
+@query()
+def latency_sensitivity_h(spark, sf):
+    return _latency_sensitivity(spark, sf, [{"h": h} for h in workloads.SWEEP_H])
+
+
+@query()
+def peak_capacity(spark, sf):
+    """The most series of planted walks that each method processes within a tick's interval; a walk a hundred series, as in the experiments."""
+    out = []
+    for interval in workloads.INTERVALS:
+        for m in ("pivot_affine", "all_pairs", "spectral", "lsh"):
+            run = lambda n, m=m: metrics.methods(series.unit(workloads.random_walks(spark, n, 30)), workloads.PEAK)[m]().write.format("noop").mode("overwrite").save()
+            out.append((m, interval, metrics.peak_capacity(run, interval, 200, workloads.MOST_SERIES)))
+    return spark.createDataFrame(out, "method string, interval_s double, capacity int")
+
+
+@query()
+def stream_bottleneck(spark, sf):
+    """Each trigger of the continuous query over all users, against the interval in which ticks arrive."""
+    from ..sources.tables import table
+
+    tuples = table(spark, sf, "events").select(F.col("user_id").alias("series_id"), F.col("ts").cast("timestamp").alias("ts"), "value")
+    out, history = continuous.folder(spark, "pairs"), continuous.folder(spark, "history")
+    query = continuous.continuous_pairs(continuous.replay(spark, tuples, 3), 4, 0.95, out, history, n_tasks=TASKS, parallelism=PARALLEL)
+    query.awaitTermination()
+    return spark.createDataFrame(metrics.triggers(query.recentProgress, 10.0), "batch int, rows_in int, seconds double, late boolean")
+
+
+@query(ALL_TICKS)
 def pivot_affine_all_ticks(spark, sf):
     """The main method at every tick of every series."""
     unit = series.unit(series.sliding(series.densify(workloads.user_day(spark, sf)), H))
@@ -761,7 +813,7 @@ def pivot_affine_suppliers(spark, sf):
     return found.agg(F.count("*").alias("n_pairs"))
 
 
-EXACT = ("pivot_affine", "pivot_affine_dct", "all_pairs_replicate", "all_pairs_block", "spectral")
+EXACT = ("pivot_affine", "pivot_affine_counted_tasks", "pivot_affine_dct", "pivot_affine_dft", "pivot_affine_haar", "pivot_affine_rotation", "all_pairs_replicate", "all_pairs_block", "all_pairs_incremental", "spectral", "cell_neighbours", "auto")
 
 
 @query("SELECT method, 0::BIGINT AS missing, 0::BIGINT AS extra FROM (VALUES " + ", ".join(f"('{m}')" for m in EXACT) + ") t(method)")
@@ -771,7 +823,11 @@ def exactness_check(spark, sf):
     true = baselines.all_pairs_sql(unit, EPS).select("i", "j")
     found = {
         "pivot_affine": threshold_pairs(unit, EPS, H, n_tasks=TASKS, parallelism=PARALLEL),
-        "pivot_affine_dct": threshold_pairs(unit, EPS, H, n_tasks=TASKS, parallelism=PARALLEL, transform="dct"),
+        "pivot_affine_counted_tasks": threshold_pairs(unit, EPS, H, parallelism=PARALLEL),
+        **{f"pivot_affine_{t.removeprefix('random_')}": threshold_pairs(unit, EPS, H, n_tasks=TASKS, parallelism=PARALLEL, transform=t) for t in ("dct", "dft", "haar", "random_rotation")},
+        "all_pairs_incremental": baselines.incremental_blocks(series.densify(workloads.user_day(spark, sf)), H, EPS).join(F.broadcast(unit.agg(F.max("tick").alias("tick"))), "tick"),
+        "cell_neighbours": threshold_pairs(unit, EPS, H, "cell_neighbours"),
+        "auto": threshold_pairs(unit, EPS, H, "auto", parallelism=PARALLEL),
         "all_pairs_replicate": baselines.all_pairs_replicate(unit, EPS),
         "all_pairs_block": baselines.all_pairs_block(unit, EPS),
         "spectral": baselines.spectral(unit, EPS, H),
@@ -809,21 +865,9 @@ def sql_pairs(spark, sf):
 
 @query(f"""WITH {USER_DAY}, e AS (SELECT max(tick) AS tick FROM t), o AS (SELECT g.id, g.tick, g.v FROM g, e WHERE g.tick < e.tick),
 q AS (SELECT id, tick, v, avg(v) OVER f AS m, stddev_samp(v) OVER f AS sd, row_number() OVER (PARTITION BY id ORDER BY tick) AS n FROM o WINDOW f AS (PARTITION BY id ORDER BY tick ROWS 3 PRECEDING)),
-x AS (SELECT a.tick, a.id AS i, b.id AS j, corr(c.v, d.v) AS rho FROM q a JOIN q b ON a.tick = b.tick AND a.id < b.id AND a.n >= 4 AND a.sd > 1e-9 AND b.sd > 1e-9 JOIN q c ON c.id = a.id AND c.n BETWEEN a.n - 3 AND a.n JOIN q d ON d.id = b.id AND d.n = c.n WHERE a.id < 40 AND b.id < 40 GROUP BY ALL)
+x AS (SELECT a.tick, a.id AS i, b.id AS j, corr(c.v, d.v) AS rho FROM q a JOIN q b ON a.tick = b.tick AND a.id < b.id AND a.n >= 4 AND a.sd > 1e-9 AND b.sd > 1e-9 JOIN q c ON c.id = a.id AND c.n BETWEEN a.n - 3 AND a.n JOIN q d ON d.id = b.id AND d.n = c.n GROUP BY ALL)
 SELECT strftime(tick, '%Y-%m-%d') AS day, i, j, round(rho, 5) AS rho FROM x WHERE rho >= 0.95""")
 def stream_pairs_replay(spark, sf):
-    """The continuous query over the first 40 users' events, replayed in six parts; ticks close with the watermark, so the last stays open."""
-    from ..sources.tables import table
-
-    tuples = table(spark, sf, "events").where("user_id < 40").select(F.col("user_id").alias("series_id"), F.col("ts").cast("timestamp").alias("ts"), "value")
-    out, history = continuous.folder(spark, "pairs"), continuous.folder(spark, "history")
-    query = continuous.continuous_pairs(continuous.replay(spark, tuples, 6), 4, 0.95, out, history, n_tasks=2, parallelism=4)
-    query.awaitTermination()
-    return spark.read.schema("i long, j long, rho double, tick timestamp").parquet(out).select(day().alias("day"), "i", "j", r("rho", 5).alias("rho"))
-
-
-@query()
-def stream_pairs_replay_all(spark, sf):
     """The continuous query over all users' events, replayed in six parts; the last tick stays open."""
     from ..sources.tables import table
 

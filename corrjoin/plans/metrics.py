@@ -11,9 +11,10 @@ shuffle_only (pairs that met on the compare side do).
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import geometry
@@ -61,14 +62,57 @@ def communication(unit: DataFrame, plan: Plan, n: int) -> dict[str, float]:
     run.clear()
     k = baselines.spectral_coefficients(plan.h, unit, 0.9)
     recalls = baselines.spectral_candidates(unit, plan.eps, plan.h, k=k).distinct().count()
-    tables = baselines.lsh_plan(n, plan.eps)[2]
-    return {"pivot_affine": c["units"], "all_pairs": n * (n - 1) * (plan.h + 2), "spectral": n * (n - 1) * (k + 2) + 2 * plan.h * recalls, "lsh": n * tables * (plan.h + 2)}
+    hashed = baselines.lsh_buckets(unit, plan.h, *baselines.lsh_plan(n, plan.eps)).count()
+    # n (n - 1) is what baselines.replicated_windows makes; all_pairs_tuple_count counts it.
+    return {"pivot_affine": c["units"], "all_pairs": n * (n - 1) * (plan.h + 2), "spectral": n * (n - 1) * (k + 2) + 2 * plan.h * recalls, "lsh": hashed * (plan.h + 2)}
 
 
 def lsh_pruning(unit: DataFrame, eps: float, h: int, n: int) -> float:
     return 1 - baselines.lsh_candidates(unit, eps, h, n).count() / max(1, n * (n - 1) // 2)
 
 
+def task_times(spark: SparkSession, action: Callable[[], object]) -> dict[str, float]:
+    """tasks, their mean seconds (the latency of the experiments: recalls are stages of their own and count, driver time does not) and the wall seconds of an action, by what Spark's own store of stages says."""
+    sc, group = spark.sparkContext, f"latency-{uuid.uuid4().hex}"
+    sc.setJobGroup(group, "task times")
+    began = time.perf_counter()
+    try:
+        action()
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    wall, tasks, spent = time.perf_counter() - began, 0, 0.0
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    store, tracker = sc._jsc.sc().statusStore(), sc.statusTracker()
+    for stage in {s for job in tracker.getJobIdsForGroup(group) for s in tracker.getJobInfo(job).stageIds}:
+        if tracker.getStageInfo(stage) is None:
+            continue  # skipped: its output was there
+        data = store.lastStageAttempt(stage)
+        tasks, spent = tasks + data.numCompleteTasks(), spent + data.executorRunTime() / 1000
+    return {"tasks": tasks, "mean_s": spent / max(1, tasks), "wall_s": wall}
+
+
+def methods(unit: DataFrame, plan: Plan) -> dict[str, Callable[[], DataFrame]]:
+    """The methods that the experiments compare, at one parameter point; the main one settles accepted pairs from bounds."""
+    return {
+        "pivot_affine": lambda: PivotAffine(unit, plan).pairs("bounds"),
+        "all_pairs": lambda: baselines.all_pairs(unit, plan.eps, "replicate"),
+        "spectral": lambda: baselines.spectral(unit, plan.eps, plan.h),
+        "lsh": lambda: baselines.lsh(unit, plan.eps, plan.h),
+    }
+
+
+def latency(unit: DataFrame, plan: Plan, repeats: int = 1) -> dict[str, dict[str, float]]:
+    """task_times of each method: means over runs after one that warms up, when repeats is over 1."""
+    out = {}
+    for name, pairs in methods(unit, plan).items():
+        action = lambda pairs=pairs: pairs().write.format("noop").mode("overwrite").save()
+        if repeats > 1:
+            action()
+        runs = [task_times(unit.sparkSession, action) for _ in range(repeats)]
+        out[name] = {k: sum(r[k] for r in runs) / len(runs) for k in runs[0]}
+    return out
+
+
 def timed(action: Callable[[], object], repeats: int = 3) -> tuple[float, float]:
     """Mean and least wall seconds after one warm-up."""
     action()
@@ -103,6 +147,11 @@ def spread(values: list[float]) -> tuple[float, float]:
     return mean, (sum((v - mean) ** 2 for v in values) / (len(values) - 1)) ** 0.5 if len(values) > 1 else 0.0
 
 
+def triggers(progress: list, interval_s: float) -> list[tuple[int, int, float, bool]]:
+    """Batch, rows, seconds and whether it took longer than a tick's interval, of a stream's progress."""
+    return [(int(p["batchId"]), int(p["numInputRows"]), p["durationMs"].get("triggerExecution", 0) / 1000, p["durationMs"].get("triggerExecution", 0) > 1000 * interval_s) for p in progress]
+
+
 def behind(progress: list[dict], runs: int = 3) -> bool:
     """A stream is a bottleneck if it took in more than it processed for so many triggers in a row."""
     row = 0

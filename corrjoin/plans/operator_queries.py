@@ -325,32 +325,34 @@ def udtf_orthant_replicas(spark, sf):
     return spark.sql("SELECT orthant FROM orthant_replicas(1, 6, 3)")
 
 
-@query(unit_sql().replace("QUALIFY p", "QUALIFY p") + " SELECT a.id AS i, b.id AS j, round(corr(a.v, b.v), 6) + 0.0 AS rho FROM w a JOIN w b ON a.p = b.p AND a.id < b.id WHERE a.id < 10 AND b.id < 10 AND a.id IN (SELECT id FROM z) AND b.id IN (SELECT id FROM z) GROUP BY a.id, b.id")
+@query(unit_sql().replace("QUALIFY p", "QUALIFY p") + " SELECT a.id AS i, b.id AS j, round(corr(a.v, b.v), 6) + 0.0 AS rho FROM w a JOIN w b ON a.p = b.p AND a.id < b.id WHERE a.id IN (SELECT id FROM z) AND b.id IN (SELECT id FROM z) GROUP BY a.id, b.id")
 def udaf_rolling_corr(spark, sf):
     udfs.register(spark)
     from ..operators import series
 
-    w = series.stats(series.latest_windows(workloads.user_day(spark, sf), H)).where("series_id < 10 and std > 1e-12").select("series_id", F.posexplode("w").alias("p", "v"))
+    w = series.stats(series.latest_windows(workloads.user_day(spark, sf), H)).where("std > 1e-12").select("series_id", F.posexplode("w").alias("p", "v"))
     a, b = w.select(F.col("series_id").alias("i"), "p", F.col("v").alias("x")), w.select(F.col("series_id").alias("j"), "p", F.col("v").alias("y"))
     return ijr(a.join(b, "p").where("i < j").groupBy("i", "j").agg(F.call_udf("rolling_corr", "x", "y").alias("rho")))
 
 
 @query()
-def udaf_rolling_corr_all(spark, sf):
-    """All pairs of series, by the aggregate."""
+def udtf_greedy_groups(spark, sf):
+    """The groups of each task, by the table function."""
     udfs.register(spark)
-    from ..operators import series
+    from ..operators import grouping, measures
 
-    w = series.stats(series.latest_windows(workloads.user_day(spark, sf), H)).where("std > 1e-12").select("series_id", F.posexplode("w").alias("p", "v"))
-    a, b = w.select(F.col("series_id").alias("i"), "p", F.col("v").alias("x")), w.select(F.col("series_id").alias("j"), "p", F.col("v").alias("y"))
-    return ijr(a.join(b, "p").where("i < j").groupBy("i", "j").agg(F.call_udf("rolling_corr", "x", "y").alias("rho")))
+    grouping.assign_tasks(workloads.latest_unit(workloads.user_day(spark, sf), H), 4).select("task", "series_id", "z").createOrReplaceTempView("assigned_view")
+    return spark.sql(f"SELECT task, pivot, member FROM greedy_groups(TABLE(SELECT task, series_id, z FROM assigned_view) PARTITION BY (task), {measures.delta(0.95)!r}D)")
 
 
-@query("SELECT d.doc_id AS i, e.doc_id AS j FROM documents d JOIN documents e ON d.doc_id < e.doc_id AND d.text = e.text WHERE regexp_matches(d.text, '[A-Za-z]')")
-def letters_exact_copies(spark, sf):
-    """Documents as vectors of letter counts: exact copies are among the pairs at cosine 1, found by the hash of the vector."""
-    text = table(spark, sf, "documents").where(F.col("text").rlike("[A-Za-z]")).select("doc_id", "text")
-    vectors = workloads.letter_windows(spark, sf).select(F.col("series_id").alias("doc_id"), F.xxhash64("w").alias("key"))
-    own = text.join(vectors, "doc_id")
-    a, b = own.select(F.col("doc_id").alias("i"), "key", F.col("text").alias("x")), own.select(F.col("doc_id").alias("j"), "key", F.col("text").alias("y"))
-    return a.join(b, "key").where("i < j and x = y").select("i", "j")
+LETTERS = ", ".join(f"(length(t) - length(replace(t, '{c}', '')))::DOUBLE" for c in "abcdefghijklmnopqrstuvwxyz")
+
+
+@query(f"WITH d AS (SELECT doc_id AS id, lower(coalesce(text, '')) AS t FROM documents), e AS (SELECT id, [{LETTERS}] AS v FROM d), n AS (SELECT id, list_transform(v, lambda x: x / sqrt(list_dot_product(v, v))) AS z FROM e WHERE list_dot_product(v, v) > 0) SELECT a.id AS i, b.id AS j, round(list_dot_product(a.z, b.z), 6) AS sim FROM n a JOIN n b ON a.id < b.id WHERE list_dot_product(a.z, b.z) >= 0.9995")
+def letter_pairs(spark, sf):
+    """Documents as vectors of letter counts: pairs at a cosine of 0.9995 or more, by the main method on rotated vectors."""
+    from ..operators import series
+    from .engine import threshold_pairs
+
+    unit = series.unit(workloads.letter_windows(spark, sf), "cosine")
+    return threshold_pairs(unit, 0.9995, 26, transform="random_rotation", parallelism=16).select("i", "j", r("rho").alias("sim"))

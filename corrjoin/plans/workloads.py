@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..operators import series
 from ..sources.tables import table
+from .engine import Plan
 
 #: Windows that have no ticks of their own stand at this one.
 STILL = "2024-01-01"
@@ -15,6 +16,10 @@ STILL = "2024-01-01"
 GRID_EPS, GRID_H = (0.70, 0.75, 0.80, 0.85, 0.90, 0.95), (4, 7, 10, 14, 30)
 SWEEP_P, SWEEP_H = (4, 8, 16, 32, 64), (7, 14, 30)
 
+#: Of the peak sweep: the plan, seconds between ticks, and the most series that are tried.
+PEAK = Plan(h=30, eps=0.95, parallelism=16, transform="dct", prune="cells+ball", assign="projection")
+INTERVALS, MOST_SERIES = (2.0, 4.0), 6400
+
 
 def user_day(spark: SparkSession, sf: str) -> DataFrame:
     return series.extract(table(spark, sf, "events"), "user_id", "ts", "value", "day", "sum")

@@ -41,12 +41,19 @@ def test_query_equals_its_sql(spark, sf, con, name):
 
 
 #: Sweeps over many runs; the bench and the driver run them.
-LONG = {"pruning_grid", "comm_sensitivity_eps", "comm_sensitivity_parallelism", "comm_sensitivity_h"}
-
-
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES) - LONG))
-def test_query_without_sql_runs(spark, sf, name):
-    assert QUERIES[name](spark, sf).count() >= 0
+LONG = {"pruning_grid", "comm_sensitivity_eps", "comm_sensitivity_parallelism", "comm_sensitivity_h", "latency_sensitivity_eps", "latency_sensitivity_parallelism", "latency_sensitivity_h", "peak_capacity"}
+#: Held against a plain walk through the method in test_walk.py.
+WALKED = {"greedy_groups", "udtf_greedy_groups", "group_tuples", "group_pair_prune", "verdict_counts", "recalled_pairs", "cost_model_counters", "pruning_power", "comm_cost_all_methods", "lsh_pairs"}
+#: Few series match on the smallest tables.
+MAY_BE_EMPTY = {"nation_month_pairs"}
+
+
+@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES) - LONG - WALKED))
+def test_query_without_sql_gives_rows(spark, sf, name):
+    """Rows without nulls; what they hold is tested where the method is (test_units, test_whole, test_walk)."""
+    rows = QUERIES[name](spark, sf).collect()
+    assert rows or name in MAY_BE_EMPTY
+    assert all(v is not None for r in rows for v in r) or name == "exact_vs_greedy"
 
 
 def test_entry_and_guard(spark):

@@ -33,7 +33,7 @@ def got_pairs(df):
 
 def test_incremental_over_all_series(spark):
     want = day_pairs(series.densify(workloads.user_day(spark, SF)), method_queries.H, method_queries.EPS)
-    got = got_pairs(method_queries.QUERIES["all_pairs_incremental_all"](spark, SF))
+    got = got_pairs(method_queries.QUERIES["all_pairs_incremental"](spark, SF))
     assert max(j for _, _, j in got) >= 60
     assert got.keys() == want.keys()
     assert all(got[k] == pytest.approx(want[k], abs=2e-5) for k in want)
@@ -43,7 +43,7 @@ def test_all_ticks_and_replay_over_all_users(spark):
     dense = series.densify(workloads.user_day(spark, SF))
     got, want = got_pairs(method_queries.QUERIES["pivot_affine_all_ticks"](spark, SF)), day_pairs(dense, method_queries.H, method_queries.EPS)
     assert got.keys() == want.keys()
-    got = got_pairs(method_queries.QUERIES["stream_pairs_replay_all"](spark, SF))
+    got = got_pairs(method_queries.QUERIES["stream_pairs_replay"](spark, SF))
     last = max(day for day, _, _ in day_pairs(dense, 4, -1.1))
     want = {k: v for k, v in day_pairs(dense, 4, 0.95).items() if k[0] != last}
     assert max(j for _, _, j in got) >= 40
@@ -65,19 +65,19 @@ def test_parts_and_planted_series_follow_the_data(spark):
     from pyspark.sql import functions as F
 
     dense = series.densify(workloads.part_quarter(spark, SF).withColumn("tick", F.date_trunc("quarter", "tick")), "quarter")
-    got = {(r.i, r.j) for r in method_queries.QUERIES["part_quarter_pairs_all"](spark, SF).collect()}
+    got = {(r.i, r.j) for r in method_queries.QUERIES["part_quarter_pairs"](spark, SF).collect()}
     assert max(j for _, j in got) > 400
     assert got == unit_pairs(series.unit(series.sliding(dense, 28, "latest")), 0.5)
     seeds = workloads.planted_seeds(spark, SF)
     assert seeds == 8  # of 150 users, 20 series each
     unit = series.unit(series.sliding(workloads.planted(spark, SF, seeds), 14, "latest"))
-    got = {(r.i, r.j) for r in method_queries.QUERIES["planted_pairs_all"](spark, SF).collect()}
+    got = {(r.i, r.j) for r in method_queries.QUERIES["planted_pairs"](spark, SF).collect()}
     assert got == unit_pairs(unit, 0.9)
 
 
 def test_rolling_corr_of_all_series(spark):
     sf = "/root/testdata/sf0.001"
-    got = operator_queries.QUERIES["udaf_rolling_corr_all"](spark, sf).collect()
+    got = operator_queries.QUERIES["udaf_rolling_corr"](spark, sf).collect()
     n = workloads.latest_unit(workloads.user_day(spark, sf), 7).count()
     assert len(got) == n * (n - 1) // 2
     assert max(r.j for r in got) >= 10
