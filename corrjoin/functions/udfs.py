@@ -31,6 +31,17 @@ def pearson(x: pd.Series, y: pd.Series) -> pd.Series:
     return pd.Series([float(np.corrcoef(a, b)[0, 1]) for a, b in zip(x, y, strict=True)])
 
 
+def orthant_mask(z: pd.Series, dims: pd.Series) -> pd.Series:
+    """Bit d is set where entry d is not negative."""
+    return pd.Series([sum(1 << k for k, x in enumerate(v[:d]) if x >= 0) for v, d in zip(z, dims, strict=True)])
+
+
+def distance_bounds(a: pd.Series, ra: pd.Series, b: pd.Series, rb: pd.Series, pp: pd.Series) -> pd.DataFrame:
+    """lo, hi of the distance of two unit windows from slopes and residual norms of their fits on unit pivots of product pp."""
+    gap = np.sqrt(np.maximum(a * a + b * b - 2 * a * b * pp, 0))
+    return pd.DataFrame({"lo": np.maximum(np.maximum(gap - ra - rb, (ra - rb).abs() - gap), 0), "hi": gap + ra + rb})
+
+
 def rolling_corr(x: pd.Series, y: pd.Series) -> float:
     return float(x.corr(y))
 
@@ -74,6 +85,8 @@ class GreedyGroups:
 def register(spark: SparkSession) -> None:
     spark.udf.register("unit_window", F.pandas_udf(unit_window, "array<double>"))
     spark.udf.register("cell_vector", F.pandas_udf(cell_vector, "array<int>"))
+    spark.udf.register("orthant_mask", F.pandas_udf(orthant_mask, "int"))
+    spark.udf.register("distance_bounds", F.pandas_udf(distance_bounds, "lo double, hi double"))
     spark.udf.register("pearson_of", F.pandas_udf(pearson, "double"))
     spark.udf.register("rolling_corr", F.pandas_udf(rolling_corr, "double"))
     spark.udf.register("group_count", F.pandas_udf(group_count, "int"))

@@ -122,9 +122,10 @@ class PivotAffine:
         drop(self.__dict__.get("records"))
 
 
-def threshold_pairs(unit: DataFrame, eps: float, h: int, method: str = "pivot_affine", sign: str = "pos", form: str = "correlation", **options) -> DataFrame:
+def threshold_pairs(unit: DataFrame, eps: float, h: int, method: str = "pivot_affine", sign: str = "pos", form: str = "correlation", with_rho: str = "exact", **options) -> DataFrame:
     """tick, i, j, rho with i < j and rho >= eps (sign='pos'), rho <= -eps ('neg') or either ('both').
 
+    with_rho='bounds' spares the main method the windows of pairs that bounds accept: their rho is null, ids are the same.
     form='distance' asks for the distance of unit windows instead, D <= sqrt(2 (1 - eps)); the same pairs."""
     from . import baselines
 
@@ -135,7 +136,7 @@ def threshold_pairs(unit: DataFrame, eps: float, h: int, method: str = "pivot_af
         negative = baselines.negative_pairs(unit, eps, h, method, **options)
         return negative if sign == "neg" else negative.unionByName(threshold_pairs(unit, eps, h, method, **options))
     if method == "pivot_affine":
-        out = PivotAffine(unit, Plan(h=h, eps=eps, **options)).pairs()
+        out = PivotAffine(unit, Plan(h=h, eps=eps, **options)).pairs(with_rho)
     else:
         out = {"all_pairs": baselines.all_pairs, "spectral": baselines.spectral, "lsh": baselines.lsh, "cell_neighbours": baselines.cell_neighbours}[method](unit, eps, h=h, **options)
     if form == "distance":

@@ -159,6 +159,11 @@ def pairs_negative(spark, sf):
 DELTA = measures.delta(EPS)
 
 
+@query(f"SELECT * FROM ({pairs_sql(0.8)}) UNION ALL SELECT * FROM ({pairs_sql().replace('>= 0.95', '<= -0.8')})")
+def pairs_either_sign(spark, sf):
+    return ijr(threshold_pairs(unit7(spark, sf), 0.8, H, sign="both", n_tasks=TASKS, parallelism=PARALLEL))
+
+
 @query(unit_sql() + f" SELECT id AS series_id, p AS pos, floor(z / {DELTA!r})::BIGINT AS cell FROM z")
 def cells(spark, sf):
     return _positions(unit7(spark, sf).withColumn("cell", geometry.cell("z", DELTA)), "cell")
@@ -564,6 +569,18 @@ def error_hour_pairs(spark, sf):
     return _long_windows(workloads.error_hour(spark, sf), 100, "hour")
 
 
+def _planted_hours() -> str:
+    grid = planted_grid(amp=5.0).replace("'day', ts", "'hour', ts").replace("t AS (SELECT DISTINCT date_trunc('hour', ts) AS tick FROM events)", "t AS (SELECT unnest(generate_series(lo, hi, INTERVAL 1 HOUR)) AS tick FROM (SELECT min(date_trunc('hour', ts)) AS lo, max(date_trunc('hour', ts)) AS hi FROM events))")
+    return pairs_sql(0.95, 100, grid)
+
+
+@query(_planted_hours())
+def planted_hourly_pairs(spark, sf):
+    """The experiments' basic setup, windows of 100 ticks and a threshold of 0.95, on planted series of hours: many alike."""
+    unit = series.unit(series.sliding(workloads.planted(spark, sf, workloads.planted_seeds(spark, sf), amp=5.0, tick="hour"), 100, "latest"))
+    return ijr(PivotAffine(unit, Plan(h=100, eps=0.95, parallelism=4, transform="dct", assign="projection")).pairs())
+
+
 @query()
 def nation_month_pairs(spark, sf):
     return _long_windows(workloads.nation_month(spark, sf), 12, "month")
@@ -890,6 +907,13 @@ def stream_sliding(spark, sf):
     return out.select(F.date_format(F.col("start"), "yyyy-MM-dd").alias("day"), "event_type", "n")
 
 
+@query("WITH d AS (SELECT date_trunc('day', ts) AS d, event_type, count(*) AS n FROM events GROUP BY ALL) SELECT strftime(d - to_days(k::INT), '%Y-%m-%d') AS day, event_type, sum(n)::BIGINT AS n FROM d, range(7) q(k) GROUP BY d - to_days(k::INT), event_type HAVING d - to_days(k::INT) + INTERVAL 7 DAY <= (SELECT max(ts) FROM events)")
+def stream_chained(spark, sf):
+    """Days summed into sliding weeks, one stateful step after the other; weeks that the watermark has passed."""
+    out = continuous.run_to_table(continuous.weeks_of_days(continuous.events_stream(spark, sf)), "append")
+    return out.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "n")
+
+
 @query("WITH a AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w >= INTERVAL 6 HOUR OR lag(ts) OVER w IS NULL THEN 1 ELSE 0 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), b AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts, new) AS s FROM a) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M') AS start, count(*) AS n FROM b GROUP BY user_id, s")
 def stream_session(spark, sf):
     out = continuous.run_to_table(continuous.sessions(continuous.events_stream(spark, sf)), "complete")

@@ -11,7 +11,7 @@ from ..functions import udfs
 from ..sources.snapshot import shared_folder
 from ..sources.tables import SCHEMAS, round_trip, table
 from . import baselines, workloads
-from .method_queries import H, ijr, pairs_sql, r, unit7, unit_sql
+from .method_queries import DIMS, H, ORTHANT, ijr, pairs_sql, r, unit7, unit_sql
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -313,6 +313,46 @@ def udf_unit_window(spark, sf):
     return spark.sql("SELECT series_id, CAST(pos + 1 AS BIGINT) AS pos, round(x, 6) + 0D AS z FROM (SELECT series_id, posexplode(unit_window(w)) AS (pos, x) FROM windows_view)")
 
 
+@query(unit_sql() + " SELECT id AS series_id, p AS pos, floor(z / 0.31622776601683805)::BIGINT AS cell FROM z")
+def udf_cell_vector(spark, sf):
+    udfs.register(spark)
+    workloads.latest_unit(workloads.user_day(spark, sf), H).createOrReplaceTempView("unit_view")
+    return spark.sql("SELECT series_id, CAST(pos + 1 AS BIGINT) AS pos, CAST(c AS BIGINT) AS cell FROM (SELECT series_id, posexplode(cell_vector(z, 0.31622776601683805D)) AS (pos, c) FROM unit_view)")
+
+
+@query(pairs_sql())
+def udf_pearson(spark, sf):
+    """The correlation as a function on two windows; pairs of one sign in their first entry or not, so by the plain join."""
+    udfs.register(spark)
+    from ..operators import series
+
+    series.stats(series.latest_windows(workloads.user_day(spark, sf), H)).where("std > 1e-9").createOrReplaceTempView("varied_view")
+    return ijr(spark.sql("SELECT * FROM (SELECT a.series_id AS i, b.series_id AS j, pearson_of(a.w, b.w) AS rho FROM varied_view a JOIN varied_view b ON a.tick = b.tick AND a.series_id < b.series_id) WHERE rho >= 0.95"))
+
+
+@query(unit_sql() + f", {ORTHANT} SELECT id AS series_id, own AS orthant FROM o")
+def udf_orthant_mask(spark, sf):
+    udfs.register(spark)
+    workloads.latest_unit(workloads.user_day(spark, sf), H).createOrReplaceTempView("unit_view")
+    return spark.sql(f"SELECT series_id, orthant_mask(z, {DIMS}) AS orthant FROM unit_view")
+
+
+@query("SELECT 0::BIGINT AS violations, true AS tight")
+def udf_bounds(spark, sf):
+    """Bounds of every pair of windows of two tasks from their fits on their tasks' first windows, as a function: none is off, and those of two first windows are the distance."""
+    udfs.register(spark)
+    from ..operators import grouping, series
+
+    assigned = grouping.assign_tasks(workloads.latest_unit(workloads.user_day(spark, sf), H), 2)
+    pivots = assigned.groupBy("task").agg(F.min_by("z", "series_id").alias("pivot"))
+    fitted = assigned.join(F.broadcast(pivots), "task").withColumn("slope", F.aggregate(F.zip_with("z", "pivot", lambda x, y: x * y), F.lit(0.0), lambda s, v: s + v))
+    fitted.withColumn("resid", F.sqrt(F.greatest(F.lit(0.0), 1 - F.col("slope") * F.col("slope")))).createOrReplaceTempView("fitted_view")
+    met = spark.sql("SELECT a.z AS x, b.z AS y, a.pivot = a.z AND b.pivot = b.z AS firsts, distance_bounds(a.slope, a.resid, b.slope, b.resid, aggregate(zip_with(a.pivot, b.pivot, (p, q) -> p * q), 0D, (s, v) -> s + v)) AS bounds FROM fitted_view a JOIN fitted_view b ON a.task = 0 AND b.task = 1")
+    d = F.sqrt(F.aggregate(F.zip_with("x", "y", lambda p, q: (p - q) * (p - q)), F.lit(0.0), lambda s, v: s + v))
+    off = (F.col("bounds.lo") > d + 1e-7) | (F.col("bounds.hi") < d - 1e-7)
+    return met.agg(F.coalesce(F.sum(off.cast("long")), F.lit(0)).alias("violations"), F.bool_and(~F.col("firsts") | (F.col("bounds.hi") - F.col("bounds.lo") < 1e-6)).alias("tight"))
+
+
 @query("SELECT a.x::INT AS a, b.x::INT AS b FROM range(-1, 2) a(x), range(-1, 2) b(x)")
 def udtf_neighbour_cells(spark, sf):
     udfs.register(spark)

@@ -75,10 +75,11 @@ def planted_seeds(spark: SparkSession, sf: str, alpha: int = 20) -> int:
     return max(1, -(-table(spark, sf, "events").select("user_id").distinct().count() // alpha))
 
 
-def planted(spark: SparkSession, sf: str, seeds: int = 20, alpha: int = 20, amp: float = 50.0) -> DataFrame:
-    """Random walks from the data and noisy copies of them: seeds are running totals of mean-centred daily values of
+def planted(spark: SparkSession, sf: str, seeds: int = 20, alpha: int = 20, amp: float = 50.0, tick: str = "day") -> DataFrame:
+    """Random walks from the data and noisy copies of them: seeds are running totals of mean-centred values of a tick of
     the first users; each gives alpha series, noise times amp plus the walk times a factor of the series' own."""
-    daily = series.densify(user_day(spark, sf), "day").where(F.col("series_id") < seeds)  # ticks come from all users
+    sums = series.extract(table(spark, sf, "events"), "user_id", "ts", "value", tick, "sum")
+    daily = series.densify(sums, tick).where(F.col("series_id") < seeds)  # ticks come from all users
     whole = Window.partitionBy("series_id")
     walk = Window.partitionBy("series_id").orderBy("tick").rowsBetween(Window.unboundedPreceding, 0)
     seed = daily.withColumn("c", F.col("value") - F.avg("value").over(whole)).withColumn("seed", F.sum("c").over(walk)).withColumn("day", F.row_number().over(Window.partitionBy("series_id").orderBy("tick")) - 1)

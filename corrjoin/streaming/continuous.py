@@ -88,6 +88,13 @@ def sessions(stream: DataFrame, gap: str = "6 hours") -> DataFrame:
     return stream.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), "n")
 
 
+def weeks_of_days(stream: DataFrame, late: str = "0 seconds", width: str = "7 days", step: str = "1 day") -> DataFrame:
+    """Counts of sliding windows over counts of tumbling ones: the sliding step keeps a row a day, not a row an event and window."""
+    days = stream.withWatermark("ts", late).groupBy(F.window("ts", step).alias("d"), "event_type").agg(F.count("*").alias("n"))
+    weeks = days.groupBy(F.window(F.window_time("d"), width, step).alias("w"), "event_type").agg(F.sum("n").alias("n"))
+    return weeks.select(F.col("w.start").alias("start"), "event_type", "n")
+
+
 def once_each(stream: DataFrame, late: str = "1 day") -> DataFrame:
     """Tuples without repeats that come within the watermark."""
     return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
