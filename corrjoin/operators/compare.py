@@ -7,6 +7,8 @@ one formula on these numbers and the product of the two pivots.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -33,9 +35,17 @@ def prefixed(df: DataFrame, side: str, keep: tuple[str, ...] = ("tick", "orthant
 
 
 def group_pairs(replicated: DataFrame, skip_same_task: bool = True, owner: bool = True) -> DataFrame:
-    """Pairs of groups in one orthant, by their cells alone; with owner, each pair only in the lowest orthant that both are in."""
+    """Pairs of groups in one orthant, by their cells alone; with owner, each pair only in the lowest orthant that both are in.
+
+    The lowest orthant holds most pairs, so an orthant is a square of blocks: a group stands in one row of it as the
+    first of a pair and in one column as the second, with as many narrow copies as the square has sides."""
+    side = math.isqrt(max(1, replicated.sparkSession.sparkContext.defaultParallelism) - 1) + 1
     narrow = replicated.select("tick", "orthant", "gid", "task", "own", "mask", "cell")
-    pairs = prefixed(narrow, "a").join(prefixed(narrow, "b"), ["tick", "orthant"]).where("gid_a < gid_b")
+    at, each = F.pmod(F.xxhash64("gid"), F.lit(side)).cast("int"), F.explode(F.sequence(F.lit(0), F.lit(side - 1)))
+    on = ["tick", "orthant", "row", "column"]
+    first = prefixed(narrow.withColumn("row", at).withColumn("column", each), "a", tuple(on)).repartition(2 * side * side, *on)
+    second = prefixed(narrow.withColumn("column", at).withColumn("row", each), "b", tuple(on))
+    pairs = first.join(second, on).where("gid_a < gid_b").drop("row", "column")
     if skip_same_task:
         pairs = pairs.where("task_a <> task_b")
     if owner:

@@ -55,7 +55,12 @@ class PivotAffine:
     """One run of the main method over unit windows (tick, series_id, z). Exact, but with a random projection."""
 
     def __init__(self, unit: DataFrame, plan: Plan) -> None:
-        self.unit, self.plan = unit, plan
+        self.source, self.plan = unit, plan
+
+    @cached_property
+    def unit(self) -> DataFrame:
+        """The windows, written once: grouping and recall both read them, and while they are few recall needs no shuffle."""
+        return cut(self.source)
 
     @cached_property
     def n_tasks(self) -> int:
@@ -119,7 +124,7 @@ class PivotAffine:
         return found if self.plan.owner else found.dropDuplicates(["tick", "i", "j"])
 
     def clear(self) -> None:
-        drop(self.__dict__.get("records"))
+        drop(self.__dict__.get("records"), self.__dict__.get("unit"))
 
 
 def threshold_pairs(unit: DataFrame, eps: float, h: int, method: str = "pivot_affine", sign: str = "pos", form: str = "correlation", with_rho: str = "exact", **options) -> DataFrame:
