@@ -15,7 +15,8 @@ Instead the classes in such buckets are met by their rare shingles. With shingle
 classes that hold them, rarest first, two linked sets share one among the first n / 7 + 1 of the smaller set and the
 first n / 4 + 1 of the larger, for otherwise too few are left to share; shingles that one class alone holds take the
 first places and meet nothing. So documents of one template, whose own words are the rare ones, do not meet at all.
-What meets, in different components and with enough left to share, is confirmed on full sets as before.
+Shingles with the same holders, as those of a passage, count as one. What meets, in different components and with
+enough left to share, is confirmed on full sets as before.
 
 Full sets are compared in ranges of the hash of some RANGE shingles, so a row is short however long a document is.
 
@@ -241,6 +242,8 @@ def side(df: DataFrame, name: str, keep: tuple[str, ...] = ()) -> DataFrame:
     return df.select(*[F.col(c).alias(name if c == "id" else c if c in keep else f"{c}_{name}") for c in df.columns])
 
 
+#: Two hashes of a set of classes.
+SAME = ("these", "those")
 #: A pair of classes: the representatives, their sets' hashes and sizes.
 PAIR = ["a", "mark_a", "n_a", "b", "mark_b", "n_b"]
 
@@ -287,12 +290,17 @@ def missed(mates: DataFrame, found: DataFrame, docs: DataFrame, classes: DataFra
     placed = lists.withColumn("reach", (F.floor(F.col("n") * (100 - SHARE) / 100) + 1 - F.col("alone")).cast("int")).where("reach > 0")
     placed = placed.select("id", "mark", "n", "component", "alone", F.posexplode(F.slice("common", F.lit(1), F.col("reach"))).alias("k", "at"))
     early = cut(placed.select("id", "mark", "n", "component", (F.col("alone") + F.col("k") + 1).alias("place"), F.col("at.shingle").alias("shingle")))
-    x = side(early.where(F.col("place") <= F.floor(F.col("n") * (100 - SHARE) / (100 + SHARE)) + 1), "a", ("shingle",))
-    met = x.join(side(early, "b", ("shingle",)), "shingle").where("component_a <> component_b and (n_a < n_b or n_a = n_b and a < b)")
+    # The shingles of a passage that several classes share have the same holders: such holders meet once, at their first.
+    holder = [F.bit_xor(F.xxhash64("id", "mark", F.lit(k))).alias(c) for k, c in enumerate(SAME)]
+    holders = early.groupBy("shingle").agg(*holder, F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high")
+    own_first = early.join(holders.select("shingle", *SAME), "shingle").groupBy("id", "mark", "n", "component", *SAME).agg(F.min("place").alias("place"))
+    runs = cut(own_first)
+    x = side(runs.where(F.col("place") <= F.floor(F.col("n") * (100 - SHARE) / (100 + SHARE)) + 1), "a", SAME)
+    met = x.join(side(runs, "b", SAME), list(SAME)).where("component_a <> component_b and (n_a < n_b or n_a = n_b and a < b)")
     left = F.least(F.col("n_a") - F.col("place_a"), F.col("n_b") - F.col("place_b")) + 1
     enough = left * (100 + SHARE) >= (F.col("n_a") + F.col("n_b")) * SHARE
     pairs = cut(met.where(may_link(F.col("n_a"), F.col("n_b")) & enough).select(*PAIR).distinct())
-    drop(own, shingles, early)
+    drop(own, shingles, early, runs)
     return None if pairs.isEmpty() else pairs
 
 
