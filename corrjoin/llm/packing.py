@@ -4,10 +4,11 @@ A document's ids, ended by the id END, are first cut into full windows; what rem
 window, is packed with other remainders: longest first, each into the open window with the least room that still
 holds it. A segment tree over the room left (a power of two of leaves) finds that window in log steps.
 
-Each task packs what its split of the input holds, a block of remainders at a time, so nothing is shuffled and
+Each task packs what its split of the input holds, a block of remainders at a time, so texts are not shuffled and
 memory does not depend on the input. Blocks end with windows that have room; they are taken as pieces again with
 the next block, and at the split's end the emptiest windows are cut into the gaps of the others, which leaves
-one window with padding a task. Sequence ids are the task's number and a counter.
+one window with padding a task. These last windows, which alone keep their ids, are packed again, those of MERGED
+tasks together, so that small splits cost no padding either. Sequence ids are the task's number and a counter.
 
 Defined results: a null or empty text is the single id END; repeated rows are packed each; no documents give no
 rows. Other columns are not read.
@@ -25,14 +26,20 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import cut
 from .tokens import Encoder
 
 #: Ids in a sequence, and the id that ends each document.
 WINDOW, END = 2048, 1
 #: Remainders that are packed together.
 BLOCK = 16_384
+#: Tasks whose last windows are packed together: some megabytes of ids.
+MERGED = 1024
+#: Bits of a sequence id below the task's number; the highest of them marks what was packed again.
+COUNTER = 40
 
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
+OPEN = f"{SCHEMA}, ids binary"
 
 
 class Rooms:
@@ -149,34 +156,55 @@ def pack_stream(texts: Iterator[tuple[object, str]], window: int = WINDOW, block
     yield from fill_gaps([[held[i] for i in w] for w in best_fit([len(p.ids) for p in held], window)], window)
 
 
+def rows_of(pieces: list[Piece], sequence: int) -> Iterator[tuple]:
+    offset = 0
+    for p in pieces:
+        yield p.doc, p.start, len(p.ids), zlib.crc32(p.ids.tobytes()), p.total, sequence, offset
+        offset += len(p.ids)
+
+
 def pack_batches(window: int, block: int, end: int):
+    """Pieces of a task's split; those of windows with room keep their ids."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def texts():
             for batch in batches:
                 for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                     yield doc, text.as_py() or ""
 
-        base, rows, n = TaskContext.get().partitionId() << 40, [], 0
-        for pieces in pack_stream(texts(), window, block, end):
-            offset = 0
-            for p in pieces:
-                rows.append((p.doc, p.start, len(p.ids), zlib.crc32(p.ids.tobytes()), p.total, base + n, offset))
-                offset += len(p.ids)
-            n += 1
+        base, rows = TaskContext.get().partitionId() << COUNTER, []
+        for n, pieces in enumerate(pack_stream(texts(), window, block, end)):
+            full = sum(len(p.ids) for p in pieces) == window
+            rows += [(*row, None if full else p.ids.tobytes()) for row, p in zip(rows_of(pieces, base + n), pieces, strict=True)]
             if len(rows) >= 8192:
-                yield as_batch(rows)
+                yield as_batch(rows, OPEN)
                 rows = []
         if rows:
-            yield as_batch(rows)
+            yield as_batch(rows, OPEN)
+
+    return run
+
+
+def pack_open(window: int):
+    """Packs the pieces of some tasks' windows with room again."""
+    def run(table: pa.Table) -> pa.Table:
+        rows = table.sort_by([("sequence_id", "ascending"), ("offset", "ascending")]).to_pylist()
+        held = [Piece(r["doc_id"], r["start"], np.frombuffer(r["ids"], "<u4"), r["doc_tokens"]) for r in rows]
+        first = rows[0]["sequence_id"] >> COUNTER << COUNTER | 1 << COUNTER - 1
+        windows = fill_gaps([[held[i] for i in w] for w in best_fit([len(p.ids) for p in held], window)], window)
+        return pa.Table.from_batches([as_batch([row for k, pieces in enumerate(windows) for row in rows_of(pieces, first + k)], SCHEMA)])
 
     return run
 
 
-def as_batch(rows: list[tuple]) -> pa.RecordBatch:
-    names = [x.split()[0] for x in SCHEMA.split(", ")]
-    return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], names=names)
+def as_batch(rows: list[tuple], schema: str) -> pa.RecordBatch:
+    fields = [x.split() for x in schema.split(", ")]
+    kinds = [pa.binary() if kind == "binary" else pa.int64() for _, kind in fields]
+    return pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(zip(*rows, strict=True), kinds, strict=True)], names=[name for name, _ in fields])
 
 
 def pack(docs: DataFrame, window: int = WINDOW, block: int = BLOCK, end: int = END) -> DataFrame:
     """One row a piece, as SCHEMA."""
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(pack_batches(window, block, end), SCHEMA)
+    packed = cut(docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(pack_batches(window, block, end), OPEN))
+    tasks = F.floor(F.shiftright("sequence_id", COUNTER) / MERGED)
+    again = packed.where("ids is not null").groupBy(tasks).applyInArrow(pack_open(window), SCHEMA)
+    return packed.where("ids is null").drop("ids").unionByName(again)

@@ -404,10 +404,19 @@ def check_pieces(rows, texts, window=packing.WINDOW):
 
 def test_packing_is_whole_and_tight(spark, sf):
     padding, n = check_pieces(queries.op7_packing(spark, sf).collect(), dict(real(spark, sf)))
-    assert padding < 4 * packing.WINDOW
+    assert padding < packing.WINDOW
     assert n > 20
 
 
+def test_packing_of_many_small_splits(spark, sf, monkeypatch):
+    """Last windows of tasks meet: at most one window with room for each group of tasks."""
+    docs, texts = table(spark, sf, "documents").repartition(37, "doc_id"), dict(real(spark, sf))
+    assert check_pieces(packing.pack(docs).collect(), texts)[0] < packing.WINDOW
+    monkeypatch.setattr(packing, "MERGED", 8)
+    assert check_pieces(packing.pack(docs).collect(), texts)[0] < 5 * packing.WINDOW
+    assert check_pieces(packing.pack(docs, window=64).collect(), texts, 64)[0] < 5 * 64
+
+
 def test_packing_in_small_blocks(spark):
     rng = np.random.default_rng(7)
     texts = [" ".join(["ab"] * int(k)) for k in rng.integers(0, 90, 400)]
