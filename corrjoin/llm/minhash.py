@@ -15,8 +15,11 @@ Instead the classes in such buckets are met by their rare shingles. With shingle
 classes that hold them, rarest first, two linked sets share one among the first n / 7 + 1 of the smaller set and the
 first n / 4 + 1 of the larger, for otherwise too few are left to share; shingles that one class alone holds take the
 first places and meet nothing. So documents of one template, whose own words are the rare ones, do not meet at all.
-Shingles with the same holders, as those of a passage, count as one. What meets, in different components and with
-enough left to share, is confirmed on full sets as before.
+Shingles with the same holders, as those of a passage, count as one. Holders first meet as stars, CENTRES times: the
+centre is the one with the fewest shingles before the shared ones, of those that no centre is tied with yet, so of a
+group of edited copies most become one component by as many pairs as there are classes, whichever copies the first
+centres were. What still meets in different components after that, with enough left to share, is confirmed on full sets too; a pair that meets at several holders, as copies do whose
+common shingles each miss in a few, is taken at the first: each class knows the LAST holders before.
 
 Full sets are compared in ranges of the hash of some RANGE shingles, so a row is short however long a document is.
 
@@ -29,10 +32,11 @@ no documents give no rows.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import BROADCAST_ROWS, cut, drop, mix64, slices, utf8
@@ -44,6 +48,10 @@ ROWS = BINS // BANDS
 SHARE = 75
 #: Of BINS; a pair at similarity 0.75 agrees in fewer with a chance below one in a million.
 LEAST_ALIKE = 70
+#: Rounds in which holders of the same rare shingles meet as stars before they meet as pairs.
+CENTRES = 3
+#: Earlier holders that a class brings along; a pair that shares one has met there already.
+LAST = 32
 #: Shingles of a set, about, that a row holds where full sets are compared.
 RANGE = 512
 #: Bytes of one long text whose words are hashed at a time.
@@ -274,8 +282,36 @@ def first_edges(mates: DataFrame, classes: DataFrame) -> DataFrame:
     return met.where(may_link(F.col("n_a"), F.col("n_b")) & alike("alike_a", "alike_b")).select(*PAIR).distinct()
 
 
+def enough() -> Column:
+    """Whether a pair has enough left to share from the places on where it meets."""
+    left = F.least(F.col("n_a") - F.col("place_a"), F.col("n_b") - F.col("place_b")) + 1
+    return may_link(F.col("n_a"), F.col("n_b")) & (left * (100 + SHARE) >= (F.col("n_a") + F.col("n_b")) * SHARE)
+
+
+def stars_of_holders(runs: DataFrame, docs: DataFrame) -> tuple[DataFrame, list[DataFrame]]:
+    """runs (id, mark, n, component, place, before, SAME) with the components that links to centres give, and these links."""
+    runs, links = runs.withColumn("met", F.lit(False)), []
+    for _ in range(CENTRES):
+        least = runs.groupBy(*SAME).agg(F.min(F.struct("met", "place", "id", "mark", "n", "component")).alias("c"))
+        centres = cut(least.where("not c.met").select(*SAME, "c.place", "c.id", "c.mark", "c.n", "c.component"))
+        met = side(centres, "a", SAME).join(side(runs, "b", SAME), list(SAME)).where("component_a <> component_b")
+        pairs = cut(met.where(enough()).select(*PAIR, "component_a", "component_b").distinct())
+        if pairs.isEmpty():
+            drop(centres, pairs)
+            break
+        links.append(confirm(pairs.select(*PAIR).distinct(), docs))
+        ties = links[-1].join(pairs, ["a", "b"]).select(F.col("component_a").alias("a"), F.col("component_b").alias("b"))
+        merged = cut(components(ties).select(F.col("id").alias("component"), F.col("component").alias("to")))
+        placed, at = (x.join(merged, "component", "left").withColumn("component", F.coalesce("to", "component")).drop("to") for x in (runs, centres))
+        at = at.select(*SAME, F.col("component").alias("centre"))
+        step = cut(placed.join(at, list(SAME), "left").withColumn("met", F.col("met") | F.coalesce(F.col("component") == F.col("centre"), F.lit(False))).drop("centre"))
+        drop(runs, centres, pairs, merged)
+        runs = step
+    return runs, links
+
+
 def missed(mates: DataFrame, found: DataFrame, docs: DataFrame, classes: DataFrame) -> DataFrame | None:
-    """PAIRs of different components that may be linked, of all classes in buckets of several components; None if there are none."""
+    """a, b of links between different components, of all classes in buckets of several components; None if no two of them meet."""
     placed = mates.select("bucket", "id").join(found, "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("component"))
     mixed = placed.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("bucket")
     own = cut(placed.join(mixed, "bucket", "left_semi").groupBy("id").agg(F.min("component").alias("component")))
@@ -294,14 +330,17 @@ def missed(mates: DataFrame, found: DataFrame, docs: DataFrame, classes: DataFra
     holder = [F.bit_xor(F.xxhash64("id", "mark", F.lit(k))).alias(c) for k, c in enumerate(SAME)]
     holders = early.groupBy("shingle").agg(*holder, F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high")
     own_first = early.join(holders.select("shingle", *SAME), "shingle").groupBy("id", "mark", "n", "component", *SAME).agg(F.min("place").alias("place"))
-    runs = cut(own_first)
+    # Places are in one order for all classes, so the first common holders of a pair are the first for both of it.
+    before = Window.partitionBy("id", "mark").orderBy("place", *SAME).rowsBetween(-LAST, -1)
+    holds = cut(own_first.withColumn("before", F.collect_list(SAME[0]).over(before)))
+    runs, links = stars_of_holders(holds, docs)
     x = side(runs.where(F.col("place") <= F.floor(F.col("n") * (100 - SHARE) / (100 + SHARE)) + 1), "a", SAME)
     met = x.join(side(runs, "b", SAME), list(SAME)).where("component_a <> component_b and (n_a < n_b or n_a = n_b and a < b)")
-    left = F.least(F.col("n_a") - F.col("place_a"), F.col("n_b") - F.col("place_b")) + 1
-    enough = left * (100 + SHARE) >= (F.col("n_a") + F.col("n_b")) * SHARE
-    pairs = cut(met.where(may_link(F.col("n_a"), F.col("n_b")) & enough).select(*PAIR).distinct())
-    drop(own, shingles, early, runs)
-    return None if pairs.isEmpty() else pairs
+    pairs = cut(met.where(enough() & ~F.arrays_overlap("before_a", "before_b")).select(*PAIR).distinct())
+    if not pairs.isEmpty():
+        links.append(confirm(pairs, docs))
+    drop(own, shingles, early, holds, runs, pairs)
+    return reduce(DataFrame.unionByName, links) if links else None
 
 
 def similar(docs: DataFrame) -> DataFrame:
@@ -322,12 +361,10 @@ def similar(docs: DataFrame) -> DataFrame:
     mates = cut(keyed.join(multiple, "bucket").select("bucket", "centre", "id").distinct())
     links = confirm(first_edges(mates, classes), rows)
     found = cut(components(links))
-    again = missed(mates, found, rows, classes)
+    more = missed(mates, found, rows, classes)
     drop(links, mates, classes, least)
-    if again is not None:
-        more = confirm(again, rows)
-        if not more.isEmpty():
-            found = cut(components(found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(more)))
+    if more is not None and not more.isEmpty():
+        found = cut(components(found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(more)))
     # Ids with several sets tie the sets' classes together.
     if not member.groupBy("doc_id").agg(F.min("rep").alias("x"), F.max("rep").alias("y")).where("x <> y").isEmpty():
         tied = found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(member.select(F.col("doc_id").alias("a"), F.col("rep").alias("b")))
