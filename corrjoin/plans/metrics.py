@@ -26,8 +26,8 @@ def counters(run: PivotAffine) -> dict[str, int]:
     """Every term of the cost model, for one run."""
     p = run.plan
     dims = geometry.orthant_dims(p.parallelism, p.k or p.h)
-    out = run.groups.agg(F.count("*").alias("groups"), F.coalesce(F.sum(F.size("members")), F.lit(0)).alias("members")).first().asDict()
-    out["windows"] = out["groups"] + out["members"]
+    out = run.groups.agg(F.count("*").alias("groups"), F.coalesce(F.sum(F.size("members")), F.lit(0)).alias("members"), F.count("pivot_id").alias("pivots")).first().asDict()
+    out["windows"] = out.pop("pivots") + out["members"]  # a pivot that another group holds counts there
     out |= run.assigned.groupBy("tick", "task").count().agg(F.coalesce(F.sum(F.expr("count * (count - 1) div 2")), F.lit(0)).alias("local_pairs_evaluated")).first().asDict()
     out["local_pairs"] = run.local_pairs.count()
     placed = run.groups.select(F.bit_count(geometry.boundary_mask("cell", dims)).alias("b"), F.size("members").alias("m"))
