@@ -32,9 +32,8 @@ def counters(run: PivotAffine) -> dict[str, int]:
     out["local_pairs"] = run.local_pairs.count()
     placed = run.groups.select(F.bit_count(geometry.boundary_mask("cell", dims)).alias("b"), F.size("members").alias("m"))
     out |= placed.agg(F.coalesce(F.sum(F.expr("shiftleft(1, b)")), F.lit(0)).alias("replicas"), F.coalesce(F.sum(F.expr(f"shiftleft(1, b) * ({2 * p.h} + 4 * m)")), F.lit(0)).alias("tuple_units"), F.coalesce(F.max(F.expr("shiftleft(1, b)")), F.lit(0)).alias("most_replicas")).first().asDict()
-    out["group_pairs_tested"] = run.group_pairs.count()
-    out["group_pairs_kept"] = run.kept_pairs.count()
-    seen = {(r["kind"], r["verdict"]): r["count"] for r in run.verdicts.groupBy("kind", "verdict").count().collect()}  # nine kinds at most
+    seen = {(r["kind"], r["verdict"]): r["n"] for r in run.counts.collect()}  # eleven kinds at most
+    out["group_pairs_tested"], out["group_pairs_kept"] = (seen.pop(("group", x), 0) for x in ("tested", "kept"))
     out["window_pairs_bounded"] = sum(seen.values())
     for v in ("accept", "recall", "reject"):
         out[v] = sum(n for (_, x), n in seen.items() if x == v)

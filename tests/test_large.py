@@ -27,3 +27,48 @@ def test_set_cover_gives_each_pair_once(spark):
     assert run.groups.where("pivot_id is null").count() > 0
     got = sorted((r.i, r.j) for r in run.pairs().collect())
     assert got == [(i, j) for i, j in combinations(range(len(z)), 2) if z[i] @ z[j] >= eps]
+
+
+def test_graph_of_many_windows_is_never_a_matrix():
+    """Slices of the graph give what the matrix gives, and a task's memory does not grow with the square of its windows."""
+    import tracemalloc
+
+    from corrjoin.operators import grouping
+
+    rng = np.random.default_rng(1)
+    z = np.repeat(rng.standard_normal((60, 7)), 5, axis=0) + 0.01 * rng.standard_normal((300, 7))
+    z /= np.linalg.norm(z, axis=1, keepdims=True)
+    near = grouping.adjacency(z, 0.5)
+    start, link = grouping.links(z, 0.5, cells=1000)
+    assert [list(np.flatnonzero(n)) for n in near] == [list(link[start[v] : start[v + 1]]) for v in range(len(z))]
+    for degree, candidates in (("remaining", "uncovered"), ("initial", "uncovered"), ("remaining", "all")):
+        want = grouping.greedy(near, degree, candidates)
+        assert [(p, list(m)) for p, m in grouping.greedy_links(start, link, degree, candidates)] == want
+        covered = {v for p, m in want for v in (p, *m)}
+        assert covered == set(range(len(z)))
+    many = rng.standard_normal((8000, 7))
+    many /= np.linalg.norm(many, axis=1, keepdims=True)
+    tracemalloc.start()
+    grouping.links(many, 0.3)
+    assert tracemalloc.get_traced_memory()[1] < 200e6  # the matrices of distances took 512 MB each
+    tracemalloc.stop()
+
+
+def test_blocks_give_the_verdicts_of_pairs(spark):
+    """Cut into slices and several blocks, with large and single groups: the same rows as one row a pair."""
+    from corrjoin.operators import blocks
+
+    rng = np.random.default_rng(2)
+    z = np.concatenate([np.repeat(rng.standard_normal((9, 6)), 12, axis=0) + 0.05 * rng.standard_normal((108, 6)), rng.standard_normal((60, 6))])
+    z, unit = unit_of(spark, z - z.mean(axis=1, keepdims=True))
+    held = blocks.SLICE, blocks.FEW
+    for more in ({}, {"prune": "cells+ball"}, {"owner": False}, {"candidates": "all"}, {"transform": "dct", "k": 3}):
+        run = PivotAffine(unit, Plan(h=6, eps=0.9, n_tasks=3, parallelism=8, **more))
+        want = {(r.kind, r.verdict): r["count"] for r in run.verdicts.groupBy("kind", "verdict").count().collect()} | {("group", "tested"): run.group_pairs.count(), ("group", "kept"): run.kept_pairs.count()}
+        try:
+            blocks.SLICE, blocks.FEW = 500, 10
+            assert {(r.kind, r.verdict): r.n for r in run.counts.collect()} == want
+            got = sorted((r.i, r.j) for r in run.pairs().collect())
+        finally:
+            blocks.SLICE, blocks.FEW = held
+        assert got == [(i, j) for i, j in combinations(range(len(z)), 2) if z[i] @ z[j] >= 0.9]
