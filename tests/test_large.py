@@ -3,8 +3,10 @@
 from itertools import combinations
 
 import numpy as np
+import pytest
 
 from corrjoin.operators import measures
+from corrjoin.plans import method_queries, operator_queries
 from corrjoin.plans.engine import PivotAffine, Plan
 
 
@@ -72,3 +74,8 @@ def test_blocks_give_the_verdicts_of_pairs(spark):
         finally:
             blocks.SLICE, blocks.FEW = held
         assert got == [(i, j) for i, j in combinations(range(len(z)), 2) if z[i] @ z[j] >= 0.9]
+
+
+@pytest.mark.parametrize("name", ["delta_table"])
+def test_query_reads_a_table(spark, sf, name):
+    assert (method_queries.QUERIES | operator_queries.QUERIES)[name](spark, sf).inputFiles()
