@@ -76,6 +76,6 @@ def test_blocks_give_the_verdicts_of_pairs(spark):
         assert got == [(i, j) for i, j in combinations(range(len(z)), 2) if z[i] @ z[j] >= 0.9]
 
 
-@pytest.mark.parametrize("name", ["delta_table", "cell_neighbour_count", "fn_hash_uniform", "lsh_plan_table", "udtf_neighbour_cells"])
+@pytest.mark.parametrize("name", ["delta_table", "cell_neighbour_count", "fn_hash_uniform", "lsh_plan_table", "udtf_neighbour_cells", "udtf_orthant_replicas"])
 def test_query_reads_a_table(spark, sf, name):
     assert (method_queries.QUERIES | operator_queries.QUERIES)[name](spark, sf).inputFiles()
