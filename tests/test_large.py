@@ -79,3 +79,10 @@ def test_blocks_give_the_verdicts_of_pairs(spark):
 @pytest.mark.parametrize("name", ["delta_table", "cell_neighbour_count", "fn_hash_uniform", "lsh_plan_table", "udtf_neighbour_cells", "udtf_orthant_replicas"])
 def test_query_reads_a_table(spark, sf, name):
     assert (method_queries.QUERIES | operator_queries.QUERIES)[name](spark, sf).inputFiles()
+
+
+def test_exactness_check_holds_one_method_at_a_time(spark, sf):
+    """What is returned reads a written row a method; before, one plan held all twelve methods."""
+    df = method_queries.exactness_check(spark, sf)
+    assert df._jdf.queryExecution().executedPlan().toString().count("FileScan parquet") == len(method_queries.EXACT)
+    assert {(r.method, r.missing, r.extra) for r in df.collect()} == {(m, 0, 0) for m in method_queries.EXACT}
