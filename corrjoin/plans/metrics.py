@@ -58,10 +58,11 @@ def communication(unit: DataFrame, plan: Plan, n: int) -> dict[str, float]:
     """Units of each method at one parameter point."""
     run = PivotAffine(unit, plan)
     c = counters(run)
-    run.clear()
+    unit = run.unit
     k = baselines.spectral_coefficients(plan.h, unit, 0.9)
-    recalls = baselines.spectral_candidates(unit, plan.eps, plan.h, k=k).distinct().count()
+    recalls = baselines.spectral_candidates(unit, plan.eps, plan.h, k=k).count()
     hashed = baselines.lsh_buckets(unit, plan.h, *baselines.lsh_plan(n, plan.eps)).count()
+    run.clear()
     # n (n - 1) is what baselines.replicated_windows makes; all_pairs_tuple_count counts it.
     return {"pivot_affine": c["units"], "all_pairs": n * (n - 1) * (plan.h + 2), "spectral": n * (n - 1) * (k + 2) + 2 * plan.h * recalls, "lsh": hashed * (plan.h + 2)}
 

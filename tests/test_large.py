@@ -86,3 +86,29 @@ def test_exactness_check_holds_one_method_at_a_time(spark, sf):
     df = method_queries.exactness_check(spark, sf)
     assert df._jdf.queryExecution().executedPlan().toString().count("FileScan parquet") == len(method_queries.EXACT)
     assert {(r.method, r.missing, r.extra) for r in df.collect()} == {(m, 0, 0) for m in method_queries.EXACT}
+
+
+def test_spectral_candidates_are_blocks_and_come_once(spark):
+    """By matrices of blocks, as one row a pair of windows before; the same pairs."""
+    from corrjoin.operators import transforms
+    from corrjoin.plans import baselines
+
+    rng = np.random.default_rng(4)
+    z = rng.standard_normal((90, 7))
+    z, unit = unit_of(spark, z - z.mean(axis=1, keepdims=True))
+    got = baselines.spectral_candidates(unit, 0.8, 7, k=3, blocks=3)
+    assert "CartesianProduct" not in (plan := got._jdf.queryExecution().executedPlan().toString()) and "Join" not in plan
+    y = z @ transforms.basis("dft", 7, 3)
+    assert sorted((r.i, r.j) for r in got.collect()) == [(i, j) for i, j in combinations(range(90), 2) if np.linalg.norm(y[i] - y[j]) <= measures.delta(0.8)]
+
+
+def test_negative_pairs_are_not_grouped_again(spark):
+    """Of the two ways in which an exact method finds a pair one counts; before, all went through a shuffle that drops doubles."""
+    from corrjoin.plans.engine import threshold_pairs
+
+    rng = np.random.default_rng(5)
+    z = rng.standard_normal((60, 5))
+    z, unit = unit_of(spark, z - z.mean(axis=1, keepdims=True))
+    found = threshold_pairs(unit, 0.8, 5, sign="neg", n_tasks=2, parallelism=4)
+    assert "first(" not in found._jdf.queryExecution().executedPlan().toString()
+    assert sorted((r.i, r.j) for r in found.collect()) == [(i, j) for i, j in combinations(range(60), 2) if z[i] @ z[j] <= -0.8]
