@@ -112,3 +112,54 @@ def test_negative_pairs_are_not_grouped_again(spark):
     found = threshold_pairs(unit, 0.8, 5, sign="neg", n_tasks=2, parallelism=4)
     assert "first(" not in found._jdf.queryExecution().executedPlan().toString()
     assert sorted((r.i, r.j) for r in found.collect()) == [(i, j) for i, j in combinations(range(60), 2) if z[i] @ z[j] <= -0.8]
+
+
+@pytest.mark.parametrize("more", [{}, {"candidates": "all"}, {"assign": "hash", "degree": "initial"}, {"transform": "random_rotation"}, {"owner": False}])
+def test_windows_are_recalled_where_groups_meet(spark, more):
+    """Only answers leave the compare tasks; before, each pair that no bound rejects was a row, joined with both windows."""
+    rng = np.random.default_rng(6)
+    z = np.concatenate([np.repeat(rng.standard_normal((5, 12)), 8, axis=0) + 0.3 * rng.standard_normal((40, 12)), rng.standard_normal((40, 12))])
+    z, unit = unit_of(spark, z)
+    run = PivotAffine(unit, Plan(h=12, eps=0.5, n_tasks=3, parallelism=4, **more))
+    assert run.open_pairs.count() > (found := run.pairs()).count()
+    assert "Join" not in found._jdf.queryExecution().executedPlan().toString()
+    got = sorted((r.i, r.j, pytest.approx(r.rho, abs=1e-12)) for r in found.collect())
+    assert got == [(i, j, float(z[i] @ z[j])) for i, j in combinations(range(len(z)), 2) if z[i] @ z[j] >= 0.5]
+
+
+def test_distances_are_recalled_where_groups_meet(spark):
+    """The same for windows that have no unit length."""
+    from corrjoin.plans.engine import euclidean_pairs
+
+    rng = np.random.default_rng(7)
+    w = rng.standard_normal((90, 8))
+    windows = spark.createDataFrame([(k, [float(x) for x in row]) for k, row in enumerate(w)], "series_id long, w array<double>").selectExpr("timestamp '2024-01-01' AS tick", "series_id", "w")
+    found = euclidean_pairs(windows, 2.5, 4.0, 8, n_tasks=3, parallelism=4)
+    want = {(i, j): np.linalg.norm(w[i] - w[j]) for i, j in combinations(range(90), 2) if np.linalg.norm(w[i] - w[j]) <= 2.5}
+    assert {(r.i, r.j): pytest.approx(r.dist, abs=1e-9) for r in found.collect()} == want and want
+
+
+def test_negative_pairs_leave_out_others_where_they_are_found(spark):
+    """Pairs of the same sign and each pair's second find were rows before: here copies, which have no negative pair, gave 2 rows each."""
+    z, unit = unit_of(spark, np.array([[1.0, -2, 1], [1, -2, 1], [1, -2, 1], [-1, 2, -1], [2, -1, -1]]))
+    both = unit.selectExpr("tick", "series_id * 2 AS series_id", "z").unionByName(unit.selectExpr("tick", "series_id * 2 + 1 AS series_id", "transform(z, x -> -x) AS z"))
+    run = PivotAffine(both, Plan(h=3, eps=0.9, n_tasks=2, parallelism=2, crossing=True))
+    assert sorted((r.i, r.j) for r in run.pairs().collect()) == [(0, 7), (2, 7), (4, 7)]
+
+
+def test_pairs_of_a_graph_leave_it_in_batches():
+    """A batch is so many links; before, it was the links of 65,536 windows, which are billions where windows are alike."""
+    import tracemalloc
+
+    from corrjoin.operators import grouping
+
+    z = np.ones((2500, 4)) / 2
+    start, link = grouping.links(z, 0.5)
+    tracemalloc.start()
+    seen, most = 0, 0
+    for a, b in grouping.local_pairs_of(start, link, 10_000):
+        assert (a < b).all()
+        seen, most = seen + len(a), max(most, len(a))
+    assert seen == 2500 * 2499 // 2 and most <= 10_000
+    assert tracemalloc.get_traced_memory()[1] < 2e6  # all at once took 190 MB
+    tracemalloc.stop()
