@@ -163,3 +163,27 @@ def test_pairs_of_a_graph_leave_it_in_batches():
     assert seen == 2500 * 2499 // 2 and most <= 10_000
     assert tracemalloc.get_traced_memory()[1] < 2e6  # all at once took 190 MB
     tracemalloc.stop()
+
+
+def test_blocks_of_all_pairs_are_as_large_as_a_task_holds(spark):
+    """A window goes to as many tasks as there are blocks: 1.2 million windows of 28 numbers were 586 blocks before, and are 9."""
+    from corrjoin.plans import baselines
+
+    rng = np.random.default_rng(8)
+    z, unit = unit_of(spark, rng.standard_normal((150, 28)))
+    assert baselines.blocks_for(unit) == 8 and baselines.blocks_for(unit, 420, 1) == 10
+    assert -(-1_200_000 * 28 // baselines.BLOCK_NUMBERS) == 9
+    held = baselines.SLICE, baselines.BATCH
+    want = [(i, j) for i, j in combinations(range(150), 2) if z[i] @ z[j] >= 0.2]
+    for blocks in (1, 3):
+        assert sorted((r.i, r.j) for r in baselines.all_pairs_block(unit, 0.2, blocks).collect()) == want
+    # In a task: slices and batches give the same rows, none larger than a batch.
+    import pyarrow as pa
+
+    one = [pa.RecordBatch.from_pydict({"tick": [0] * 150, "lo": [0] * 150, "hi": [0] * 150, "own": [0] * 150, "series_id": list(range(150)), "z": [list(x) for x in z]})]
+    try:
+        baselines.SLICE, baselines.BATCH = 1000, 7
+        got = list(baselines.matching_in_block(0.2)(iter(one)))
+    finally:
+        baselines.SLICE, baselines.BATCH = held
+    assert max(len(b) for b in got) <= 7 and sorted((i, j) for b in got for i, j in zip(b["i"].to_pylist(), b["j"].to_pylist())) == want
