@@ -187,3 +187,46 @@ def test_blocks_of_all_pairs_are_as_large_as_a_task_holds(spark):
     finally:
         baselines.SLICE, baselines.BATCH = held
     assert max(len(b) for b in got) <= 7 and sorted((i, j) for b in got for i, j in zip(b["i"].to_pylist(), b["j"].to_pylist())) == want
+
+
+#: Queries whose tasks held matrices of all their windows before, and whose pairs of windows were rows joined with both windows.
+IN_BLOCKS = ["bounds_case1"]
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.parametrize("name", IN_BLOCKS)
+def test_query_compares_in_blocks(spark, sf, name):
+    """No pair of windows is a row that is joined: groups meet in one grouping by blocks, and answers or counts leave it."""
+    plan = plan_of(method_queries.QUERIES[name](spark, sf))
+    assert "Join" not in plan and "CartesianProduct" not in plan and plan.count("FlatMapGroupsInArrow") == 1
+
+
+@pytest.mark.parametrize("assign", ["modulo", "hash"])
+@pytest.mark.parametrize("degree", ["remaining", "initial"])
+def test_task_of_many_windows_keeps_to_slices(assign, degree):
+    """6,000 windows of a task, as the copies of all users give them: a matrix of them was 288 MB, and several were held."""
+    import tracemalloc
+
+    import pyarrow as pa
+
+    from corrjoin.operators import grouping
+
+    rng = np.random.default_rng(9)
+    z = np.repeat(rng.standard_normal((3000, 7)), 2, axis=0)
+    z -= z.mean(axis=1, keepdims=True)
+    z /= np.linalg.norm(z, axis=1, keepdims=True)
+    ids = np.arange(6000) * (4 if assign == "modulo" else 1)
+    rows = pa.table({"tick": pa.array(np.zeros(6000, "datetime64[us]")), "task": pa.array(np.zeros(6000, np.int32)), "series_id": ids, "z": grouping.lists(z)})
+    kernel = grouping.group_records(measures.delta(0.95), degree, "uncovered", None)
+    windows, copies = 0, 0
+    tracemalloc.start()
+    for batch in kernel(iter(rows.to_batches())):
+        made = pa.Table.from_batches([batch])
+        windows += sum(1 + len(m) for m, k in zip(made.column("members").to_pylist(), made.column("kind").to_pylist(), strict=True) if k == "group")
+        copies += sum(k == "pair" and j - i == ids[1] and rho > 1 - 1e-9 for k, i, j, rho in zip(*(made.column(c).to_pylist() for c in ("kind", "i", "j", "rho")), strict=True))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert windows == 6000 and copies == 3000 and peak < 200e6
