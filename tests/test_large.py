@@ -204,6 +204,13 @@ def test_query_compares_in_blocks(spark, sf, name):
     assert "Join" not in plan and "CartesianProduct" not in plan and plan.count("FlatMapGroupsInArrow") == 1
 
 
+def test_jaccard_joins_answers_only(spark, sf):
+    """The cosine filter has no join; only what it finds meets the original windows, once a side."""
+    plan = plan_of(method_queries.QUERIES["jaccard_pairs"](spark, sf))
+    assert sum(" Join" in x or "HashJoin" in x or "MergeJoin" in x for x in plan.split("== Initial Plan ==")[0].splitlines()) == 2
+    assert plan.count("FlatMapGroupsInArrow") == 1
+
+
 @pytest.mark.parametrize("assign", ["modulo", "hash"])
 @pytest.mark.parametrize("degree", ["remaining", "initial"])
 def test_task_of_many_windows_keeps_to_slices(assign, degree):
