@@ -190,7 +190,7 @@ def test_blocks_of_all_pairs_are_as_large_as_a_task_holds(spark):
 
 
 #: Queries whose tasks held matrices of all their windows before, and whose pairs of windows were rows joined with both windows.
-IN_BLOCKS = ["bounds_case1", "pairs_corr_form", "pivot_affine_hash", "pivot_affine_initial_degree", "euclidean_pairs"]
+IN_BLOCKS = ["bounds_case1", "pairs_corr_form", "pivot_affine_hash", "pivot_affine_initial_degree", "euclidean_pairs", "pivot_affine_embeddings"]
 
 
 def plan_of(df):
