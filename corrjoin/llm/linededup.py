@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
-from .common import WORD, cut, map_in_arrow, slices, small, unused, utf8
+from .common import WORD, cut, lean, map_in_arrow, slices, small, unused, utf8
 
 MIN_WORDS = 50
 
@@ -132,7 +132,7 @@ def ranked(pairs: DataFrame) -> DataFrame:
     """a, b, rank for distinct pairs a, b of n suffixes each: how many suffixes have a smaller pair."""
     spark = pairs.sparkSession
     sorted_pairs = pairs.repartitionByRange("a", "b").sortWithinPartitions("a", "b")
-    counted = cut(sorted_pairs.mapInArrow(running_batches, "a long, b long, n long, part int, before long"))
+    counted = cut(sorted_pairs.mapInArrow(lean(running_batches), "a long, b long, n long, part int, before long"))
     offsets, total = [], 0
     for r in counted.groupBy("part").agg(F.sum("n").alias("n")).orderBy("part").collect():  # a row a range
         offsets.append((r["part"], total))
@@ -157,7 +157,7 @@ def intervals(lines: DataFrame, least: int) -> DataFrame:
     state = own.groupBy("doc_id", "row").agg(F.collect_set(F.struct("pos", "rank", "words")).alias("lines"))
     rounds, depth = [], 1
     while True:
-        found = cut(state.mapInArrow(round_batches(depth, least), ROUND))
+        found = cut(state.mapInArrow(lean(round_batches(depth, least)), ROUND))
         rounds.append(found.where("length > 0").select("a", "b", "length", "doc_id", "row", "pos"))
         pairs = found.where("length = 0")
         if pairs.isEmpty():

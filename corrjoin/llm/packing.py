@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, lean
 from .tokens import Encoder
 
 #: Ids in a sequence, and the id that ends each document.
@@ -204,7 +204,7 @@ def as_batch(rows: list[tuple], schema: str) -> pa.RecordBatch:
 
 def pack(docs: DataFrame, window: int = WINDOW, block: int = BLOCK, end: int = END) -> DataFrame:
     """One row a piece, as SCHEMA."""
-    packed = cut(docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(pack_batches(window, block, end), OPEN))
+    packed = cut(docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(lean(pack_batches(window, block, end)), OPEN))
     tasks = F.floor(F.shiftright("sequence_id", COUNTER) / MERGED)
     again = packed.where("ids is not null").groupBy(tasks).applyInArrow(pack_open(window), SCHEMA)
     return packed.where("ids is null").drop("ids").unionByName(again)

@@ -237,3 +237,29 @@ def test_task_of_many_windows_keeps_to_slices(assign, degree):
     peak = tracemalloc.get_traced_memory()[1]
     tracemalloc.stop()
     assert windows == 6000 and copies == 3000 and peak < 200e6
+
+
+def test_worker_gives_back_what_a_task_freed():
+    """Freed blocks below one that is still held stayed with the worker, task after task."""
+    import re
+    from pathlib import Path
+
+    import pyarrow as pa
+
+    from corrjoin.llm.common import lean
+
+    held_mb = lambda: sum(map(int, re.findall(r"\nPss_(?:Anon|Shmem):\s+(\d+)", Path("/proc/self/smaps_rollup").read_text()))) / 1024
+    pins = []
+
+    def run(batches):
+        for batch in batches:
+            blocks = [np.ones(12_000) for _ in range(2000)]  # 190 MB in blocks that are not mapped one by one
+            pins.append(blocks.pop())
+            del blocks
+            yield batch
+
+    batch = pa.RecordBatch.from_pydict({"x": [1, 2]})
+    list(lean(iter)([]))
+    before = held_mb()
+    assert list(lean(run)(iter([batch, batch]))) == [batch, batch]
+    assert held_mb() < before + 40
