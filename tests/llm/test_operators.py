@@ -570,6 +570,69 @@ def test_words_match_brute_force(spark, monkeypatch):
         assert got == {i: pytest.approx(log_p(t.split()), rel=1e-9) for i, t in enumerate(others)}
 
 
+def kneser_ney_of_folds(folds):
+    """For each fold its log probability by dictionaries; how much is held back follows from all folds together."""
+    tag = [[[(f, w) for w in t] for t in texts] for f, texts in enumerate(folds)]
+    counts = {3: Counter(), 2: Counter(), 1: Counter()}
+    for f, texts in enumerate(tag):
+        for t in texts:
+            padded = [(f, None)] * 2 + t
+            counts[3].update(tuple(padded[k : k + 3]) for k in range(len(t)))
+    for n in (2, 1):
+        for gram, k in counts[n + 1].items():
+            counts[n][gram[1:]] += k if n > 1 and gram[1][1] is None else 1
+    d, total, held = {}, Counter(), Counter()
+    for n, table in counts.items():
+        d[n] = quality.discounts([sum(k == x for k in table.values()) for x in (1, 2, 3, 4)])
+        for gram, k in table.items():
+            context = (n, gram[-1][0], gram[:-1])
+            total[context] += k
+            held[context] += d[n][min(k, 3) - 1]
+    size = [sum(gram[0][0] == f for gram in counts[1]) + 1 for f in range(len(folds))]
+
+    def p(gram):
+        n, f = len(gram), gram[-1][0]
+        lower = p(gram[1:]) if n > 1 else 1 / size[f]
+        context, k = (n, f, gram[:-1]), counts[n][gram]
+        return (k - (d[n][min(k, 3) - 1] if k else 0) + held[context] * lower) / total[context] if total[context] else lower
+
+    def log_p(f):
+        return lambda t: sum(math.log(p(tuple(([(f, None)] * 2 + [(f, w) for w in t])[k : k + 3]))) for k in range(len(t)))
+
+    return [log_p(f) for f in range(len(folds))]
+
+
+def test_words_in_rounds_match_brute_force(spark, monkeypatch):
+    """With several rounds and parts, hot words dealt over parts, common words sent and others joined, two folds, and a round's positions a share of all."""
+    from corrjoin.llm import wordlm
+
+    rng = np.random.default_rng(22)
+    words = [*"abcdef", "\u00e9t\u00e9", "w" * 70, "w" * 71, "eight888", "eight8889", *[f"rare{k}" for k in range(60)]]
+    chance = np.array([30.0] * 2 + [5] * 4 + [1] * (len(words) - 6))
+    texts = [" ".join(rng.choice(words, rng.integers(1, 60), p=chance / chance.sum())) for _ in range(60)] + ["a"] * 9 + ["b", "a b a b"]
+    others = ["b", "\ta\n", "x y z", "a b x c d", " \n", "", None, " ".join(rng.choice([*words, "zz"], 50)), *texts[:20]]
+    for name, value in (("FEW", 0), ("HOT", 2), ("OFTEN", 9), ("ROUNDS", 4), ("COUNT_ROUNDS", 3), ("PART", 100)):
+        monkeypatch.setattr(wordlm, name, value)
+    trusted, docs = docs_of(spark, texts), docs_of(spark, [*others])
+    folds = {r.doc_id: r.f for r in docs_of(spark, [*texts, *others]).select("doc_id", wordlm.fold().alias("f")).collect()}
+    by_fold = [[t.split() for i, t in enumerate(texts) if folds[i] == f] for f in range(2)]
+    log_p = kneser_ney_of_folds(by_fold)
+    model = wordlm.WordModel(trusted, docs)
+    assert len(model.parts.value.hot) and model.parts.value.deal.max() > 1
+    scores = {r.key: (r.n_words, r.word_log_p) for r in model.score(docs.unionByName(docs)).collect()}
+    got = {r.doc_id: scores.get(r.key) for r in docs.select("doc_id", wordlm.key().alias("key")).collect()}
+    assert got == {i: (len(t.split()), pytest.approx(log_p[1 - folds[i]](t.split()), rel=1e-9)) if (t or "").split() else None for i, t in enumerate(others)}
+    # Trusted texts that are among those scored move once.
+    named = trusted.withColumn("trusted", F.lit(True))
+    scores = {r.key: (r.n_words, r.word_log_p) for r in model.score(named).collect()}
+    got = {r.doc_id: scores[r.key] for r in trusted.select("doc_id", wordlm.key().alias("key")).collect()}
+    assert got == {i: (len(t.split()), pytest.approx(log_p[1 - folds[i]](t.split()), rel=1e-9)) for i, t in enumerate(texts)}
+    rows = wordlm.WordModel.texts(docs.withColumn("trusted", F.lit(False)), "trusted")
+    sent = [sum(len(r.u) // 8 for r in rows.mapInArrow(wordlm.sent(model.parts, wordlm.LOOKUP, k, 4), wordlm.MEET).where(F.col("kind") == wordlm.LOOKUP).collect()) for k in range(4)]
+    assert sum(sent) == sum(len((t or "").split()) for t in others)
+    assert max(sent) <= 0.5 * sum(sent)
+
+
 def test_probabilities_sum_to_one(spark):
     rng = np.random.default_rng(10)
     texts = ["".join(rng.choice(list("abcd "), 80)) for _ in range(20)]
