@@ -263,3 +263,12 @@ def test_worker_gives_back_what_a_task_freed():
     before = held_mb()
     assert list(lean(run)(iter([batch, batch]))) == [batch, batch]
     assert held_mb() < before + 40
+
+
+def test_plan_has_the_length_of_its_windows(spark):
+    """Of a length other than the usual one the plan did not hear: its bases were of 7 numbers, and recall could not shape windows of 10."""
+    run = method_queries.run16(spark, "/root/testdata/sf0.01", h=10, eps=0.8)
+    held = {r.series_id: np.array(r.z) for r in run.unit.collect()}
+    assert {len(z) for z in held.values()} == {run.plan.h} == {10}
+    got = sorted((r.i, r.j) for r in run.pairs().collect())
+    assert got == [(i, j) for i, j in combinations(sorted(held), 2) if held[i] @ held[j] >= 0.8] and got
