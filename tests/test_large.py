@@ -272,3 +272,52 @@ def test_plan_has_the_length_of_its_windows(spark):
     assert {len(z) for z in held.values()} == {run.plan.h} == {10}
     got = sorted((r.i, r.j) for r in run.pairs().collect())
     assert got == [(i, j) for i, j in combinations(sorted(held), 2) if held[i] @ held[j] >= 0.8] and got
+
+
+def test_plain_join_is_dealt_by_blocks(spark):
+    """All pairs of a tick were one task's, each with its windows as arrays; now keys hold a row and a column of blocks, and numbers are columns."""
+    from corrjoin.plans import baselines
+
+    rng = np.random.default_rng(8)
+    for h in (5, baselines.COLUMNS + 1):
+        z, unit = unit_of(spark, np.repeat(rng.standard_normal((20, h)), 3, axis=0) + 0.3 * rng.standard_normal((60, h)))
+        found = baselines.all_pairs_sql(unit, 0.8)
+        plan = found._jdf.queryExecution().executedPlan().toString()
+        assert "row#" in plan and "column#" in plan and ("zip_with" in plan) == (h > baselines.COLUMNS)
+        assert sorted((r.i, r.j, pytest.approx(r.rho, abs=1e-12)) for r in found.collect()) == [(i, j, float(z[i] @ z[j])) for i, j in combinations(range(60), 2) if z[i] @ z[j] >= 0.8]
+
+
+def test_copies_beyond_the_disk_are_made_where_they_are_grouped(spark, monkeypatch):
+    """n (n - 1) copies were always shuffled as rows: some 8 billion for 90,000 windows."""
+    from corrjoin.plans import baselines
+
+    rng = np.random.default_rng(9)
+    z, unit = unit_of(spark, np.repeat(rng.standard_normal((20, 6)), 4, axis=0) + 0.3 * rng.standard_normal((80, 6)))
+    want = [(i, j, float(z[i] @ z[j])) for i, j in combinations(range(80), 2) if z[i] @ z[j] >= 0.8]
+    assert "min_by" in baselines.all_pairs_replicate(unit, 0.8)._jdf.queryExecution().executedPlan().toString()
+    monkeypatch.setattr(baselines, "COPIES", 80 * 79 - 1)
+    found = baselines.all_pairs_replicate(unit, 0.8)
+    assert "min_by" not in (plan := found._jdf.queryExecution().executedPlan().toString()) and "Join" not in plan
+    assert sorted((r.i, r.j, pytest.approx(r.rho, abs=1e-12)) for r in found.collect()) == want
+    assert sorted((r.i, r.j) for r in baselines.met_in_blocks(unit, 2, baselines.copied_in_block(0.8)).collect()) == [(i, j) for i, j, _ in want]
+
+
+def test_running_sums_are_of_slices_in_large_blocks(spark, monkeypatch):
+    """A series went to a task for each 256 series, 352 copies of each of 90,000; flat windows, rebuilt sums and slices give what numpy gives."""
+    import datetime
+
+    from corrjoin.plans import baselines
+
+    rng = np.random.default_rng(10)
+    v = np.repeat(rng.standard_normal((12, 25)), 3, axis=0) + 0.4 * rng.standard_normal((36, 25)) + 1000
+    v[5, 3:12] = v[17, 3:12] = 7.0
+    day = datetime.datetime(2024, 1, 1)
+    long = spark.createDataFrame([(k, day + datetime.timedelta(days=t), float(x)) for k, row in enumerate(v) for t, x in enumerate(row)], "series_id int, tick timestamp_ntz, value double")
+    w = lambda k, t: v[k, t - 4 : t + 1]
+    want = {(t, i, j): c for t in range(4, 25) for i, j in combinations(range(36), 2) if w(i, t).std() > 0 < w(j, t).std() and (c := np.corrcoef(w(i, t), w(j, t))[0, 1]) >= 0.8}
+    for slice_, batch, rebuild in ((baselines.SUMS, baselines.BATCH, 1000), (20, 10, 7)):
+        monkeypatch.setattr(baselines, "SUMS", slice_)
+        monkeypatch.setattr(baselines, "BATCH", batch)
+        found = baselines.incremental_blocks(long, 5, 0.8, rebuild=rebuild)
+        assert found._jdf.queryExecution().executedPlan().toString().count("FlatMapGroupsInArrow") == 1
+        assert {((r.tick - day).days, r.i, r.j): pytest.approx(r.rho, abs=1e-8) for r in found.collect()} == want
